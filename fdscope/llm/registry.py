@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
-from fdscope.llm import chat_format, packing, slot_sharding, token_counts
+from fdscope.llm import chat_format, packing, simhash_ball, slot_sharding, suffix_dedup, telephony, token_counts
 
 QUERIES = {
+    "op2_telephony_media": telephony.query,
     "op3_power_of_two_packing": packing.query,
     "op4_chat_event_fold": chat_format.query,
     "op5_resync_token_counts": token_counts.query,
+    "op7_suffix_array_dedup": suffix_dedup.query,
     "op8_virtual_slot_shards": slot_sharding.query,
+    "op10_simhash_ball": simhash_ball.query,
 }
 
 SQL = {"op4_chat_event_fold": chat_format.SQL}
