@@ -36,9 +36,9 @@ SEED = 20
 MAX_WORD = 64
 CACHE_WORDS = 300_000
 _WORDS = re.compile(r" ?[^ \n]{1,%d}|\n| " % MAX_WORD)
-#: Letters and other characters apart, for vocabularies without a piece that mixes them.
-_PARTS = re.compile(r" ?[^\W\d_]{1,%d}| ?(?:[^\w \n]|[\d_]){1,%d}|\n| " % (MAX_WORD, MAX_WORD))
-_MIXED = re.compile(r"[^\W\d_][\W\d_]|[\W\d_][^\W\d_]")
+#: Letters and other characters apart, for vocabularies without a piece that mixes them (a raised two counts as no letter).
+_PARTS = re.compile(r" ?[^\W\d_²]{1,%d}| ?(?:[^\w \n]|[\d_²]){1,%d}|\n| " % (MAX_WORD, MAX_WORD))
+_MIXED = re.compile(r"[^\W\d_²](?:\W|[\d_²])|(?:\W|[\d_²])[^\W\d_²]")
 _GOLDEN = np.uint64(0x9E3779B97F4A7C15)
 
 
