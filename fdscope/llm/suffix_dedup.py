@@ -4,7 +4,7 @@ Every byte covered by a 100-byte string that also starts earlier in the corpus (
 removed; strings are judged on the input.
 
 1. Each window of 100 bytes gets a key, the least hash of the 32-byte strings in it: equal windows have equal keys, and neighbouring windows mostly
-   share one, so a text falls into runs of about 35 windows. Only runs whose key occurs twice can hold repeats.
+   share one, so a text falls into runs of about 35 windows. Only runs whose key or whose least string occurs twice can hold repeats.
 2. Runs are dealt out by key. A key that a batch holds many times is sent once from there, the other runs pass by under a random key, so
    no task gets more than one run of a key from each batch.
 3. The runs with a repeated key fetch their bytes, meet again by key and are sorted as suffixes, in two stages: suffixes smaller than
@@ -26,7 +26,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from fdscope.llm.common import partitions, slices, table, whole_text
@@ -36,6 +36,8 @@ GRAM = 32
 SPAN_BYTES = 1 << 20
 SORT_BYTES = 3 << 20
 NO_ID = -(1 << 63)
+#: Kinds of runs: the first of a key that a batch holds several times, the others of it, and those that may hold repeats by themselves.
+LEADS, PASSES, INSIDE = 1, 2, 3
 
 
 def _mixed(x: np.ndarray) -> np.ndarray:
@@ -48,11 +50,11 @@ _BYTE_VALUES = _mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97
 _BASE = 0xD1342543DE82EF95
 
 
-def window_keys(data: np.ndarray, window: int = WINDOW, gram: int = GRAM) -> np.ndarray:
-    """The key of each window of the bytes; gram must be a power of two."""
+def window_keys(data: np.ndarray, window: int = WINDOW, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray]:
+    """The key of each window of the bytes, and the hash of the gram at its beginning; gram must be a power of two."""
     n = len(data)
     if n < window:
-        return np.zeros(0, np.uint64)
+        return np.zeros(0, np.uint64), np.zeros(0, np.uint64)
     h, length, factor = _BYTE_VALUES[data], 1, _BASE
     while length < gram:
         h = h[:-length] * np.uint64(factor) + h[length:]
@@ -60,17 +62,18 @@ def window_keys(data: np.ndarray, window: int = WINDOW, gram: int = GRAM) -> np.
     h ^= h >> np.uint64(29)
     h *= np.uint64(0xBF58476D1CE4E5B9)
     h ^= h >> np.uint64(32)
+    grams = h[: n - window + 1]
     width, have = window - gram + 1, 1
     while 2 * have <= width:
         h = np.minimum(h[:-have], h[have:])
         have *= 2
     if have < width:
         h = np.minimum(h[: len(h) - (width - have)], h[width - have :])
-    return h
+    return h, grams
 
 
-def key_runs(texts: list[bytes], window: int = WINDOW, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Runs of windows of equal key: which text, first window, number of windows, key."""
+def key_runs(texts: list[bytes], window: int = WINDOW, gram: int = GRAM) -> tuple[np.ndarray, ...]:
+    """Runs of windows of equal key: which text, first window, number of windows, key, and whether the key's gram occurs twice (then windows may repeat inside)."""
     found: list[tuple] = []
     held: list[tuple[int, int, bytes]] = []
     size = 0
@@ -92,12 +95,12 @@ def key_runs(texts: list[bytes], window: int = WINDOW, gram: int = GRAM) -> tupl
                 close()
     close()
     if not found:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64)
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros(0, bool)
     return tuple(np.concatenate(x) for x in zip(*found, strict=True))
 
 
 def _runs_of_spans(spans: list[tuple[int, int, bytes]], window: int, gram: int) -> tuple:
-    keys = window_keys(np.frombuffer(b"".join(s[2] for s in spans), np.uint8), window, gram)
+    keys, grams = window_keys(np.frombuffer(b"".join(s[2] for s in spans), np.uint8), window, gram)
     lengths = np.array([len(s[2]) for s in spans], np.int64)
     begins = np.cumsum(lengths) - lengths
     last = begins + lengths - window  # last window of each span
@@ -109,105 +112,110 @@ def _runs_of_spans(spans: list[tuple[int, int, bytes]], window: int, gram: int)
     opens[past[past < len(keys)]] = True
     first = np.flatnonzero(opens)
     ends = np.append(first[1:], len(keys))
+    # a window whose least gram has just been left behind, and whose key is the same still: there is another such gram
+    again = np.zeros(len(first), bool)
+    again[np.searchsorted(first, np.flatnonzero((grams[:-1] == keys[:-1]) & ~opens[1:]) + 1, side="right") - 1] = True
     span = np.searchsorted(begins, first, side="right") - 1
     real = first <= last[span]
-    first, ends, span = first[real], ends[real], span[real]
+    first, ends, span, again = first[real], ends[real], span[real], again[real]
     which = np.array([s[0] for s in spans], np.int64)[span]
     offset = np.array([s[1] for s in spans], np.int64)[span] + first - begins[span]
-    return which, offset, np.minimum(ends, last[span] + 1) - first, keys[first]
+    return which, offset, np.minimum(ends, last[span] + 1) - first, keys[first], again
 
 
 def _binary(column: pa.Array) -> list[bytes]:
     return column.cast(pa.binary()).to_pylist()
 
 
-RUNS = "dealt long, key long, doc_id long, place long, runs long"
+RUNS = "dealt long, doc_id long, place long"
 
 
 def _emit_runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Runs of every text; those of a key that the batch has already sent pass by. place: first window << 32 | text's checksum; runs: windows << 2 | kind."""
+    """Runs of every text; those of a key that the batch has already sent pass by. place: first window << 32 | tag << 2 | kind."""
     for batch in batches:
         collected = []
         for part in slices(batch):
-            which, offset, n, key = key_runs(_binary(part.column("text")))
+            which, offset, _, key, inside = key_runs(_binary(part.column("text")))
             if len(which):
                 ids = part.column("doc_id").to_numpy(zero_copy_only=False)[which]
                 tags = part.column("tag").to_numpy(zero_copy_only=False)[which]
-                collected.append((key, ids, offset << 32 | tags, n))
+                collected.append((key, ids, offset << 32 | tags << 2, inside))
         if not collected:
             continue
-        key, ids, place, n = (np.concatenate(x) for x in zip(*collected, strict=True))
+        key, ids, place, inside = (np.concatenate(x) for x in zip(*collected, strict=True))
         order = np.argsort(key, kind="stable")
         ranked = key[order]
         again = np.concatenate([[False], ranked[1:] == ranked[:-1]])
         kind = np.zeros(len(key), np.int64)
-        kind[order[np.flatnonzero(again)]] = 2
+        kind[order[np.flatnonzero(again)]] = PASSES
         leads = np.flatnonzero(again[1:] & ~again[:-1])
-        kind[order[leads]] = 1
-        dealt = np.where(kind == 2, _mixed(place.view(np.uint64) + ids.view(np.uint64)), key)
-        columns = (dealt.view(np.int64), key.view(np.int64), ids, place, n << 2 | kind)
+        kind[order[leads]] = LEADS
+        kind[inside & (kind != PASSES)] = INSIDE
+        dealt = np.where(kind == PASSES, _mixed(place.view(np.uint64) + ids.view(np.uint64)), key)
+        columns = (dealt.view(np.int64), ids, place | kind)
         for at in range(0, len(key), 1 << 17):
-            yield pa.RecordBatch.from_arrays([pa.array(c[at : at + (1 << 17)]) for c in columns], ["dealt", "key", "doc_id", "place", "runs"])
+            yield pa.RecordBatch.from_arrays([pa.array(c[at : at + (1 << 17)]) for c in columns], ["dealt", "doc_id", "place"])
 
 
 def _repeated_runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Of all runs of a key, those with company."""
     held: list[list[np.ndarray]] = []
     for batch in batches:
-        key, ids, place, runs = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("key", "doc_id", "place", "runs"))
-        passing = (runs & 3) == 2
+        key, ids, place = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("dealt", "doc_id", "place"))
+        passing = (place & 3) == PASSES
         if passing.any():
-            yield _candidates(key[passing], ids[passing], place[passing], runs[passing])
-        held.append([x[~passing] for x in (key, ids, place, runs)])
+            yield _candidates(ids[passing], place[passing])
+        held.append([x[~passing] for x in (key, ids, place)])
     if held:
-        key, ids, place, runs = (np.concatenate(x) for x in zip(*held, strict=True))
+        key, ids, place = (np.concatenate(x) for x in zip(*held, strict=True))
         order = np.argsort(key, kind="stable")
         ranked = key[order]
         same = ranked[1:] == ranked[:-1]
-        company = np.concatenate([[False], same]) | np.concatenate([same, [False]]) | ((runs[order] & 3) == 1)
+        company = np.concatenate([[False], same]) | np.concatenate([same, [False]]) | ((place[order] & 3) != 0)
         chosen = order[company]
         for at in range(0, len(chosen), 1 << 17):
             c = chosen[at : at + (1 << 17)]
-            yield _candidates(key[c], ids[c], place[c], runs[c])
+            yield _candidates(ids[c], place[c])
 
 
-def _candidates(key: np.ndarray, ids: np.ndarray, place: np.ndarray, runs: np.ndarray) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(x) for x in (ids, place & 0xFFFFFFFF, key, place >> 32, runs >> 2)], ["doc_id", "tag", "key", "first", "n"])
+def _candidates(ids: np.ndarray, place: np.ndarray) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(x) for x in (ids, (place & 0xFFFFFFFF) >> 2, place >> 32)], ["doc_id", "tag", "first"])
 
 
-SNIPPETS = "dealt long, key long, doc_id long, tag long, first long, n long, bytes binary"
+SNIPPETS = "dealt long, doc_id long, place long, n long, bytes binary"
 
 
 def _emit_snippets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The bytes of each candidate run. Within a batch only the earliest of equal runs is sent on; the others are repeats, and pass by without their bytes."""
+    """The bytes of each candidate run. Within a batch only the earliest of equal runs is sent on; the others are repeats, and pass by without their bytes.
+
+    A text's runs are found again here, as its candidates only say where they begin.
+    """
     for batch in batches:
         for part in slices(batch, "text", 2 << 20):
             seen: dict[tuple[int, bytes], tuple] = {}
             passing: list[tuple] = []
             texts = _binary(part.column("text"))
             lists = part.column("candidates")
-            flat, bounds = lists.flatten(), lists.offsets.to_numpy()
-            fields = [flat.field(i).to_numpy(zero_copy_only=False).tolist() for i in range(3)]
+            counts = np.diff(lists.offsets.to_numpy())
+            wanted = np.repeat(np.arange(len(texts)), counts) << 32 | lists.flatten().to_numpy(zero_copy_only=False)
+            which, offset, n, key, _ = key_runs(texts)
+            chosen = np.isin(which << 32 | offset, wanted)
             ids, tags = part.column("doc_id").to_pylist(), part.column("tag").to_pylist()
-            base = bounds[0]
-            for d, text in enumerate(texts):
-                for c in range(bounds[d] - base, bounds[d + 1] - base):
-                    key, first, n = fields[0][c], fields[1][c], fields[2][c]
-                    snippet = text[first : first + n + WINDOW - 1]
-                    here, name = (ids[d], tags[d], first, n), (key, snippet)
-                    before = seen.get(name)
-                    if before is None or here < before:
-                        seen[name] = here
-                    if before is not None and before != here:
-                        passing.append((key, *max(here, before)))
+            for d, first, windows, k in zip(*(x[chosen].tolist() for x in (which, offset, n, key.view(np.int64))), strict=True):
+                here, name = (ids[d], tags[d], first, windows), (k, texts[d][first : first + windows + WINDOW - 1])
+                before = seen.get(name)
+                if before is None or here < before:
+                    seen[name] = here
+                if before is not None and before != here:
+                    passing.append((k, *max(here, before)))
             rows = [(k, *here, snippet) for (k, snippet), here in seen.items()] + [(*p, None) for p in passing]
             if not rows:
                 continue
-            key, doc_id, tag, first, n, data = zip(*rows, strict=True)
-            dealt = np.array(key, np.int64)
+            dealt, doc_id, tag, first, windows, data = zip(*rows, strict=True)
+            doc_id, tag, first, windows = (np.array(x, np.int64) for x in (doc_id, tag, first, windows))
             lost = np.arange(len(rows)) >= len(seen)
-            spread = _mixed(np.array(doc_id, np.int64).view(np.uint64) + np.array(first, np.uint64)).view(np.int64)
-            columns = [np.where(lost, spread, dealt), dealt, *(np.array(x, np.int64) for x in (doc_id, tag, first, n))]
+            spread = _mixed(doc_id.view(np.uint64) + first.view(np.uint64)).view(np.int64)
+            columns = [np.where(lost, spread, np.array(dealt, np.int64)), doc_id, first << 32 | tag << 2, windows]
             yield pa.RecordBatch.from_arrays([*map(pa.array, columns), pa.array(data, pa.binary())], [c.split()[0] for c in SNIPPETS.split(", ")])
 
 
@@ -224,7 +232,8 @@ def _emit_repeats(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
     for batch in batches:
         data = batch.column("bytes")
         lost = pc.is_null(data).to_numpy(zero_copy_only=False)
-        key, doc_id, tag, first, n = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("key", "doc_id", "tag", "first", "n"))
+        key, doc_id, place, n = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("dealt", "doc_id", "place", "n"))
+        tag, first = (place & 0xFFFFFFFF) >> 2, place >> 32
         if lost.any():
             yield pa.RecordBatch.from_arrays([pa.array(x[lost]) for x in (doc_id, tag, first, first + n - 1 + WINDOW)], ["doc_id", "tag", "begin", "end"])
         for row in zip(*(x[~lost].tolist() for x in (key, doc_id, tag, first)), data.filter(pa.array(~lost)).to_pylist(), strict=True):
@@ -420,18 +429,23 @@ def on_characters(text: bytes, spans: list[tuple[int, int]]) -> list[tuple[int,
     return out
 
 
+def text_tag() -> Column:
+    """30 bits of the text's checksum: what tells rows of one doc_id apart."""
+    return F.shiftrightunsigned(F.crc32(whole_text().cast("binary")), 2)
+
+
 def with_repeats(docs: DataFrame) -> DataFrame:
     """doc_id, text and spans (array of begin, end; in bytes, not yet united), and further columns as they are."""
     n = partitions(docs.sparkSession)
     text = whole_text()
-    tag = F.crc32(text.cast("binary"))
+    tag = text_tag()
     order_id = F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID).cast("long"))
     named = docs.select(order_id.alias("doc_id"), tag.alias("tag"), text.alias("text"))
     runs = named.mapInArrow(_emit_runs, RUNS).repartition(n, "dealt")
-    candidates = runs.mapInArrow(_repeated_runs, "doc_id long, tag long, key long, first long, n long")
-    by_doc = candidates.groupBy("doc_id", "tag").agg(F.collect_set(F.struct("key", "first", "n")).alias("candidates"))
+    candidates = runs.mapInArrow(_repeated_runs, "doc_id long, tag long, first long")
+    by_doc = candidates.groupBy("doc_id", "tag").agg(F.collect_set("first").alias("candidates"))
     fetched = named.join(by_doc, ["doc_id", "tag"])
-    snippets = fetched.mapInArrow(_emit_snippets, SNIPPETS).repartition(n, "dealt").sortWithinPartitions("key")
+    snippets = fetched.mapInArrow(_emit_snippets, SNIPPETS).repartition(n, "dealt").sortWithinPartitions("dealt")
     repeats = snippets.mapInArrow(_emit_repeats, "doc_id long, tag long, begin long, end long")
     spans = repeats.groupBy("doc_id", "tag").agg(F.collect_set(F.struct("begin", "end")).alias("spans"))
     return named.join(spans, ["doc_id", "tag"], "left")
@@ -457,7 +471,7 @@ def without_repeats(docs: DataFrame) -> DataFrame:
     """The documents with their repeats cut out, whole characters only; the columns are those of `docs`, and n_chars follows the text."""
     columns = docs.columns
     others = [c for c in columns if c not in ("text", "n_chars", "doc_id")]
-    tag = F.crc32(whole_text().cast("binary"))
+    tag = text_tag()
     found = with_repeats(docs)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
