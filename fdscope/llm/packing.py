@@ -34,9 +34,11 @@ VOCABULARY = "byte_bpe_50k.json"
 END_ID = 0
 ROW_TOKENS = 1024
 SALTS = 64
-CACHE_ENTRIES = 600_000
+CACHE_ENTRIES = 1_000_000
 _CUT = re.compile(r"(?<=\S)(?= \S)")
-_TWO_SPACES = re.compile(r"\s\s")
+#: White space but the space and the line break; with any of it, or with two white characters side by side, cuts are found by pattern.
+_RARE_SPACES = [chr(c) for c in (*range(9, 10), *range(11, 14), *range(28, 32), 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000)]
+_RARE_ASCII = [c for c in _RARE_SPACES if c < "\x80"]
 
 
 @functools.lru_cache(maxsize=1)
@@ -48,51 +50,98 @@ def _library(path: str | None):
     return Tokenizer.from_file(path or _tokenizer_assets.path(VOCABULARY))
 
 
+class _Places(dict):
+    """Cut -> its number; a new cut gets the next one and is noted."""
+
+    def __init__(self):
+        super().__init__()
+        self.new: list[str | tuple[str]] = []
+
+    def __missing__(self, cut: str | tuple[str]) -> int:
+        self.new.append(cut)
+        number = self[cut] = len(self)
+        return number
+
+
 class CachedTokenizer:
-    """Ids of texts as one flat array. Cuts are remembered in arrival order; the memory is emptied when it holds too many."""
+    """Ids of texts as one flat array. The first `most` different cuts are remembered, among them all frequent ones; later ones are encoded anew.
+
+    Cuts are keyed without their leading space; the first cut of a text, which has none, is keyed as a tuple.
+    """
 
     def __init__(self, path: str | None = None, most: int = CACHE_ENTRIES):
         self.library, self.most = _library(path), most
-        self._clear()
-
-    def _clear(self) -> None:
-        self.place: dict[str, int] = {}
+        self.place = _Places()
         self.begin = np.zeros(1, np.int64)
         self.flat = np.zeros(0, np.uint32)
-
-    def _learn(self, cuts: list[str]) -> None:
-        found = self.library.encode_batch_fast(cuts, add_special_tokens=False)
-        ids = [e.ids for e in found]
-        base = len(self.place)
-        self.place.update(zip(cuts, range(base, base + len(cuts)), strict=True))
-        self.begin = np.concatenate([self.begin, self.begin[-1] + np.cumsum([len(x) for x in ids], dtype=np.int64)])
-        self.flat = np.concatenate([self.flat, np.fromiter(itertools.chain.from_iterable(ids), np.uint32)])
+        tokens = sorted(self.library.get_vocab(with_added_tokens=True).items(), key=lambda t: t[1])
+        self.opens = np.array([t.startswith("\u0120") for t, _ in tokens])  # ids whose token begins with a space
+
+    def _learn(self, keys: list[str | tuple[str]]) -> None:
+        """Cuts that begin with a space and have no other stand in one text, where each begins at the one token that begins with a space."""
+        plain = np.array([isinstance(k, str) and k != "" and " " not in k and not k[-1].isspace() and not k[0].isspace() for k in keys])
+        lengths = np.zeros(len(keys), np.int64)
+        parts, at = [], np.flatnonzero(plain)
+        for some in (at[i : i + 4096] for i in range(0, len(at), 4096)):
+            found = np.array(self.library.encode_batch_fast([" " + " ".join([keys[i] for i in some])], add_special_tokens=False)[0].ids, np.uint32)
+            begins = np.flatnonzero(self.opens[found])
+            lengths[some] = np.diff(np.append(begins, len(found)))
+            parts.append(found)
+        together = np.concatenate(parts) if parts else self.flat[:0]
+        rest = np.flatnonzero(~plain)
+        if len(rest):
+            odd = self.library.encode_batch_fast([keys[i][0] if isinstance(keys[i], tuple) else " " + keys[i] for i in rest], add_special_tokens=False)
+            own = lengths[at]
+            lengths[rest] = [len(e.ids) for e in odd]
+            begins = np.cumsum(lengths) - lengths
+            mixed = np.empty(int(lengths.sum()), np.uint32)
+            mixed[np.repeat(begins[at] - (np.cumsum(own) - own), own) + np.arange(len(together))] = together
+            for i, e in zip(rest, odd, strict=True):
+                mixed[begins[i] : begins[i] + lengths[i]] = e.ids
+            together = mixed
+        self.begin = np.concatenate([self.begin, self.begin[-1] + np.cumsum(lengths)])
+        self.flat = np.concatenate([self.flat, together])
+
+    def _forget(self) -> None:
+        extra = len(self.place) - self.most
+        for key in self.place.new[-extra:]:
+            del self.place[key]
+        self.begin = self.begin[: self.most + 1].copy()
+        self.flat = self.flat[: self.begin[-1]].copy()
 
     @staticmethod
-    def cuts(text: str) -> list[str]:
+    def cuts(text: str) -> list[str | tuple[str]]:
         if not text:
             return []
-        if _TWO_SPACES.search(text):
-            return _CUT.split(text)
-        first, *rest = text.split(" ")
-        return [x for x in (first,) if x] + [" " + x for x in rest]
+        rare = _RARE_ASCII if text.isascii() else _RARE_SPACES
+        if "  " in text or "\n " in text or " \n" in text or any(c in text for c in rare):
+            first, *rest = _CUT.split(text)
+            return [(first,), *(r[1:] for r in rest)]
+        parts = text.split(" ")
+        if parts[0]:
+            parts[0] = (parts[0],)
+        else:  # a space in front belongs to what follows
+            del parts[0]
+        return parts
 
     def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """All ids of all texts, and where each text's ids begin (one more entry than texts)."""
         by_text = [self.cuts(t) for t in texts]
-        if len(self.place) > self.most:
-            self._clear()
-        place = self.place
-        flat_cuts = list(itertools.chain.from_iterable(by_text))
-        if new := [c for c in dict.fromkeys(flat_cuts) if c not in place]:
-            self._learn(new)
-        at = np.fromiter(map(place.__getitem__, flat_cuts), np.int64, len(flat_cuts))
-        lengths = self.begin[at + 1] - self.begin[at]
+        self.place.new = []
+        n = sum(map(len, by_text))
+        at = np.fromiter(map(self.place.__getitem__, itertools.chain.from_iterable(by_text)), np.int64, n)
+        if self.place.new:
+            self._learn(self.place.new)
+        first = self.begin[at]
+        lengths = self.begin[at + 1] - first
         ends = np.cumsum(lengths)
-        total = int(ends[-1]) if len(ends) else 0
-        source = np.arange(total) + np.repeat(self.begin[at] - (ends - lengths), lengths)
-        bounds = np.concatenate([[0], ends])[np.concatenate([[0], np.cumsum([len(c) for c in by_text], dtype=np.int64)])]
-        return self.flat[source], bounds
+        total = int(ends[-1]) if n else 0
+        source = np.repeat(first - (ends - lengths), lengths)
+        source += np.arange(total)
+        out = self.flat[source]
+        if len(self.place) > self.most:
+            self._forget()
+        return out, np.concatenate([[0], ends])[np.concatenate([[0], np.cumsum([len(c) for c in by_text], dtype=np.int64)])]
 
 
 _tokenizers: dict[str | None, CachedTokenizer] = {}
