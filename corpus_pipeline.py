@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fdscope.llm import packing, pairwise_quality, quality_rules, simhash_ball, suffix_dedup
+from fdscope.llm import near_copies, packing, pairwise_quality, quality_rules, suffix_dedup
 from fdscope.llm.common import shared_path, table
 
 
@@ -22,8 +22,8 @@ def rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-duplicates stays, the one of the smallest doc_id."""
-    return simhash_ball.one_of_each_group(docs)
+    """One document of each group stays, the one of the smallest doc_id: equal or nearly equal fingerprints, then a similarity of 0.8 on 5-word shingles."""
+    return near_copies.one_of_each_group(docs)
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

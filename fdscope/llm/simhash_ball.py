@@ -262,18 +262,22 @@ def components(fingerprinted: DataFrame, radius: int = RADIUS) -> DataFrame:
     return rows.join(by_fp, "fp")
 
 
-def one_of_each_group(docs: DataFrame, words: int = SHINGLE_WORDS, radius: int = RADIUS) -> DataFrame:
-    """The documents whose doc_id names their group, one of repeated rows. Rows without a doc_id can't be named: one of each text stays."""
-    marked = with_fingerprints(docs, words)
-    found = components(marked, radius)
-    named = found.where("doc_id = component_id").select(F.col("doc_id").alias("_stays")).distinct()
+def named_rows(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """The rows of `docs` whose doc_id is in `ids` (column doc_id), one of repeated rows, and one of each text among those without a doc_id."""
     crc = F.crc32(whole_text().cast("binary"))
-    kept = docs.join(named, F.col("doc_id").cast("long") == F.col("_stays"), "left_semi").withColumn("_crc", crc)
+    stays = ids.select(F.col("doc_id").alias("_stays"))
+    kept = docs.join(stays, F.col("doc_id").cast("long") == F.col("_stays"), "left_semi").withColumn("_crc", crc)
     nameless = docs.where("doc_id is null").withColumn("_crc", crc)
     kept = kept.dropDuplicates(["doc_id", "_crc"])
     return kept.unionByName(nameless.dropDuplicates(["_crc"])).drop("_crc")
 
 
+def one_of_each_group(docs: DataFrame, words: int = SHINGLE_WORDS, radius: int = RADIUS) -> DataFrame:
+    """The documents whose doc_id names their group, one of repeated rows. Rows without a doc_id can't be named: one of each text stays."""
+    found = components(with_fingerprints(docs, words), radius)
+    return named_rows(docs, found.where("doc_id = component_id").select("doc_id").distinct())
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = components(with_fingerprints(table(spark, sf_dir, "documents")))
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
