@@ -6,6 +6,7 @@ import tempfile
 import uuid
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -63,3 +64,10 @@ def slices(batch: pa.RecordBatch, column: str = "text", most: int = BLOCK_BYTES)
         held += int(n)
     if begin < batch.num_rows:
         yield batch.slice(begin)
+
+
+def mixed(x: np.ndarray) -> np.ndarray:
+    """Every bit of 64 spread over all."""
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fdscope.llm.common import slices, table, whole_text
+from fdscope.llm.common import mixed, slices, table, whole_text
 from fdscope.llm.token_counts import SPACE, processor
 
 ALPHA = 1.0
@@ -42,12 +42,6 @@ _MIXED = re.compile(r"[^\W\d_²](?:\W|[\d_²])|(?:\W|[\d_²])[^\W\d_²]")
 _GOLDEN = np.uint64(0x9E3779B97F4A7C15)
 
 
-def mixed(x: np.ndarray) -> np.ndarray:
-    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
-    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
-    return x ^ (x >> np.uint64(31))
-
-
 class Vocabulary:
     def __init__(self, path: str | None = None, alpha: float = ALPHA):
         model = processor(path)

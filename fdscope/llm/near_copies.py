@@ -24,8 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from fdscope.llm import simhash_ball
-from fdscope.llm.common import partitions, slices, staged, whole_text
-from fdscope.llm.lattice_sampling import mixed
+from fdscope.llm.common import mixed, partitions, slices, staged, whole_text
 
 WORDS = 5
 SIMILARITY = 0.8
@@ -37,6 +36,8 @@ SKETCH_WORDS = TABLES * TABLE_BITS // 64
 MOST_DIFFERING = 0.19
 #: Variants that are held in memory at once.
 SLICE_VARIANTS = 4_000_000
+#: Sketches whose fingerprints for one place travel in one row.
+SPREAD_ROWS = 1024
 _STEPS = np.arange(1, SKETCH_WORDS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -120,20 +121,30 @@ def links_in_slice(subs: np.ndarray, ids: np.ndarray, lead: int, value: int, at_
     return pairs[0], pairs[1]
 
 
+def _packed(values: np.ndarray, bounds: np.ndarray) -> pa.Array:
+    """Binaries that hold the values between neighbouring bounds."""
+    offsets = (bounds * values.itemsize).astype(np.int32)
+    return pa.Array.from_buffers(pa.binary(), len(bounds) - 1, [None, pa.py_buffer(offsets), pa.py_buffer(np.ascontiguousarray(values))])
+
+
 def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
     """a, b (a < b): pairs that some table links. sketches: doc_id, sketch."""
     masks = [int(m) for m in simhash_ball.flips(lead, TABLE_RADIUS // 2)]
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
-            if not len(ids):
-                continue
-            subs = batch.column("sketch").flatten().to_numpy(zero_copy_only=False).view(np.uint32).reshape(len(ids), TABLES).astype(np.int64)
-            for t in range(TABLES):
-                own = subs[:, t] >> (TABLE_BITS - lead)
-                keys = np.concatenate([t << lead | own ^ m for m in masks]).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(np.tile(subs[:, t], len(masks))), pa.array(np.tile(ids, len(masks)))], ["place", "sub", "doc_id"])
+        for whole in batches:
+            for begin in range(0, whole.num_rows, SPREAD_ROWS):
+                batch = whole.slice(begin, SPREAD_ROWS)
+                ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
+                subs = batch.column("sketch").flatten().to_numpy(zero_copy_only=False).view(np.uint32).reshape(len(ids), TABLES)
+                for t in range(TABLES):
+                    own = subs[:, t].astype(np.int64) >> (TABLE_BITS - lead)
+                    places = np.concatenate([t << lead | own ^ m for m in masks])
+                    order = np.argsort(places, kind="stable")
+                    cuts = np.flatnonzero(np.diff(places[order], prepend=-1))
+                    row = order % len(ids)
+                    packed = [_packed(v, np.append(cuts, len(order))) for v in (subs[row, t], ids[row])]
+                    yield pa.RecordBatch.from_arrays([pa.array(places[order[cuts]].astype(np.int32)), *packed], ["place", "subs", "ids"])
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def close(place: int, held: list[tuple[np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
@@ -143,7 +154,7 @@ def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
 
         current, held = None, []
         for batch in batches:
-            places, subs, ids = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("place", "sub", "doc_id"))
+            places = batch.column("place").to_numpy(zero_copy_only=False)
             if not len(places):
                 continue
             cuts = [0, *(np.flatnonzero(np.diff(places)) + 1).tolist(), len(places)]
@@ -152,11 +163,12 @@ def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
                     if held:
                         yield from close(int(current), held)
                     current, held = places[begin], []
-                held.append((subs[begin:end].copy(), ids[begin:end].copy()))
+                raw = [b"".join(batch.column(c).slice(begin, end - begin).to_pylist()) for c in ("subs", "ids")]
+                held.append((np.frombuffer(raw[0], np.uint32).astype(np.int64), np.frombuffer(raw[1], np.int64)))
         if held:
             yield from close(int(current), held)
 
-    sent = sketches.mapInArrow(spread, "place int, sub long, doc_id long")
+    sent = sketches.mapInArrow(spread, "place int, subs binary, ids binary")
     met = sent.repartition(partitions(sketches.sparkSession), "place").sortWithinPartitions("place").mapInArrow(meet, "a long, b long")
     return met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
 
