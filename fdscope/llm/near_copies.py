@@ -20,11 +20,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from fdscope.llm import simhash_ball
-from fdscope.llm.common import mixed, partitions, slices, staged, whole_text
+from fdscope.llm.common import mixed, partitions, release_unused, slices, staged, whole_text
 
 WORDS = 5
 SIMILARITY = 0.8
@@ -64,11 +64,6 @@ def sketch(hashes: np.ndarray) -> np.ndarray:
     return np.packbits(2 * counts > len(hashes)).view(np.uint64)
 
 
-def similarity(a: np.ndarray, b: np.ndarray) -> float:
-    common = len(np.intersect1d(a, b, assume_unique=True))
-    return common / max(1, len(a) + len(b) - common)
-
-
 def with_sketches(docs: DataFrame) -> DataFrame:
     """doc_id, fp (of `simhash_ball`), sketch (null for texts without a word)."""
 
@@ -80,6 +75,7 @@ def with_sketches(docs: DataFrame) -> DataFrame:
                 found = [shingles(t) for t in texts]
                 sketches = pa.array([sketch(h).view(np.int64) if len(h) else None for h in found], pa.list_(pa.int64()))
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(fps), sketches], ["doc_id", "fp", "sketch"])
+        release_unused()
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text"))
     return rows.mapInArrow(run, "doc_id long, fp long, sketch array<long>")
@@ -167,27 +163,39 @@ def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
                 held.append((np.frombuffer(raw[0], np.uint32).astype(np.int64), np.frombuffer(raw[1], np.int64)))
         if held:
             yield from close(int(current), held)
+        release_unused()
 
     sent = sketches.mapInArrow(spread, "place int, subs binary, ids binary")
     met = sent.repartition(partitions(sketches.sparkSession), "place").sortWithinPartitions("place").mapInArrow(meet, "a long, b long")
     return met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
 
 
-def verified(pairs: DataFrame, docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
-    """The pairs (a, b) whose texts have at least this Jaccard similarity."""
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text")).join(ids, "doc_id", "left_semi")
-    texts = staged(texts)
-    both = pairs.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), "a").join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b")
+def similarity() -> Column:
+    """Jaccard similarity of the columns set_a and set_b."""
+    common = F.size(F.array_intersect("set_a", "set_b"))
+    return common / F.greatest(F.size("set_a") + F.size("set_b") - common, F.lit(1))
+
+
+def with_shingles(docs: DataFrame) -> DataFrame:
+    """doc_id, shingles: the distinct hashes of the text's shingles."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            a, b = (batch.column(c).cast(pa.binary()) for c in ("text_a", "text_b"))
-            near = [similarity(shingles(x.as_py()), shingles(y.as_py())) >= least for x, y in zip(a, b, strict=True)]
-            kept = batch.select(["a", "b"]).filter(pa.array(near, pa.bool_()))
-            yield kept
+            for part in slices(batch, most=1 << 20):
+                found = [shingles(t).view(np.int64) for t in part.column("text").cast(pa.binary()).to_pylist()]
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(found, pa.list_(pa.int64()))], ["doc_id", "shingles"])
+        release_unused()
 
-    return both.select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long").distinct()
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text"))
+    return rows.mapInArrow(run, "doc_id long, shingles array<long>")
+
+
+def verified(pairs: DataFrame, docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
+    """The pairs (a, b) whose texts have at least this Jaccard similarity. Sets are made once a document, and compared row by row in the JVM."""
+    ids = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    sets = staged(with_shingles(docs.join(ids.select(F.col("doc_id").alias("_wanted")), F.col("doc_id").cast("long") == F.col("_wanted"), "left_semi")))
+    side = lambda name: sets.select(F.col("doc_id").alias(name), F.col("shingles").alias(f"set_{name}"))
+    return pairs.join(side("a"), "a").join(side("b"), "b").where(similarity() >= least).select("a", "b").distinct()
 
 
 def near_pairs(sketches: DataFrame, docs: DataFrame) -> DataFrame:

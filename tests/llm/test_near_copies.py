@@ -85,7 +85,9 @@ def test_slices_give_the_same_links():
         assert whole == cut
 
 
-def test_similarity_is_exact():
+def test_similarity_is_exact(spark):
     a, b = "a b c d e f g h", "a b c d e f g x"
-    assert near_copies.similarity(near_copies.shingles(a.encode()), near_copies.shingles(b.encode())) == pytest.approx(_jaccard(a, b))
-    assert len(near_copies.shingles(b"")) == 0 and len(near_copies.shingles(b"a b")) == 1
+    sets = {r.doc_id: r.shingles for r in near_copies.with_shingles(spark.createDataFrame([(1, a), (2, b), (3, None)], "doc_id long, text string")).collect()}
+    pair = spark.createDataFrame([(sets[1], sets[2])], "set_a array<long>, set_b array<long>")
+    assert pair.select(near_copies.similarity().alias("s")).first().s == pytest.approx(_jaccard(a, b))
+    assert sets[3] == [] and len(near_copies.shingles(b"a b")) == 1
