@@ -2,12 +2,14 @@
 
 Two texts of Jaccard similarity 0.8 on 5-word shingles differ in about 15 % of their SimHash bits, too many for one ball around a 64-bit fingerprint. A
 sketch of 768 bits over the distinct shingles is therefore cut into TABLES fingerprints of 32 bits. In each table every fingerprint emits its variants of at most
-half the table's radius (1 of 2 bits), and holders of one variant are linked to the smallest of them. The variants meet by table and leading bits, as in
-`simhash_ball`. At similarity 0.8 a table links a pair with probability 0.12, some table does with 0.95, and more above.
+half the table's radius (1 of 2 bits), and holders of one variant meet, by table and leading bits, as in `simhash_ball`. At similarity 0.8 two texts meet in a table
+with probability 0.12, in some table with 0.95, and more above.
 
-Linked pairs are verified: first on their sketches (a column expression), then exactly, by the Jaccard similarity of their shingle sets. A bucket of k holders gives
-k - 1 pairs, never k * k. Chance links grow with the square of the distinct texts, 6e-8 of all pairs a table; they end at the sketch comparison. Beyond some hundred
-million distinct texts, take wider tables.
+Pairs that meet are verified: first on their sketches (a column expression), then exactly, by the Jaccard similarity of their shingle sets. Two holders of a variant may
+both be unlike its smallest holder and yet near copies of each other, or one like it and the other not, so there are two passes. The first pairs every holder with the
+smallest, k - 1 pairs for k holders, which joins most groups. The second pairs all holders that still are in different components, so every two that meet are in one
+component or have been compared. Copies of one text cost k - 1 pairs; only holders that stay unlike cost k * k. Chance links grow with the square of the distinct
+texts, 6e-8 of all pairs a table; they end at the sketch comparison. Beyond some hundred million distinct texts, take wider tables.
 
 Defined results: null text counts as empty; texts without a word have no near copies here; texts under five words have their word sequence as one shingle; rows
 with a null doc_id take no part; repeated rows and rows that share a doc_id share their fate; an empty table gives no pairs; further columns are ignored.
@@ -81,18 +83,8 @@ def with_sketches(docs: DataFrame) -> DataFrame:
     return rows.mapInArrow(run, "doc_id long, fp long, sketch array<long>")
 
 
-def links_in_slice(subs: np.ndarray, ids: np.ndarray, lead: int, value: int, at_once: int = SLICE_VARIANTS) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of ids whose fingerprints have a variant in common that begins with the bits of `value`: each holder with the smallest."""
-    rest = TABLE_BITS - lead
-    order = np.lexsort((ids, subs))
-    subs, ids = subs[order], ids[order]
-    first = np.concatenate([[True], subs[1:] != subs[:-1]])
-    head = np.flatnonzero(first)[np.cumsum(first) - 1]
-    equal = ~first & ((subs >> rest) == value)
-    left, right = [ids[head[equal]]], [ids[equal]]
-    fps, names = subs[first], ids[first]
-    spent = np.bitwise_count((fps >> rest) ^ value)
-    low = fps & ((1 << rest) - 1)
+def _meeting(low: np.ndarray, spent: np.ndarray, rest: int, at_once: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Variants in order, and the places of the distinct fingerprints that have them; each variant comes whole, in one of several parts."""
     half = TABLE_RADIUS // 2
     made = [(np.flatnonzero(spent <= half - int(m).bit_count()), int(m)) for m in simhash_ball.flips(rest, half)]
     total = sum(len(at) for at, _ in made)
@@ -103,20 +95,71 @@ def links_in_slice(subs: np.ndarray, ids: np.ndarray, lead: int, value: int, at_
             v = low[at] ^ m
             pick = (v >> (rest - deeper)) == part
             variants.append(v[pick])
-            owner.append(names[at[pick]])
+            owner.append(at[pick])
         v, o = np.concatenate(variants), np.concatenate(owner)
         order = np.lexsort((o, v))
-        v, o = v[order], o[order]
         if len(v):
-            first = np.concatenate([[True], v[1:] != v[:-1]])
-            head = np.flatnonzero(first)[np.cumsum(first) - 1]
-            left.append(o[head[~first]])
-            right.append(o[~first])
+            yield v[order], o[order]
+
+
+def links_in_slice(subs: np.ndarray, ids: np.ndarray, lead: int, value: int, at_once: int = SLICE_VARIANTS) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of ids whose fingerprints have a variant in common that begins with the bits of `value`: each holder with the smallest."""
+    rest = TABLE_BITS - lead
+    order = np.lexsort((ids, subs))
+    subs, ids = subs[order], ids[order]
+    first = np.concatenate([[True], subs[1:] != subs[:-1]])
+    head = np.flatnonzero(first)[np.cumsum(first) - 1]
+    equal = ~first & ((subs >> rest) == value)
+    left, right = [ids[head[equal]]], [ids[equal]]
+    fps, names = subs[first], ids[first]
+    for v, o in _meeting(fps & ((1 << rest) - 1), np.bitwise_count((fps >> rest) ^ value), rest, at_once):
+        o = names[o]
+        order = np.lexsort((o, v))
+        v, o = v[order], o[order]
+        opens = np.concatenate([[True], v[1:] != v[:-1]])
+        head = np.flatnonzero(opens)[np.cumsum(opens) - 1]
+        left.append(o[head[~opens]])
+        right.append(o[~opens])
     a, b = np.concatenate(left), np.concatenate(right)
     pairs = np.unique(np.stack([a, b]), axis=1)
     return pairs[0], pairs[1]
 
 
+def pairs_in_slice(subs: np.ndarray, ids: np.ndarray, groups: np.ndarray, lead: int, value: int, at_once: int = SLICE_VARIANTS) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """All pairs of ids of different groups whose fingerprints have a variant in common that begins with the bits of `value`, in pieces of bounded size."""
+    rest = TABLE_BITS - lead
+    order = np.lexsort((ids, subs))
+    subs, ids, groups = subs[order], ids[order], groups[order]
+    begins = np.flatnonzero(np.concatenate([[True], subs[1:] != subs[:-1]]))
+    held = np.diff(np.append(begins, len(subs)))
+    least, most = np.minimum.reduceat(groups, begins), np.maximum.reduceat(groups, begins)
+    fps = subs[begins]
+    own = np.flatnonzero(((fps >> rest) == value) & (held > 1))
+    met = [np.stack([own, own])]
+    for v, o in _meeting(fps & ((1 << rest) - 1), np.bitwise_count((fps >> rest) ^ value), rest, at_once):
+        for step in range(1, TABLE_BITS + 1):  # a variant has at most TABLE_BITS + 1 different fingerprints in its ball
+            same = np.flatnonzero(v[step:] == v[:-step])
+            if not len(same):
+                break
+            met.append(np.unique(np.stack([o[same], o[same + step]]), axis=1))
+    x, y = np.unique(np.concatenate(met, axis=1), axis=1)
+    open_ = np.minimum(least[x], least[y]) != np.maximum(most[x], most[y])
+    x, y = x[open_], y[open_]
+    rows = np.repeat(np.arange(len(x)), held[x])  # one for each holder of the first fingerprint
+    holder = np.arange(len(rows)) - np.repeat(np.cumsum(held[x]) - held[x], held[x]) + begins[x][rows]
+    reach = np.cumsum(held[y][rows])
+    at = 0
+    while at < len(rows):
+        end = max(at + 1, int(np.searchsorted(reach, (reach[at - 1] if at else 0) + at_once // 4, side="right")))
+        n, p = held[y][rows[at:end]], holder[at:end]
+        left = np.repeat(p, n)
+        right = np.arange(len(left)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(begins[y][rows[at:end]], n)
+        apart = (groups[left] != groups[right]) & ((subs[left] != subs[right]) | (left < right))
+        if apart.any():
+            yield ids[left[apart]], ids[right[apart]]
+        at = end
+
+
 def _packed(values: np.ndarray, bounds: np.ndarray) -> pa.Array:
     """Binaries that hold the values between neighbouring bounds."""
     offsets = (bounds * values.itemsize).astype(np.int32)
@@ -124,14 +167,18 @@ def _packed(values: np.ndarray, bounds: np.ndarray) -> pa.Array:
 
 
 def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
-    """a, b (a < b): pairs that some table links. sketches: doc_id, sketch."""
+    """a, b (a < b): pairs that meet in some table. sketches: doc_id, sketch, and for the second pass root, the component of the row.
+
+    Without root each holder of a variant is paired with the smallest, with it all holders of different components are paired."""
+    second = "root" in sketches.columns
+    carried = ["doc_id", "root"] if second else ["doc_id"]
     masks = [int(m) for m in simhash_ball.flips(lead, TABLE_RADIUS // 2)]
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for begin in range(0, whole.num_rows, SPREAD_ROWS):
                 batch = whole.slice(begin, SPREAD_ROWS)
-                ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
+                ids = np.stack([batch.column(c).to_numpy(zero_copy_only=False) for c in carried], axis=1)
                 subs = batch.column("sketch").flatten().to_numpy(zero_copy_only=False).view(np.uint32).reshape(len(ids), TABLES)
                 for t in range(TABLES):
                     own = subs[:, t].astype(np.int64) >> (TABLE_BITS - lead)
@@ -139,14 +186,15 @@ def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
                     order = np.argsort(places, kind="stable")
                     cuts = np.flatnonzero(np.diff(places[order], prepend=-1))
                     row = order % len(ids)
-                    packed = [_packed(v, np.append(cuts, len(order))) for v in (subs[row, t], ids[row])]
+                    packed = [_packed(v, np.append(cuts, len(order)) * (v.size // len(v))) for v in (subs[row, t], ids[row])]
                     yield pa.RecordBatch.from_arrays([pa.array(places[order[cuts]].astype(np.int32)), *packed], ["place", "subs", "ids"])
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def close(place: int, held: list[tuple[np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
-            a, b = links_in_slice(np.concatenate([s for s, _ in held]), np.concatenate([i for _, i in held]), lead, place & ((1 << lead) - 1))
-            if len(a):
-                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
+            subs, ids, value = np.concatenate([s for s, _ in held]), np.concatenate([i for _, i in held]), place & ((1 << lead) - 1)
+            for a, b in pairs_in_slice(subs, ids[:, 0], ids[:, 1], lead, value) if second else [links_in_slice(subs, ids[:, 0], lead, value)]:
+                if len(a):
+                    yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
 
         current, held = None, []
         for batch in batches:
@@ -160,12 +208,12 @@ def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
                         yield from close(int(current), held)
                     current, held = places[begin], []
                 raw = [b"".join(batch.column(c).slice(begin, end - begin).to_pylist()) for c in ("subs", "ids")]
-                held.append((np.frombuffer(raw[0], np.uint32).astype(np.int64), np.frombuffer(raw[1], np.int64)))
+                held.append((np.frombuffer(raw[0], np.uint32).astype(np.int64), np.frombuffer(raw[1], np.int64).reshape(-1, len(carried))))
         if held:
             yield from close(int(current), held)
         release_unused()
 
-    sent = sketches.mapInArrow(spread, "place int, subs binary, ids binary")
+    sent = sketches.select(*carried, "sketch").mapInArrow(spread, "place int, subs binary, ids binary")
     met = sent.repartition(partitions(sketches.sparkSession), "place").sortWithinPartitions("place").mapInArrow(meet, "a long, b long")
     return met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
 
@@ -204,8 +252,19 @@ def near_pairs(sketches: DataFrame, docs: DataFrame) -> DataFrame:
     lead = max(4, (max(1, rows.count()) // simhash_ball.PER_LEADING_VALUE).bit_length())
     side = lambda name: rows.select(F.col("doc_id").alias(name), F.col("sketch").alias(f"s_{name}"))
     differing = F.aggregate(F.zip_with("s_a", "s_b", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda n, x: n + x)
-    close = candidates(rows, lead).join(side("a"), "a").join(side("b"), "b").where(differing <= int(MOST_DIFFERING * SKETCH_WORDS * 64))
-    return verified(staged(close.select("a", "b").distinct()), docs)
+
+    def close(pairs: DataFrame) -> DataFrame:
+        return pairs.join(side("a"), "a").join(side("b"), "b").where(differing <= int(MOST_DIFFERING * SKETCH_WORDS * 64)).select("a", "b").distinct()
+
+    met = staged(candidates(rows, lead))
+    first = staged(close(met))
+    found = staged(verified(first, docs))
+    roots = simhash_ball.connected(found).withColumnRenamed("node", "doc_id")
+    # whoever shares a variant is in a pair of the first pass
+    again = rows.join(met.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "doc_id").join(roots, "doc_id", "left")
+    again = staged(again.select("doc_id", "sketch", F.coalesce("root", "doc_id").alias("root")))
+    rest = staged(close(candidates(again, lead).join(first, ["a", "b"], "left_anti")))
+    return found.union(verified(rest, docs))
 
 
 def one_of_each_group(docs: DataFrame) -> DataFrame:

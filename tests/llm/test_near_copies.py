@@ -91,3 +91,71 @@ def test_similarity_is_exact(spark):
     pair = spark.createDataFrame([(sets[1], sets[2])], "set_a array<long>, set_b array<long>")
     assert pair.select(near_copies.similarity().alias("s")).first().s == pytest.approx(_jaccard(a, b))
     assert sets[3] == [] and len(near_copies.shingles(b"a b")) == 1
+
+
+def test_template_family_against_brute_force(spark):
+    """Documents about 0.7 alike overshadow each other's near copies: whatever meets must be compared, not only with the smallest that is there."""
+    rng = random.Random(11)
+    template = [f"t{rng.randrange(5000)}" for _ in range(300)]
+    rows: list[tuple] = []
+
+    def changed(words: list[str], places: int) -> list[str]:
+        out = list(words)
+        for at in rng.sample(range(len(words)), places):
+            out[at] = f"q{rng.randrange(10**9)}"
+        return out
+
+    late = []
+    for n in range(400):
+        words = changed(template, 6)
+        rows.append((n, " ".join(words), "x", 1))
+        if n % 8 == 0:
+            late.append(changed(words, 3))
+    rows += [(1000 + i, " ".join(w), "x", 1) for i, w in enumerate(late)]
+    docs = spark.createDataFrame(rows, SCHEMA)
+    texts = {r[0]: r[1] for r in rows}
+    marked = near_copies.with_sketches(docs).select("doc_id", "sketch").collect()
+    subs = {r.doc_id: np.array(r.sketch, np.int64).view(np.uint32) for r in marked}
+    sketches = {r.doc_id: np.array(r.sketch, np.int64).view(np.uint64) for r in marked}
+    parent = {d: d for d in texts}
+
+    def root(x: int) -> int:
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for r in near_copies.near_pairs(near_copies.with_sketches(docs).select("doc_id", "sketch"), docs).collect():
+        assert _jaccard(texts[r.a], texts[r.b]) >= 0.8
+        x, y = root(r.a), root(r.b)
+        parent[max(x, y)] = min(x, y)
+    expected = 0
+    for a, b in itertools.combinations(sorted(texts), 2):
+        meet = (np.bitwise_count(subs[a] ^ subs[b]) <= near_copies.TABLE_RADIUS).any()
+        within = np.bitwise_count(sketches[a] ^ sketches[b]).sum() <= int(near_copies.MOST_DIFFERING * near_copies.SKETCH_WORDS * 64)
+        if meet and within and _jaccard(texts[a], texts[b]) >= 0.8:
+            expected += 1
+            assert root(a) == root(b), (a, b)
+    assert expected > 40
+
+
+def test_second_pass_pairs_all_of_different_components():
+    rng = np.random.default_rng(8)
+    subs = rng.integers(0, 1 << 32, 60)
+    subs = np.concatenate([subs, subs ^ (1 << rng.integers(0, 32, 60)), subs, subs ^ (1 << rng.integers(0, 32, 60))])
+    ids, groups = rng.permutation(len(subs)), rng.integers(0, 90, len(subs))
+    want = {(min(ids[i], ids[j]), max(ids[i], ids[j])) for i, j in itertools.combinations(range(len(subs)), 2) if groups[i] != groups[j] and int(subs[i] ^ subs[j]).bit_count() <= 2}
+    for most in (4_000_000, 40):
+        got = {(min(a, b), max(a, b)) for value in range(16) for x, y in near_copies.pairs_in_slice(subs, ids, groups, 4, value, most) for a, b in zip(x.tolist(), y.tolist(), strict=True)}
+        assert got == want
+
+
+def test_smallest_holder_hides_no_pair(spark):
+    """One sketch for all, so that all meet: near copies that are unlike the smallest holder, and a chain of which its first link alone holds to the smallest."""
+    base = [f"w{i}" for i in range(200)]
+    other = lambda words, begin, n: [*words[:begin], *(f"{begin}x{i}" for i in range(n)), *words[begin + n :]]
+    texts = {1: base, 2: other(base, 20, 50), 3: other(other(base, 20, 50), 100, 8), 4: other(base, 150, 15), 5: other(other(base, 150, 15), 110, 15)}
+    docs = spark.createDataFrame([(d, " ".join(w), "x", 1) for d, w in texts.items()], SCHEMA)
+    near = {(a, b) for a, b in itertools.combinations(texts, 2) if _jaccard(" ".join(texts[a]), " ".join(texts[b])) >= 0.8}
+    assert near == {(1, 4), (2, 3), (4, 5)}
+    sketches = spark.createDataFrame([(d, list(range(near_copies.SKETCH_WORDS))) for d in texts], "doc_id long, sketch array<long>")
+    assert {(r.a, r.b) for r in near_copies.near_pairs(sketches, docs).collect()} == near
