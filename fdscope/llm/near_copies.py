@@ -17,8 +17,9 @@ with a null doc_id take no part; repeated rows and rows that share a doc_id shar
 
 from __future__ import annotations
 
+import hashlib
 import itertools
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -66,8 +67,13 @@ def sketch(hashes: np.ndarray) -> np.ndarray:
     return np.packbits(2 * counts > len(hashes)).view(np.uint64)
 
 
+def set_key(hashes: np.ndarray) -> bytes | None:
+    """128 bits that stand for the set of shingles."""
+    return hashlib.blake2b(hashes.tobytes(), digest_size=16).digest() if len(hashes) else None
+
+
 def with_sketches(docs: DataFrame) -> DataFrame:
-    """doc_id, fp (of `simhash_ball`), sketch (null for texts without a word)."""
+    """doc_id, fp (of `simhash_ball`), sketch and key of the shingle set (null for texts without a word)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -76,11 +82,12 @@ def with_sketches(docs: DataFrame) -> DataFrame:
                 fps = np.array([simhash_ball.fingerprint(t) for t in texts], np.uint64).view(np.int64)
                 found = [shingles(t) for t in texts]
                 sketches = pa.array([sketch(h).view(np.int64) if len(h) else None for h in found], pa.list_(pa.int64()))
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(fps), sketches], ["doc_id", "fp", "sketch"])
+                keys = pa.array([set_key(h) for h in found], pa.binary())
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(fps), sketches, keys], ["doc_id", "fp", "sketch", "key"])
         release_unused()
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text"))
-    return rows.mapInArrow(run, "doc_id long, fp long, sketch array<long>")
+    return rows.mapInArrow(run, "doc_id long, fp long, sketch array<long>, key binary")
 
 
 def _meeting(low: np.ndarray, spent: np.ndarray, rest: int, at_once: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -225,29 +232,41 @@ def similarity() -> Column:
 
 
 def with_shingles(docs: DataFrame) -> DataFrame:
-    """doc_id, shingles: the distinct hashes of the text's shingles."""
+    """doc_id, shingles: the distinct hashes of the text's shingles, and key, which stands for them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, most=1 << 20):
                 found = [shingles(t).view(np.int64) for t in part.column("text").cast(pa.binary()).to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(found, pa.list_(pa.int64()))], ["doc_id", "shingles"])
+                columns = [part.column("doc_id"), pa.array(found, pa.list_(pa.int64())), pa.array([set_key(h) for h in found], pa.binary())]
+                yield pa.RecordBatch.from_arrays(columns, ["doc_id", "shingles", "key"])
         release_unused()
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text"))
-    return rows.mapInArrow(run, "doc_id long, shingles array<long>")
+    return rows.mapInArrow(run, "doc_id long, shingles array<long>, key binary")
+
 
+def sets_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """doc_id, shingles, key of the documents whose doc_id is in `ids` (column doc_id)."""
+    wanted = ids.select(F.col("doc_id").alias("_wanted"))
+    return with_shingles(docs.join(wanted, F.col("doc_id").cast("long") == F.col("_wanted"), "left_semi"))
 
-def verified(pairs: DataFrame, docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
-    """The pairs (a, b) whose texts have at least this Jaccard similarity. Sets are made once a document, and compared row by row in the JVM."""
+
+def verified(pairs: DataFrame, sets: Callable[[DataFrame], DataFrame], least: float = SIMILARITY) -> DataFrame:
+    """The pairs (a, b) whose texts have at least this Jaccard similarity. sets: from ids (doc_id) to doc_id, shingles. Sets are made once a document, and compared
+    row by row in the JVM."""
     ids = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    sets = staged(with_shingles(docs.join(ids.select(F.col("doc_id").alias("_wanted")), F.col("doc_id").cast("long") == F.col("_wanted"), "left_semi")))
-    side = lambda name: sets.select(F.col("doc_id").alias(name), F.col("shingles").alias(f"set_{name}"))
+    made = staged(sets(ids).select("doc_id", "shingles"))
+    side = lambda name: made.select(F.col("doc_id").alias(name), F.col("shingles").alias(f"set_{name}"))
     return pairs.join(side("a"), "a").join(side("b"), "b").where(similarity() >= least).select("a", "b").distinct()
 
 
 def near_pairs(sketches: DataFrame, docs: DataFrame) -> DataFrame:
     """a, b: verified pairs of near copies among the rows of `sketches` (doc_id, sketch), whose texts are in `docs`."""
+    return pairs_by_sets(sketches, lambda ids: sets_of(docs, ids))
+
+
+def pairs_by_sets(sketches: DataFrame, sets: Callable[[DataFrame], DataFrame]) -> DataFrame:
     rows = staged(sketches.where("doc_id is not null and sketch is not null"))
     lead = max(4, (max(1, rows.count()) // simhash_ball.PER_LEADING_VALUE).bit_length())
     side = lambda name: rows.select(F.col("doc_id").alias(name), F.col("sketch").alias(f"s_{name}"))
@@ -258,21 +277,40 @@ def near_pairs(sketches: DataFrame, docs: DataFrame) -> DataFrame:
 
     met = staged(candidates(rows, lead))
     first = staged(close(met))
-    found = staged(verified(first, docs))
+    found = staged(verified(first, sets))
     roots = simhash_ball.connected(found).withColumnRenamed("node", "doc_id")
     # whoever shares a variant is in a pair of the first pass
     again = rows.join(met.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "doc_id").join(roots, "doc_id", "left")
     again = staged(again.select("doc_id", "sketch", F.coalesce("root", "doc_id").alias("root")))
     rest = staged(close(candidates(again, lead).join(first, ["a", "b"], "left_anti")))
-    return found.union(verified(rest, docs))
+    return found.union(verified(rest, sets))
 
 
 def one_of_each_group(docs: DataFrame) -> DataFrame:
-    """One document of each group stays, that of the smallest doc_id: groups of fingerprints within 4 bits (`simhash_ball`), and of what they leave, groups of
-    near copies. Rows without a doc_id can't be named: one of each text stays."""
+    """One document of each group stays, that of the smallest doc_id. Two links make the groups, together: fingerprints within 4 bits (`simhash_ball`), and near
+    copies among all texts, of which one stands for each shingle set. A doc_id with several texts stays if it is the smallest of any of their groups. Rows without
+    a doc_id can't be named: one of each text stays."""
     marked = staged(with_sketches(docs))
-    named = simhash_ball.components(marked.select("doc_id", "fp")).where("doc_id = component_id").select("doc_id").distinct()
-    firsts = staged(marked.join(named, "doc_id", "left_semi").select("doc_id", "sketch"))
-    roots = simhash_ball.connected(near_pairs(firsts, docs))
-    stays = firsts.select("doc_id").distinct().join(roots.where("node <> root"), F.col("doc_id") == F.col("node"), "left_anti")
+    # a node is a fingerprint with a shingle set; nodes are numbered, as a doc_id may have several
+    nodes = staged(marked.groupBy("fp", "key").agg(F.min("doc_id").alias("first_id"), F.first("sketch").alias("sketch")).withColumn("node", F.monotonically_increasing_id()))
+    by_fp = staged(nodes.groupBy("fp").agg(F.min("node").alias("of_fp")))
+    sets = nodes.where("key is not null and first_id is not null")
+    by_key = staged(sets.groupBy("key").agg(F.min(F.struct("node", "first_id")).alias("least")).select("key", F.col("least.node").alias("of_key"), F.col("least.first_id").alias("named")))
+
+    def shingle_sets(ids: DataFrame) -> DataFrame:
+        wanted = by_key.join(ids.withColumnRenamed("doc_id", "of_key"), "of_key")
+        made = sets_of(docs, wanted.select(F.col("named").alias("doc_id"))).withColumnRenamed("doc_id", "named")
+        return made.join(wanted, ["named", "key"]).select(F.col("of_key").alias("doc_id"), "shingles").dropDuplicates(["doc_id"])
+
+    near = pairs_by_sets(sets.join(by_key, F.col("node") == F.col("of_key")).select(F.col("node").alias("doc_id"), "sketch"), shingle_sets)
+    distinct = by_fp.select("fp")
+    balls = simhash_ball.ball_links(distinct, lead=simhash_ball.leading_bits(by_fp.count()))
+    end = lambda name: by_fp.select(F.col("fp").alias(name), F.col("of_fp").alias(f"_{name}"))
+    links = balls.join(end("a"), "a").join(end("b"), "b").select(F.col("_a").alias("a"), F.col("_b").alias("b"))
+    links = links.union(nodes.join(by_fp, "fp").select("node", "of_fp")).union(sets.join(by_key, "key").select("node", "of_key")).union(near)
+    roots = simhash_ball.connected(links)
+    rooted = staged(nodes.join(roots, "node", "left").select("fp", "key", "first_id", F.coalesce("root", "node").alias("root")))
+    names = rooted.groupBy("root").agg(F.min("first_id").alias("name"))
+    # the name of a group is the least first_id of its nodes, so only the doc_id a node has first can be a name
+    stays = rooted.join(names, "root").where("first_id = name").select(F.col("first_id").alias("doc_id")).distinct()
     return simhash_ball.named_rows(docs, stays)

@@ -159,3 +159,24 @@ def test_smallest_holder_hides_no_pair(spark):
     assert near == {(1, 4), (2, 3), (4, 5)}
     sketches = spark.createDataFrame([(d, list(range(near_copies.SKETCH_WORDS))) for d in texts], "doc_id long, sketch array<long>")
     assert {(r.a, r.b) for r in near_copies.near_pairs(sketches, docs).collect()} == near
+
+
+def test_near_copy_of_a_member_that_is_not_the_smallest(spark, monkeypatch):
+    """11 and 12 are a group by their fingerprints; 13 is a near copy of 12, not of 11, and 14 of 13: one group. 15 has the words of 12 in their order, but another id."""
+    base = [f"w{i}" for i in range(200)]
+    other = lambda words, begin, n: [*words[:begin], *(f"{begin}x{i}" for i in range(n)), *words[begin + n :]]
+    texts = {11: base, 12: other(base, 20, 50), 13: other(other(base, 20, 50), 100, 8), 14: other(other(other(base, 20, 50), 100, 8), 150, 6)}
+    texts |= {15: texts[12], 16: [f"other{i}" for i in range(90)]}
+    joined = {d: " ".join(w) for d, w in texts.items()}
+    own = near_copies.simhash_ball.fingerprint
+    far = {joined[d].encode(): f for d, f in ((11, 0), (12, 1), (13, 0xFFFF << 40), (14, 0xFFFF << 20), (16, 0xFFFFF))}
+    assert _jaccard(joined[11], joined[12]) < 0.8 > _jaccard(joined[11], joined[13]) and _jaccard(joined[12], joined[13]) >= 0.8 <= _jaccard(joined[13], joined[14])
+
+    def marked(docs):
+        rows = [(r.doc_id, far.get((r.text or "").encode(), own((r.text or "").encode()))) for r in docs.collect()]
+        sketched = [(d, f, [7] * near_copies.SKETCH_WORDS, near_copies.set_key(near_copies.shingles(joined[d].encode()))) for d, f in rows]
+        return spark.createDataFrame(sketched, "doc_id long, fp long, sketch array<long>, key binary")
+
+    monkeypatch.setattr(near_copies, "with_sketches", marked)
+    docs = spark.createDataFrame([(d, t, "x", 1) for d, t in joined.items()], SCHEMA)
+    assert sorted(r.doc_id for r in near_copies.one_of_each_group(docs).collect()) == [11, 16]
