@@ -20,6 +20,7 @@ COLUMNS: dict[str, tuple[str, ...]] = {
     "conversations_4c": ("conv_id", "turn", "role", "text"),
     "lineitem_8c": ("l_orderkey", "l_suppkey", "l_linenumber", "l_quantity", "l_discount", "l_tax", "l_returnflag", "l_linestatus"),
     "lineitem_1000r": ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate"),
+    "lineitem_11c": ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate"),
     "customer_geo": ("c_custkey", "c_nationkey", "c_mktsegment", "n_name", "n_regionkey", "r_name", "src"),
     "order_calendar": ("o_orderkey", "o_orderdate", "y", "q", "m", "o_orderstatus", "o_orderpriority"),
     "events_flat": ("event_id", "user_id", "event_type", "value", "props", "k", "hr"),

@@ -52,6 +52,7 @@ def orders_rows(n: int) -> str:
 
 
 FIXTURES["lineitem_1000r"] = lineitem_rows(1000)
+FIXTURES["lineitem_11c"] = f"SELECT {', '.join(LINE_COLUMNS)} FROM {{lineitem}}"
 
 
 def fixture_sql(name: str) -> str:

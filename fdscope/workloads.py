@@ -52,9 +52,9 @@ def _policies(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(p, len(hybrid.dynamic(rel, refine=p).fds)) for p in ("ratio", "never", "always")], "policy string, n_fds bigint")
 
 
-def _induct_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+def _induct_orders(spark: SparkSession, sf_dir: str, name: str = "lineitem_1000r") -> DataFrame:
     """Non-FDs sorted, as a non-redundant cover, and as they come; synergized and classical: one number of dependencies."""
-    rel = relation(spark, sf_dir, "lineitem_1000r")
+    rel = relation(spark, sf_dir, name)
     masks = [r["mask"] for r in agree.agree_sets(rel).orderBy("mask").collect()]
     rows = []
     for kind in ("synergized", "classic"):
@@ -90,9 +90,10 @@ def _counts_sql(relations: dict[str, str], columns: dict[str, tuple[str, ...]])
     return " UNION ALL ".join(f"SELECT * FROM ({oracles.fd_count(sql, columns[label], label)}) AS part_{i}" for i, (label, sql) in enumerate(relations.items()))
 
 
-ROW_STEPS = {f"rows_{n}": lineitem_rows(n, oracles.COLUMNS["lineitem_8c"]) for n in (1000, 5000, 20000)}
+ROW_STEPS = {f"rows_{n}": lineitem_rows(n, oracles.COLUMNS["lineitem_8c"]) for n in (1000, 5000, 20000, 60000, 200000)} | {"rows_all": "lineitem_8c"}
 COLUMN_STEPS = {f"columns_{c}": lineitem_rows(10_000, c) for c in (4, 6, 8)}
-CURVE_ROWS = {n: orders_rows(n) for n in (1000, 4000, 15000)}
+#: 0 stands for the whole table.
+CURVE_ROWS = {n: orders_rows(n) for n in (1000, 4000, 15000, 60000)} | {0: "orders_nullable"}
 
 
 def _closures(name: str) -> Query:
@@ -103,10 +104,13 @@ def _closures(name: str) -> Query:
     return run
 
 
+STATS_OF = ("orders", "part", "customer_geo", "docs_labels", "lineitem_1000r", "lineitem_8c")
+
+
 def _cover_stats(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Left-reduced and canonical sizes of several relations; the canonical cover is tested on the way."""
     rows = []
-    for name in ("orders", "part", "customer_geo", "docs_labels", "lineitem_1000r"):
+    for name in STATS_OF:
         reduced = hybrid.dynamic(relation(spark, sf_dir, name)).left_reduced()
         small = cover.canonical(reduced, reduced=True)
         s = cover.cover_stats(reduced, small)
@@ -218,12 +222,12 @@ def _product(spark: SparkSession, sf_dir: str) -> DataFrame:
 REFINED_SQL = """SELECT w, count(*) AS n_classes FROM (SELECT count(*) AS w FROM lineitem GROUP BY l_suppkey, l_discount, l_tax) AS g WHERE w >= 2 GROUP BY w"""
 
 
-def _agree_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return agree.agree_sets(relation(spark, sf_dir, "lineitem_1000r"))
+def _agree_sets(spark: SparkSession, sf_dir: str, name: str = "lineitem_1000r") -> DataFrame:
+    return agree.agree_sets(relation(spark, sf_dir, name))
 
 
-def _maximal(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rel = relation(spark, sf_dir, "lineitem_1000r")
+def _maximal(spark: SparkSession, sf_dir: str, name: str = "lineitem_1000r") -> DataFrame:
+    rel = relation(spark, sf_dir, name)
     return agree.maximal_masks(agree.agree_sets(rel), rel.n)
 
 
@@ -277,16 +281,16 @@ ROOTS_SQL = "WITH f AS ({}) {}".format(
 
 
 def _neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Pairs of the sorted-neighbourhood sample per attribute: one less than the rows of each class."""
-    rel = relation(spark, sf_dir, "lineitem_1000r")
-    pairs = agree.neighbour_pairs(rel).groupBy("attribute").agg(F.count(F.lit(1)).alias("pairs"))
+    """Pairs of the sorted neighbourhood per attribute over all rows, no sample and no split class: one less than the rows of each class."""
+    rel = relation(spark, sf_dir, "lineitem_11c")
+    pairs = agree.neighbour_pairs(rel, max_rows=rel.n_rows, class_rows=max(1, rel.n_rows)).groupBy("attribute").agg(F.count(F.lit(1)).alias("pairs"))
     return pairs.select(F.element_at(F.array(*map(F.lit, rel.names)), F.col("attribute") + 1).alias("attribute"), "pairs")
 
 
 def _neighbours_sql() -> str:
     from fdscope.sources.tables import duckdb_sql
 
-    f = duckdb_sql("lineitem_1000r")
+    f = duckdb_sql("lineitem_11c")
     return "SELECT * FROM (" + " UNION ALL ".join(f"SELECT '{c}' AS attribute, count(*) - count(DISTINCT {c}) AS pairs FROM ({f}) AS given" for c in LINE_COLUMNS) + ") AS u WHERE pairs > 0"
 
 
@@ -373,6 +377,8 @@ def _all_queries() -> dict[str, tuple[Query, str | None]]:
     out: dict[str, tuple[Query, str | None]] = {}
     for t in (*MAIN, *MORE, "star_12c", "lineitem_1000r", "short_lhs"):
         out[f"fd_dynamic_{t}"] = fd_query(t, "dynamic_hybrid"), oracles.fd_list(t)
+    # CUBE over 11 columns of the whole table is beyond DuckDB's memory; the same columns are compared on lineitem_1000r
+    out["fd_dynamic_lineitem_11c"] = fd_query("lineitem_11c", "dynamic_hybrid"), None
     for t in MAIN:
         out[f"fd_sampled_{t}"] = fd_query(t, "sampled_hybrid"), oracles.fd_list(t)
         out[f"fd_lattice_{t}"] = fd_query(t, "lattice"), oracles.fd_list(t)
@@ -395,12 +401,12 @@ def _all_queries() -> dict[str, tuple[Query, str | None]]:
     out["fd_columns"] = _counts(COLUMN_STEPS), _counts_sql(COLUMN_STEPS, {k: LINE_COLUMNS[: int(k.split("_")[1])] for k in COLUMN_STEPS})
     out["fd_exists"] = _exists, EXISTS_SQL
     out["fd_by_group"] = _by_group, BY_GROUP_SQL
-    out["induct_orders"] = _induct_orders, f"SELECT kind, ordering, n_fds FROM ({oracles.fd_count('lineitem_1000r')}) AS c, (VALUES ('synergized', 'sorted'), ('synergized', 'cover'), ('synergized', 'none'), ('classic', 'sorted'), ('classic', 'cover')) AS k(kind, ordering)"
+    for name, t in (("induct_orders", "lineitem_1000r"), ("induct_orders_docs_labels", "docs_labels")):
+        out[name] = (lambda s, d, t=t: _induct_orders(s, d, t)), f"SELECT kind, ordering, n_fds FROM ({oracles.fd_count(t)}) AS c, (VALUES ('synergized', 'sorted'), ('synergized', 'cover'), ('synergized', 'none'), ('classic', 'sorted'), ('classic', 'cover')) AS k(kind, ordering)"
     out["induct_sharded"] = _sharded, oracles.fd_list("docs_labels")
     for t in ("lineitem_8c", "customer_geo", "docs_labels"):
         out[f"cover_canonical_closures_{t}"] = _closures(t), oracles.closures(t)
-    stats_of = ("orders", "part", "customer_geo", "docs_labels", "lineitem_1000r")
-    out["cover_stats"] = _cover_stats, " UNION ALL ".join(f"SELECT '{t}' AS relation, n_fds, n_occurrences, true AS fewer, true AS shorter, true AS is_canonical FROM ({oracles.fd_count(t)}) AS part_{i}" for i, t in enumerate(stats_of))
+    out["cover_stats"] = _cover_stats, " UNION ALL ".join(f"SELECT '{t}' AS relation, n_fds, n_occurrences, true AS fewer, true AS shorter, true AS is_canonical FROM ({oracles.fd_count(t)}) AS part_{i}" for i, t in enumerate(STATS_OF))
     out["cover_sizes"] = _cover_sizes, None
     for t in ("docs_labels", "documents_5c", "customer_geo", "geo_nullable"):
         out[f"red_dataset_{t}"] = _dataset(t), oracles.dataset_redundancy(t)
@@ -423,6 +429,8 @@ def _all_queries() -> dict[str, tuple[Query, str | None]]:
     out["part_product"] = _product, REFINED_SQL
     out["agree_sets"] = _agree_sets, oracles.agree_sets("lineitem_1000r")
     out["agree_maximal"] = _maximal, oracles.maximal_masks("lineitem_1000r")
+    out["agree_sets_docs_labels"] = (lambda s, d: _agree_sets(s, d, "docs_labels")), oracles.agree_sets("docs_labels")
+    out["agree_maximal_docs_labels"] = (lambda s, d: _maximal(s, d, "docs_labels")), oracles.maximal_masks("docs_labels")
     out["neighbour_pairs"] = _neighbours, _neighbours_sql()
     out["fd_holds"] = _holds, HOLDS_SQL
     out["fd_mapping"] = _mapping, MAPPING_SQL
