@@ -264,12 +264,12 @@ def components(fingerprinted: DataFrame, radius: int = RADIUS) -> DataFrame:
 
 def named_rows(docs: DataFrame, ids: DataFrame) -> DataFrame:
     """The rows of `docs` whose doc_id is in `ids` (column doc_id), one of repeated rows, and one of each text among those without a doc_id."""
-    crc = F.crc32(whole_text().cast("binary"))
+    digest = F.sha2(whole_text().cast("binary"), 256)
     stays = ids.select(F.col("doc_id").alias("_stays"))
-    kept = docs.join(stays, F.col("doc_id").cast("long") == F.col("_stays"), "left_semi").withColumn("_crc", crc)
-    nameless = docs.where("doc_id is null").withColumn("_crc", crc)
-    kept = kept.dropDuplicates(["doc_id", "_crc"])
-    return kept.unionByName(nameless.dropDuplicates(["_crc"])).drop("_crc")
+    kept = docs.join(stays, F.col("doc_id").cast("long") == F.col("_stays"), "left_semi").withColumn("_digest", digest)
+    nameless = docs.where("doc_id is null").withColumn("_digest", digest)
+    kept = kept.dropDuplicates(["doc_id", "_digest"])
+    return kept.unionByName(nameless.dropDuplicates(["_digest"])).drop("_digest")
 
 
 def one_of_each_group(docs: DataFrame, words: int = SHINGLE_WORDS, radius: int = RADIUS) -> DataFrame:

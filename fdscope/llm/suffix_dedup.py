@@ -15,7 +15,7 @@ removed; strings are judged on the input.
 
 Defined results: null text counts as empty; texts under 100 bytes lose nothing unless a longer text's rule applies (never); null doc_id comes
 before all others and stays null in the result; repeated rows (equal doc_id and text) are one document and get equal results; rows of equal doc_id
-and different text are ordered by the text's checksum; an empty table gives no rows; further columns are ignored.
+and different text are ordered by the text's checksum, and where it is equal by a second one; an empty table gives no rows; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -29,7 +29,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fdscope.llm.common import partitions, slices, table, whole_text
+from fdscope.llm.common import partitions, slices, staged, table, whole_text
 
 WINDOW = 100
 GRAM = 32
@@ -430,17 +430,50 @@ def on_characters(text: bytes, spans: list[tuple[int, int]]) -> list[tuple[int,
 
 
 def text_tag() -> Column:
-    """30 bits of the text's checksum: what tells rows of one doc_id apart."""
+    """30 bits of the text's checksum: by them rows of one doc_id are ordered, and told apart where no other text of the doc_id has the same."""
     return F.shiftrightunsigned(F.crc32(whole_text().cast("binary")), 2)
 
 
+def moved_tags(texts: DataFrame) -> DataFrame | None:
+    """doc_id, digest, moved: new tags for texts that share doc_id and tag with another text, none where there are no such. texts: doc_id, tag, digest."""
+    clash = staged(texts.groupBy("doc_id", "tag").agg(F.min("digest").alias("least"), F.max("digest").alias("most")).where("least <> most").select("doc_id").distinct())
+    if clash.isEmpty():
+        return None
+    given = staged(texts.join(clash, "doc_id", "left_semi").distinct())
+    now = given
+    for salt in range(100):
+        least = now.groupBy("doc_id", "tag").agg(F.min("digest").alias("least"))
+        again = F.shiftrightunsigned(F.crc32(F.concat("digest", F.lit(f" {salt}")).cast("binary")), 2)
+        ranked = now.join(least, ["doc_id", "tag"])
+        if ranked.where("digest <> least").isEmpty():
+            break
+        now = staged(ranked.select("doc_id", F.when(F.col("digest") == F.col("least"), F.col("tag")).otherwise(again).alias("tag"), "digest"))
+    else:
+        raise RuntimeError("tags did not become different")
+    return staged(now.withColumnRenamed("tag", "moved").join(given, ["doc_id", "digest"]).where("tag <> moved").select("doc_id", "digest", "moved"))
+
+
+def with_tags(docs: DataFrame) -> DataFrame:
+    """The rows with _order (doc_id, or NO_ID for null) and _tag; both are equal for rows of equal doc_id and text only (by SHA-256)."""
+    order_id = F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID).cast("long"))
+    digest = F.sha2(whole_text().cast("binary"), 256)
+    moved = moved_tags(docs.select(order_id.alias("doc_id"), text_tag().alias("tag"), digest.alias("digest")))
+    tagged = docs.withColumns({"_order": order_id, "_tag": text_tag()})
+    if moved is None:
+        return tagged
+    moved = moved.withColumnsRenamed({"doc_id": "_o", "digest": "_d"})
+    found = tagged.withColumn("_digest", digest).join(moved, (F.col("_order") == F.col("_o")) & (F.col("_digest") == F.col("_d")), "left")
+    return found.withColumn("_tag", F.coalesce("moved", "_tag")).select(*docs.columns, "_order", "_tag")
+
+
 def with_repeats(docs: DataFrame) -> DataFrame:
     """doc_id, text and spans (array of begin, end; in bytes, not yet united), and further columns as they are."""
-    n = partitions(docs.sparkSession)
-    text = whole_text()
-    tag = text_tag()
-    order_id = F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID).cast("long"))
-    named = docs.select(order_id.alias("doc_id"), tag.alias("tag"), text.alias("text"))
+    return _repeats_of(with_tags(docs))
+
+
+def _repeats_of(tagged: DataFrame) -> DataFrame:
+    n = partitions(tagged.sparkSession)
+    named = tagged.select(F.col("_order").alias("doc_id"), F.col("_tag").alias("tag"), whole_text().alias("text"))
     runs = named.mapInArrow(_emit_runs, RUNS).repartition(n, "dealt")
     candidates = runs.mapInArrow(_repeated_runs, "doc_id long, tag long, first long")
     by_doc = candidates.groupBy("doc_id", "tag").agg(F.collect_set("first").alias("candidates"))
@@ -471,8 +504,8 @@ def without_repeats(docs: DataFrame) -> DataFrame:
     """The documents with their repeats cut out, whole characters only; the columns are those of `docs`, and n_chars follows the text."""
     columns = docs.columns
     others = [c for c in columns if c not in ("text", "n_chars", "doc_id")]
-    tag = text_tag()
-    found = with_repeats(docs)
+    tagged = with_tags(docs)
+    found = _repeats_of(tagged)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -484,8 +517,7 @@ def without_repeats(docs: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("tag"), pa.array(kept, pa.string())], ["doc_id", "tag", "text"])
 
     cut = found.select("doc_id", "tag", "text", "spans").mapInArrow(run, "doc_id long, tag long, text string").dropDuplicates(["doc_id", "tag"])
-    order_id = F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID).cast("long"))
-    rest = docs.select(order_id.alias("_order"), tag.alias("_tag"), "doc_id", *others)
+    rest = tagged.select("_order", "_tag", "doc_id", *others)
     joined = rest.join(cut.withColumnsRenamed({"doc_id": "_o", "tag": "_t"}), (F.col("_order") == F.col("_o")) & (F.col("_tag") == F.col("_t")))
     types = dict(docs.dtypes)
     return joined.select(*(F.char_length("text").cast(types[c]).alias(c) if c == "n_chars" else F.col(c) for c in columns))
