@@ -42,18 +42,8 @@ def discover(df: DataFrame | Relation, algorithm: str = "dynamic_hybrid", null_p
 
 
 def exists_fd(rel: Relation, k: int) -> bool:
-    """Is there a dependency X -> A, A not in X, with at most k attributes on the left? Stops at the first level that has one."""
-    for size in range(k + 1):
-        if discover(rel, "dynamic_hybrid", max_lhs=size).fds if size else baselines_root(rel):
-            return True
-    return False
-
-
-def baselines_root(rel: Relation) -> bool:
-    from fdscope.plans import validate
-
-    v = validate.root(rel)
-    return v.invalid != rel.full
+    """Is there a dependency X -> A, A not in X, with at most k attributes on the left? One search, which stops at the first level that has one."""
+    return bool(hybrid.dynamic(rel, max_lhs=k, first_only=True).fds)
 
 
 def local_fds(values: Sequence[Sequence[Any]], n: int, names: Sequence[str]) -> list[tuple[str, str, int]]:

@@ -4,85 +4,90 @@ from __future__ import annotations
 
 import time
 from functools import reduce
+from itertools import combinations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from fdscope.discover.result import FDResult, Metrics, OutOfTime
-from fdscope.functions.attrset import bits
-from fdscope.operators.fdtree import ClassicFDTree
+from fdscope.functions.attrset import bits, row_mask
+from fdscope.operators.ddm import MAX_BYTES, DataManager
+from fdscope.operators.fdtree import ClassicFDTree, Node
 from fdscope.operators.induction import classic, maximal_non_fds, sort_non_fds, start_tree, synergized
 from fdscope.plans import agree, validate
-from fdscope.plans.partition import cardinalities
 from fdscope.plans.relation import Relation
 
 EXHAUSTIVE_ATTRIBUTES = 12
 
 
-def lattice(rel: Relation, max_lhs: int | None = None, time_limit: float | None = None, prune_keys: bool = True) -> FDResult:
-    """Bottom-up over attribute sets: X -> A holds iff X and XA have as many values. Each set keeps the right sides still possible for it."""
+def lattice(rel: Relation, max_lhs: int | None = None, time_limit: float | None = None, max_bytes: int = MAX_BYTES) -> FDResult:
+    """Bottom-up over left sides: each is tested against the right sides that none of its subsets determines, and the next ones are built from what failed.
+
+    A left side with an attribute that the others determine is not built, nor one all of whose right sides are settled; so keys have no supersets. Left
+    sides are validated with the stripped partition of one of their attributes, as the hybrids do.
+    """
     metrics, n, full = Metrics(limit=time_limit), rel.n, rel.full
     found: list[tuple[int, int]] = []
     complete = True
     if rel.n_rows < 2:
         return FDResult.of(rel.names, [(0, full)], "lattice", metrics)
-    ndv = {0: 1}
-    possible = {0: full}
-    level = [1 << i for i in range(n)]
+    manager: DataManager | None = None
     try:
-        while level:
-            metrics.check()
-            since = time.perf_counter()
-            ndv |= {m: v[0] for m, v in cardinalities(rel, level).items()}
-            metrics.count("partitions_built", len(level))
-            metrics.phase("validation", since)
-            kept = []
-            for m in level:
-                still = reduce(lambda a, b: a & b, (possible[m & ~(1 << a)] for a in bits(m)))
-                for a in bits(m & still):
-                    metrics.count("validated")
-                    if ndv[m & ~(1 << a)] == ndv[m]:
-                        found.append((m & ~(1 << a), 1 << a))
-                        still &= ~(1 << a) & m  # what m minus a determines is no minimal right side of larger sets
-                possible[m] = still
-                if not still:
-                    continue
-                if prune_keys and ndv[m] == rel.n_rows:
-                    # a key determines all else, and its supersets are not built; minimality is settled at the end
-                    found += [(m, 1 << a) for a in bits(still & ~m)]
-                    continue
-                kept.append(m)
-            if max_lhs is not None and kept and kept[0].bit_count() > max_lhs:
-                break
-            level = _next_level(kept)
+        with metrics.limited(rel.df.sparkSession):
+            manager = DataManager(rel, 0, max_bytes=max_bytes)
+            found = [(0, manager.constants)] if manager.constants else []
+            failed = {0: full & ~manager.constants}  # left side -> right sides it doesn't determine
+            level = {1 << i: failed[0] & ~(1 << i) for i in bits(failed[0])}
+            while level:
+                if max_lhs is not None and next(iter(level)).bit_count() > max_lhs:
+                    complete = False
+                    break
+                metrics.check()
+                since = time.perf_counter()
+                nodes = []
+                for lhs, rhs in level.items():
+                    node = Node(lhs.bit_length() - 1, lhs, lhs.bit_count(), lhs.bit_length())
+                    node.rhs = rhs
+                    nodes.append(node)
+                failed = {}
+                keys = [node for node in nodes if manager.holds_key(node.path)]
+                verdicts = [validate.Verdict(node.path, node.rhs, 0) for node in keys]
+                for fixed, rows, group in manager.assign([node for node in nodes if not manager.holds_key(node.path)]):
+                    verdicts += validate.staged(rel, [(node.path, node.rhs) for node in group], rows, fixed)
+                for v in verdicts:
+                    metrics.count("validated", v.rhs.bit_count())
+                    metrics.count("invalidated", v.invalid.bit_count())
+                    if v.rhs & ~v.invalid:
+                        found.append((v.lhs, v.rhs & ~v.invalid))
+                    failed[v.lhs] = v.invalid
+                metrics.phase("validation", since)
+                level = _next_level(failed)
     except OutOfTime:
         complete = False
-    return FDResult.of(rel.names, _minimal(found), "lattice", metrics, complete, max_lhs)
-
-
-def _next_level(sets: list[int]) -> list[int]:
-    """Joins sets that differ in their last attribute only, if all their subsets are there."""
-    have, blocks = set(sets), {}
-    for m in sets:
+    finally:
+        if manager:
+            metrics.count("partitions_built", manager.built)
+            metrics.memory = manager.peak_bytes
+            manager.close()
+    return FDResult.of(rel.names, found, "lattice", metrics, complete)
+
+
+def _next_level(failed: dict[int, int]) -> dict[int, int]:
+    """Left sides one attribute longer, with the right sides still open: those that differ in their last attribute only are joined, if none of their attributes
+    follows from the others."""
+    blocks: dict[int, list[int]] = {}
+    for m in failed:
         top = 1 << m.bit_length() - 1
         blocks.setdefault(m & ~top, []).append(top)
-    out = []
+    out = {}
     for prefix, tops in blocks.items():
-        tops.sort()
-        for i, a in enumerate(tops):
-            for b in tops[i + 1 :]:
-                m = prefix | a | b
-                if all(m & ~(1 << x) in have for x in bits(m)):
-                    out.append(m)
-    return sorted(out)
-
-
-def _minimal(found: list[tuple[int, int]]) -> list[tuple[int, int]]:
-    by_rhs: dict[int, list[int]] = {}
-    for lhs, rhs in sorted(found, key=lambda f: f[0].bit_count()):
-        if all(small & ~lhs for small in by_rhs.setdefault(rhs, [])):
-            by_rhs[rhs].append(lhs)
-    return [(lhs, rhs) for rhs, sides in by_rhs.items() for lhs in sides]
+        for a, b in combinations(sorted(tops), 2):
+            m = prefix | a | b
+            parts = [(1 << x, failed.get(m & ~(1 << x), 0)) for x in bits(m)]
+            still = reduce(lambda p, q: p & q, (rest for _, rest in parts)) & ~m
+            if still and all(x & rest for x, rest in parts):
+                out[m] = still
+    return dict(sorted(out.items()))
 
 
 def agree_induct(rel: Relation, mode: str = "sorted", max_rows: int = agree.MAX_PAIR_ROWS, time_limit: float | None = None) -> FDResult:
@@ -93,7 +98,7 @@ def agree_induct(rel: Relation, mode: str = "sorted", max_rows: int = agree.MAX_
         return FDResult.of(rel.names, [(0, full)], name, metrics)
     since = time.perf_counter()
     found = agree.agree_sets(rel, max_rows).collect()  # distinct masks
-    masks = {r["mask"] for r in found} - {full}
+    masks = {row_mask(r, "mask", rel.n) for r in found}
     metrics.count("pairs_compared", rel.n_rows * (rel.n_rows - 1) // 2)
     root = validate.root(rel)
     masks = {m for m in masks if m or not (full & ~root.invalid)} | set(root.witnesses)

@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import threading
 import time
-from collections.abc import Iterable
+import uuid
+from collections.abc import Iterable, Iterator
+from contextlib import contextmanager
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
@@ -26,6 +29,7 @@ class Metrics:
     phases: dict[str, float] = field(default_factory=dict)
     counters: dict[str, int] = field(default_factory=dict)
     trace: list[tuple] = field(default_factory=list)
+    memory: int = 0  # most bytes of persisted partitions at a time
 
     def count(self, name: str, by: int = 1) -> None:
         self.counters[name] = self.counters.get(name, 0) + by
@@ -37,6 +41,30 @@ class Metrics:
         if self.limit is not None and time.perf_counter() - self.started > self.limit:
             raise OutOfTime
 
+    @contextmanager
+    def limited(self, spark: SparkSession) -> Iterator[None]:
+        """Jobs inside are cancelled when the time is over, and OutOfTime is raised."""
+        if self.limit is None:
+            yield
+            return
+        context, group = spark.sparkContext, f"limited-{uuid.uuid4().hex}"
+        timer = threading.Timer(max(0.0, self.limit - (time.perf_counter() - self.started)), lambda: context.cancelJobGroup(group))
+        context.setJobGroup(group, "dependency discovery under a time limit", interruptOnCancel=False)
+        timer.start()
+        try:
+            self.check()
+            yield
+        except OutOfTime:
+            raise
+        except Exception as e:
+            if time.perf_counter() - self.started > self.limit:  # a cancelled job fails
+                raise OutOfTime from e
+            raise
+        finally:
+            timer.cancel()
+            for key in ("spark.jobGroup.id", "spark.job.description", "spark.job.interruptOnCancel"):
+                context.setLocalProperty(key, None)
+
     def stop(self) -> None:
         self.seconds = time.perf_counter() - self.started
 
@@ -57,6 +85,13 @@ class FDResult:
         metrics.stop()
         return cls(names, singles, algorithm, metrics, complete)
 
+    @classmethod
+    def validated(cls, names: list[str], grouped: Iterable[tuple[int, int]], algorithm: str, metrics: Metrics, level: int, complete: bool) -> FDResult:
+        """Of a tree's labels those up to the last validated level; further ones are candidates that a limit has left open."""
+        grouped = list(grouped)
+        closed = [f for f in grouped if f[0].bit_count() <= level]
+        return cls.of(names, closed, algorithm, metrics, complete and len(closed) == len(grouped))
+
     def left_reduced(self) -> list[tuple[int, int]]:
         """The left-reduced cover with single right sides, as (left mask, right mask)."""
         return [(lhs, 1 << b) for lhs, b in self.fds]

@@ -1,14 +1,18 @@
-"""Attribute sets as bit masks: column i of a relation is bit 1 << i, on the driver and in columns."""
+"""Attribute sets as bit masks: column i of a relation is bit 1 << i.
+
+On the driver a mask is one integer of any width. In columns it is one bigint of WORD bits, or several (`mask`, `mask_1`, ..) for wider relations.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Iterable, Iterator, Sequence
 from functools import reduce
 
-from pyspark.sql import Column
+from pyspark.sql import Column, Row
 from pyspark.sql import functions as F
 
-MAX_ATTRIBUTES = 56
+#: Bits of a mask that one bigint column carries.
+WORD = 62
 
 
 def bits(mask: int) -> Iterator[int]:
@@ -48,9 +52,44 @@ def any_bits(flags: dict[int, Column]) -> Column:
     return reduce(lambda a, b: a.bitwiseOR(b), terms, F.lit(0).cast("long"))
 
 
-def agree_mask(left: str, right: str, n: int) -> Column:
+def word_names(prefix: str, n: int) -> list[str]:
+    """The columns that carry a mask over n attributes."""
+    return [prefix, *(f"{prefix}_{w}" for w in range(1, -(-n // WORD)))]
+
+
+def word(mask: int, w: int) -> int:
+    return mask >> WORD * w & (1 << WORD) - 1
+
+
+def words_of(mask: int, n: int) -> list[int]:
+    return [word(mask, w) for w in range(max(1, -(-n // WORD)))]
+
+
+def mask_columns(prefix: str, flags: Sequence[Column]) -> list[Column]:
+    """The mask of the attributes whose condition holds, as the columns `word_names`."""
+    names = word_names(prefix, len(flags))
+    return [any_bits(dict(enumerate(flags[WORD * w : WORD * w + WORD]))).alias(name) for w, name in enumerate(names)]
+
+
+def has_bit(prefix: str, i: int) -> Column:
+    """Is attribute i in the mask that the columns carry?"""
+    name = prefix if i < WORD else f"{prefix}_{i // WORD}"
+    return F.col(name).bitwiseAND(F.lit(1 << i % WORD).cast("long")) != 0
+
+
+def row_mask(row: Row, prefix: str, n: int) -> int:
+    """The mask of a collected row."""
+    return sum(row[name] << WORD * w for w, name in enumerate(word_names(prefix, n)))
+
+
+def is_mask(prefix: str, mask: int, n: int) -> Column:
+    same = [F.col(name) == F.lit(word(mask, w)).cast("long") for w, name in enumerate(word_names(prefix, n))]
+    return reduce(lambda a, b: a & b, same)
+
+
+def agreement(left: str, right: str, n: int, prefix: str = "mask") -> list[Column]:
     """The attributes on which two rows, given as struct columns (or aliases) of codes, agree."""
-    return any_bits({i: F.col(f"{left}.{code(i)}") == F.col(f"{right}.{code(i)}") for i in range(n)})
+    return mask_columns(prefix, [F.col(f"{left}.{code(i)}") == F.col(f"{right}.{code(i)}") for i in range(n)])
 
 
 def names_column(mask: Column, names: Sequence[str]) -> Column:

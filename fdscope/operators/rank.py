@@ -7,13 +7,14 @@ cells; those whose own value is not null; those in rows without a null on either
 from __future__ import annotations
 
 from collections.abc import Iterable, Sequence
+from functools import reduce
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from fdscope.functions.attrset import bits, code, is_subset, names_of
+from fdscope.functions.attrset import bits, has_bit, is_subset, names_of, word, word_names
 from fdscope.operators.cover import FD
-from fdscope.plans.partition import batches, cardinalities, packed
+from fdscope.plans.partition import batches, cardinalities, keyed
 from fdscope.plans.relation import NULLS, RID, Relation
 
 #: Upper edges of the histogram, in percent of the largest count; a bin holds what is above the edge before.
@@ -21,16 +22,22 @@ EDGES = (0.0, 2.5, 5.0, 10.0, 15.0, 20.0, 40.0, 60.0, 80.0, 100.0)
 RANK_SCHEMA = "lhs string, rhs string, red bigint, red_nonnull bigint, red_nonull_both bigint"
 
 
-def class_counts(rel: Relation, lhs: Sequence[int]) -> DataFrame:
-    """gid, size, n{i}, b{i}: over the classes of two rows or more of each left side, rows, rows where attribute i is not null, and rows
+def class_counts(rel: Relation, sides: Sequence[FD]) -> DataFrame:
+    """gid, cnt, n0 .., b0 ..: over the classes of two rows or more of each left side, rows; then per right-side attribute rows where it is not null, and rows
     where neither it nor the left side is."""
-    rows, keys = packed(rel.df, lhs, [NULLS], {"lhs": lhs})
-    absent = lambda mask: F.col(NULLS).bitwiseAND(mask) == 0
-    one = [F.count_if(absent(F.lit(1 << i).cast("long"))).alias(f"n{i}") for i in range(rel.n)]
-    both = [F.count_if(absent(F.col("lhs").bitwiseOR(F.lit(1 << i).cast("long")))).alias(f"b{i}") for i in range(rel.n)]
-    classes = rows.groupBy(*keys).agg(F.count(F.lit(1)).alias("cnt"), *one, *both).where("cnt >= 2")
-    sums = [F.sum(c).alias(c) for c in ("cnt", *(f"{k}{i}" for k in "nb" for i in range(rel.n)))]
-    return classes.groupBy("gid").agg(*sums)
+    width = max(rhs.bit_count() for _, rhs in sides)
+    filled = lambda i: F.when(has_bit(NULLS, i), F.lit(0)).otherwise(F.lit(1)).cast("long")
+    slots: dict[str, list] = {f"y{j}": [] for j in range(width)}
+    slots["whole"] = []
+    for lhs, rhs in sides:
+        own = [filled(i) for i in bits(rhs)]
+        for j in range(width):
+            slots[f"y{j}"].append(own[j] if j < len(own) else 0)
+        slots["whole"].append(reduce(lambda a, b: a * b, (filled(i) for i in bits(lhs)), F.lit(1).cast("long")))
+    rows = keyed(rel.df, [lhs for lhs, _ in sides], extra=slots)
+    classes = rows.groupBy("gid", "a", "b").agg(F.count(F.lit(1)).alias("cnt"), F.max("whole").alias("whole"), *(F.sum(f"y{j}").alias(f"y{j}") for j in range(width))).where("cnt >= 2")
+    sums = [f(j) for j in range(width) for f in (lambda j: F.sum(f"y{j}").alias(f"n{j}"), lambda j: F.sum(F.col(f"y{j}") * F.col("whole")).alias(f"b{j}"))]
+    return classes.groupBy("gid").agg(F.sum("cnt").alias("cnt"), *sums)
 
 
 def redundancy_counts(rel: Relation, fds: Iterable[FD]) -> list[tuple[int, int, int, int, int]]:
@@ -39,13 +46,13 @@ def redundancy_counts(rel: Relation, fds: Iterable[FD]) -> list[tuple[int, int,
     for lhs, rhs in fds:
         by_lhs[lhs] = by_lhs.get(lhs, 0) | rhs & ~lhs
     out = []
-    for batch in batches(sorted(by_lhs)):
+    for batch in batches(sorted((f for f in by_lhs.items() if f[1]), key=lambda f: (f[1].bit_count(), f[0]))):
         found = {r["gid"]: r for r in class_counts(rel, batch).collect()}  # one row per left side
-        for gid, lhs in enumerate(batch):
+        for gid, (lhs, rhs) in enumerate(batch):
             r = found.get(gid)
-            for i in bits(by_lhs[lhs]):
-                out.append((lhs, i, *((r["cnt"], r[f"n{i}"], r[f"b{i}"]) if r else (0, 0, 0))))
-    return out
+            for j, i in enumerate(bits(rhs)):
+                out.append((lhs, i, *((r["cnt"], r[f"n{j}"], r[f"b{j}"]) if r else (0, 0, 0))))
+    return sorted(out)
 
 
 def fd_redundancy(spark: SparkSession, rel: Relation, fds: Iterable[FD]) -> DataFrame:
@@ -60,32 +67,38 @@ def multi_redundancy(rel: Relation, fds: Iterable[FD]) -> list[tuple[int, int, i
 
 
 def redundant_rows(rel: Relation, fds: Sequence[FD]) -> DataFrame:
-    """_rid, _nulls, red_mask: the attributes of each row that the set of dependencies forces.
+    """_rid, _nulls, red_mask (several words for wide relations): the attributes of each row that the set of dependencies forces.
 
-    Left sides that are keys force nothing and are left out; the rest are window counts, ordered so that those of nested keys can share an exchange.
+    Left sides that are keys force nothing and are left out. The others are dealt out in batches as narrow keys with the row's number; classes of two rows or more send
+    their right sides back to their rows, where they are united. No window, and no copy of whole rows.
     """
     merged: dict[int, int] = {}
     for lhs, rhs in fds:
         merged[lhs] = merged.get(lhs, 0) | rhs & ~lhs
     sizes = cardinalities(rel, sorted(merged))
-    live = sorted((m for m in merged if sizes[m][2]), key=lambda m: [*bits(m)])
-    rows = rel.df
-    for k, m in enumerate(live):
-        if m:
-            w = Window.partitionBy(*(code(i) for i in bits(m)))
-            rows = rows.withColumn(f"_f{k}", F.when(F.count(F.lit(1)).over(w) >= 2, F.lit(merged[m]).cast("long")).otherwise(F.lit(0).cast("long")))
-        else:
-            rows = rows.withColumn(f"_f{k}", F.lit(merged[m] if rel.n_rows >= 2 else 0).cast("long"))
-    mask: Column = F.lit(0).cast("long")
-    for k in range(len(live)):
-        mask = mask.bitwiseOR(F.col(f"_f{k}"))
-    return rows.select(RID, NULLS, mask.alias("red_mask"))
+    always = merged.get(0, 0) if rel.n_rows >= 2 else 0
+    masks, hits = word_names("red_mask", rel.n), None
+    for batch in batches(sorted(m for m in merged if m and sizes[m][2])):
+        dealt = keyed(rel.df, batch, [RID])
+        classes = dealt.groupBy("gid", "a", "b").agg(F.count(F.lit(1)).alias("cnt")).where("cnt >= 2").drop("cnt")
+        forced = [F.element_at(F.array(*(F.lit(word(merged[m], w)).cast("long") for m in batch)), F.col("gid") + 1).alias(c) for w, c in enumerate(masks)]
+        part = dealt.join(classes, ["gid", "a", "b"]).select(RID, *forced)
+        hits = part if hits is None else hits.unionByName(part)
+    rows = rel.df.select(RID, *rel.null_words)
+    if hits is None:
+        return rows.select("*", *(F.lit(word(always, w)).cast("long").alias(c) for w, c in enumerate(masks)))
+    united = hits.groupBy(F.col(RID).alias("_of")).agg(*(F.bit_or(c).alias(c) for c in masks))
+    found = rows.join(united, F.col(RID) == F.col("_of"), "left")
+    return found.select(RID, *rel.null_words, *(F.coalesce(F.col(c), F.lit(0)).bitwiseOR(F.lit(word(always, w)).cast("long")).alias(c) for w, c in enumerate(masks)))
 
 
 def dataset_redundancy(rel: Relation, fds: Sequence[FD]) -> DataFrame:
     """n_values; red, pct without null cells; red_with_null, pct_with_null with them."""
-    filled = F.col("red_mask").bitwiseAND(F.bitwise_not(F.col(NULLS)))
-    sums = redundant_rows(rel, fds).agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.bit_count(filled)), F.lit(0)).cast("long").alias("red"), F.coalesce(F.sum(F.bit_count("red_mask")), F.lit(0)).cast("long").alias("red_with_null"))
+    masks = word_names("red_mask", rel.n)
+    every = reduce(lambda a, b: a + b, (F.bit_count(m) for m in masks)).cast("long")
+    filled = reduce(lambda a, b: a + b, (F.bit_count(F.col(m).bitwiseAND(F.bitwise_not(F.col(x)))) for m, x in zip(masks, rel.null_words, strict=True))).cast("long")
+    total = lambda c, name: F.coalesce(F.sum(c), F.lit(0)).cast("long").alias(name)
+    sums = redundant_rows(rel, fds).agg(F.count(F.lit(1)).alias("n"), total(filled, "red"), total(every, "red_with_null"))
     values = (F.col("n") * rel.n).cast("long")
     pct = lambda c: F.round(F.lit(100.0) * F.col(c) / F.greatest(values, F.lit(1)), 4)
     return sums.select(values.alias("n_values"), "red", "red_with_null", pct("red").alias("pct"), pct("red_with_null").alias("pct_with_null"))
@@ -93,8 +106,8 @@ def dataset_redundancy(rel: Relation, fds: Sequence[FD]) -> DataFrame:
 
 def redundant_cells(rel: Relation, fds: Sequence[FD]) -> DataFrame:
     """_rid, column: the forced cells themselves."""
-    names = F.filter(F.array(*(F.when(F.col("red_mask").bitwiseAND(F.lit(1 << i).cast("long")) != 0, F.lit(c)) for i, c in enumerate(rel.names))), lambda x: x.isNotNull())
-    return redundant_rows(rel, fds).where("red_mask <> 0").select(RID, F.explode(names).alias("column"))
+    names = F.filter(F.array(*(F.when(has_bit("red_mask", i), F.lit(c)) for i, c in enumerate(rel.names))), lambda x: x.isNotNull())
+    return redundant_rows(rel, fds).select(RID, F.explode(names).alias("column"))
 
 
 def ranked(rows: DataFrame, by: str = "red") -> DataFrame:

@@ -8,39 +8,38 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from fdscope.functions.attrset import agree_mask, code
+from fdscope.functions.attrset import agreement, code, is_mask, row_mask, word_names
 from fdscope.plans.relation import RID, Relation
 
 #: Rows up to which all pairs are compared without asking.
 MAX_PAIR_ROWS = 20_000
 #: Rows that neighbour sampling looks at.
-SAMPLE_ROWS = 200_000
+SAMPLE_ROWS = 100_000
 #: Rows of one class that are sorted together while sampling; larger classes are split by row id.
 CLASS_ROWS = 20_000
 
 
-def pair_masks(rel: Relation) -> DataFrame:
-    """mask, pairs: agree masks of all pairs of rows that agree somewhere, with the number of pairs.
+#: Blocks of rows for comparing all pairs: each pair of blocks is a group of its own, so that work is even whatever the values.
+PAIR_BLOCKS = 24
 
-    Pairs meet by equal values; each is kept where its lowest common attribute brought it together, so it counts once.
-    """
-    row = F.struct(*rel.codes)
-    by_value = rel.df.select(RID, row.alias("row"), F.explode(F.array(*(F.struct(F.lit(i).alias("i"), F.col(code(i)).alias("v")) for i in range(rel.n)))).alias("k")).select(RID, "row", "k.i", "k.v")
-    a, b = by_value.alias("a"), by_value.alias("b")
-    met = a.join(b, (F.col("a.i") == F.col("b.i")) & (F.col("a.v") == F.col("b.v")) & (F.col(f"a.{RID}") < F.col(f"b.{RID}")))
-    met = met.select(F.col("a.i").alias("i"), agree_mask("a.row", "b.row", rel.n).alias("mask"))
-    lowest = F.col("mask").bitwiseAND(-F.col("mask")) == F.call_function("shiftleft", F.lit(1).cast("long"), F.col("i"))
-    return met.where(lowest).groupBy("mask").agg(F.count(F.lit(1)).alias("pairs"))
+
+def pair_masks(rel: Relation) -> DataFrame:
+    """mask, pairs: agree masks of all pairs of rows, with the number of pairs. Rows are dealt into blocks, and every pair of rows meets in the one pair of blocks they are of."""
+    own = F.pmod(F.xxhash64(RID), F.lit(PAIR_BLOCKS)).cast("int")
+    rows = rel.df.select(RID, F.struct(*rel.codes).alias("row"), own.alias("own")).withColumn("other", F.explode(F.array(*(F.lit(b) for b in range(PAIR_BLOCKS)))))
+    key = lambda low, high: F.col(low) * PAIR_BLOCKS + F.col(high)
+    a = rows.where("own <= other").select(key("own", "other").alias("met"), F.col(RID).alias("ra"), F.col("row").alias("a"), "own", "other")
+    b = rows.where("other <= own").select(key("other", "own").alias("met"), F.col(RID).alias("rb"), F.col("row").alias("b"))
+    pairs = a.hint("shuffle_hash").join(b, "met").where("own < other OR ra < rb")
+    masks = word_names("mask", rel.n)
+    return pairs.select(*agreement("a", "b", rel.n)).groupBy(*masks).agg(F.count(F.lit(1)).alias("pairs"))
 
 
 def agree_sets(rel: Relation, max_rows: int = MAX_PAIR_ROWS) -> DataFrame:
-    """All agree masks; pairs that agree nowhere are the rest of all pairs, under mask 0. Full masks (repeated rows) are left out."""
+    """All agree masks with their pairs, mask 0 included. Full masks (repeated rows) are left out."""
     if rel.n_rows > max_rows:
         raise ValueError(f"{rel.n_rows} rows make {rel.n_rows * (rel.n_rows - 1) // 2} pairs; raise max_rows to compare them all")
-    met = pair_masks(rel)
-    total = rel.n_rows * (rel.n_rows - 1) // 2
-    nowhere = met.agg(F.coalesce(F.sum("pairs"), F.lit(0)).alias("met")).select(F.lit(0).cast("long").alias("mask"), (F.lit(total) - F.col("met")).cast("long").alias("pairs"))
-    return met.where(F.col("mask") != rel.full).unionByName(nowhere.where("pairs > 0"))
+    return pair_masks(rel).where(~is_mask("mask", rel.full, rel.n))
 
 
 @dataclass
@@ -50,7 +49,7 @@ class Sample:
 
 
 def neighbour_pairs(rel: Relation, window: int = 1, columns: Iterable[int] | None = None, max_rows: int = SAMPLE_ROWS, class_rows: int = CLASS_ROWS) -> DataFrame:
-    """attribute, mask: agree masks of rows of one class of an attribute that are `window` apart when sorted by all codes.
+    """attribute, mask (several words for wide relations): agree masks of rows of one class of an attribute that are `window` apart when sorted by all codes.
 
     It samples by design: relations beyond max_rows give a hash sample of rows, and classes beyond class_rows are split by row id.
     """
@@ -64,16 +63,28 @@ def neighbour_pairs(rel: Relation, window: int = 1, columns: Iterable[int] | Non
     w = Window.partitionBy("k.i", "k.v", "salt").orderBy(*rel.codes, RID)
     row = F.struct(*rel.codes)
     paired = rows.select(F.col("k.i").alias("attribute"), row.alias("a"), F.lag(row, window).over(w).alias("b")).where("b is not null")
-    return paired.select("attribute", agree_mask("a", "b", rel.n).alias("mask"))
+    return paired.select("attribute", *agreement("a", "b", rel.n))
+
+
+def neighbour_samples(rel: Relation, window: int = 1, columns: Iterable[int] | None = None, max_rows: int = SAMPLE_ROWS) -> dict[int, Sample]:
+    """Per attribute the distinct masks of its neighbour pairs, and how many pairs were compared."""
+    asked = list(range(rel.n)) if columns is None else list(columns)
+    out = {a: Sample(set(), 0) for a in asked}
+    if rel.n_rows < 2 or not asked:
+        return out
+    counted = neighbour_pairs(rel, window, asked, max_rows).groupBy("attribute", *word_names("mask", rel.n)).agg(F.count(F.lit(1)).alias("pairs"))
+    for r in counted.collect():  # distinct masks of a bounded sample
+        sample = out[r["attribute"]]
+        sample.pairs += r["pairs"]
+        sample.masks.add(row_mask(r, "mask", rel.n))
+        sample.masks.discard(rel.full)
+    return out
 
 
 def neighbour_sample(rel: Relation, window: int = 1, columns: Iterable[int] | None = None, max_rows: int = SAMPLE_ROWS) -> Sample:
-    """Distinct masks of neighbour pairs, and how many pairs were compared."""
-    if rel.n_rows < 2:
-        return Sample(set(), 0)
-    counted = neighbour_pairs(rel, window, columns, max_rows).groupBy("mask").agg(F.count(F.lit(1)).alias("pairs"))
-    found = counted.collect()  # distinct masks of a bounded sample
-    return Sample({r["mask"] for r in found} - {rel.full}, sum(r["pairs"] for r in found))
+    """Distinct masks of neighbour pairs of all these attributes, and how many pairs were compared."""
+    per = neighbour_samples(rel, window, columns, max_rows).values()
+    return Sample(set().union(*(s.masks for s in per)), sum(s.pairs for s in per))
 
 
 def maximal_masks(masks: DataFrame, n: int) -> DataFrame:
@@ -82,8 +93,3 @@ def maximal_masks(masks: DataFrame, n: int) -> DataFrame:
     large = per.select(F.col("attribute").alias("a2"), F.col("mask").alias("m2"))
     inside = (F.col("attribute") == F.col("a2")) & (F.col("mask") != F.col("m2")) & (F.col("mask").bitwiseAND(F.col("m2")) == F.col("mask"))
     return per.distinct().join(large.distinct(), inside, "left_anti")
-
-
-def non_fd(mask: int, full: int) -> tuple[int, int]:
-    """An agree mask determines nothing outside itself."""
-    return mask, full & ~mask

@@ -1,7 +1,9 @@
 """Stripped partitions and packed groupings.
 
-A packed grouping answers many attribute sets in one job: each row is exploded into one key per set (set number and key slots), partial aggregation
-shrinks that before the shuffle, and a second, tiny aggregation reduces classes to figures per set.
+A packed grouping answers many attribute sets in one job: each row is exploded into one key per set, partial aggregation
+shrinks that before the shuffle, and a second, tiny aggregation reduces classes to figures per set. The key of up to two attributes is their codes; that of more
+is 128 bits, two independent sums of hashes of the single codes. Keys have one width whatever the sets, and adding up hashes that are made once a row
+is cheap. Discovery uses such hashes as a sieve only (see `validate`); statistics take 128 bits for the values.
 
 An anchor is the part of a relation that survives stripping on some set, hash-partitioned on that set and persisted; groupings on any larger
 set keep all columns of the anchor's set in their keys, so they need no exchange.
@@ -10,13 +12,14 @@ set keep all columns of the anchor's set in their keys, so they need no exchange
 from __future__ import annotations
 
 from collections.abc import Iterable, Iterator, Sequence
+from functools import reduce
 
 from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from fdscope.functions.attrset import bits, code
-from fdscope.plans.relation import NULLS, RID, Relation
+from fdscope.plans.relation import RID, Relation
 
 #: Attribute sets in one packed job.
 BATCH = 64
@@ -27,55 +30,67 @@ def batches(items: Sequence, size: int = BATCH) -> Iterator[Sequence]:
         yield items[at : at + size]
 
 
-def packed_keys(masks: Sequence[int], extra: dict[str, Sequence[int]] | None = None, fixed: int = 0) -> tuple[Column, list[str]]:
-    """An array of one struct per set: its number `gid`, its key slots k0.. (codes outside `fixed`, padded with null), and constants of `extra`."""
-    width = max([bin(m & ~fixed).count("1") for m in masks], default=0)
-    slots = [f"k{j}" for j in range(width)]
-    structs = []
-    for gid, mask in enumerate(masks):
-        own = list(bits(mask & ~fixed))
-        values = [F.col(code(i)) for i in own] + [F.lit(None).cast("long")] * (width - len(own))
-        constants = [F.lit(v[gid]).cast("long").alias(k) for k, v in (extra or {}).items()]
-        structs.append(F.struct(F.lit(gid).alias("gid"), *(v.alias(s) for v, s in zip(values, slots, strict=True)), *constants))
-    return F.array(*structs), slots
+def with_hashes(df: DataFrame, attributes: Iterable[int], which: str = "h") -> DataFrame:
+    """One hash column per attribute, `_h{i}`; `which` h or g: two independent families."""
+    return df.select("*", *(F.xxhash64(F.lit(f"{which}{i}"), code(i)).alias(f"_{which}{i}") for i in attributes))
+
+
+def combined(mask: int, which: str = "h") -> Column:
+    """The hash of an attribute set, from those of its attributes."""
+    return reduce(lambda a, b: a.bitwiseXOR(b), (F.col(f"_{which}{i}") for i in bits(mask)), F.lit(0).cast("long"))
+
+
+def set_key(mask: int) -> tuple[Column, Column]:
+    """Two bigints that tell the classes of a set apart."""
+    own = list(bits(mask))
+    if len(own) <= 2:
+        return F.col(code(own[0])) if own else F.lit(0).cast("long"), F.col(code(own[1])) if len(own) == 2 else F.lit(0).cast("long")
+    return combined(mask), combined(mask, "g")
 
 
-def packed(df: DataFrame, masks: Sequence[int], carry: Iterable[str] = (), extra: dict[str, Sequence[int]] | None = None, fixed: int = 0) -> tuple[DataFrame, list[str]]:
-    """Rows exploded by set, and the columns that identify a class: gid, slots, and the codes of `fixed`."""
-    keys, slots = packed_keys(masks, extra, fixed)
-    kept = list(dict.fromkeys([*carry, *(code(i) for i in bits(fixed))]))
-    exploded = df.select(*kept, F.explode(keys).alias("k"))
-    out = exploded.select(*kept, "k.gid", *(f"k.{s}" for s in slots), *(f"k.{e}" for e in extra or {}))
-    return out, ["gid", *slots, *(code(i) for i in bits(fixed)), *(extra or {})]
+def keyed(df: DataFrame, masks: Sequence[int], carry: Iterable[str] = (), extra: dict[str, Sequence[Column | int]] | None = None) -> DataFrame:
+    """Rows exploded by set: the columns of `carry`, gid, a, b (the key), and per set those of `extra`."""
+    wide = sorted({i for m in masks if m.bit_count() > 2 for i in bits(m)})
+    df = with_hashes(with_hashes(df, wide), wide, "g")
+    literal = lambda v: v if isinstance(v, Column) else F.lit(v).cast("long")
+    structs = []
+    for gid, mask in enumerate(masks):
+        a, b = set_key(mask)
+        structs.append(F.struct(F.lit(gid).alias("gid"), a.alias("a"), b.alias("b"), *(literal(v[gid]).alias(k) for k, v in (extra or {}).items())))
+    return df.select(*carry, F.explode(F.array(*structs)).alias("_k")).select(*carry, "_k.*")
 
 
 def class_sizes(rel: Relation, masks: Sequence[int]) -> DataFrame:
-    """gid, slots, cnt: the classes of each set, singletons included."""
-    rows, keys = packed(rel.df, masks)
-    return rows.groupBy(*keys).agg(F.count(F.lit(1)).alias("cnt"))
+    """gid, a, b, cnt: the classes of each set, singletons included."""
+    return keyed(rel.df, masks).groupBy("gid", "a", "b").agg(F.count(F.lit(1)).alias("cnt"))
 
 
 def stats(rel: Relation, masks: Sequence[int]) -> DataFrame:
-    """lhs_mask, ndv, classes (of two rows or more), size (rows in those)."""
+    """lhs_mask, ndv, classes (of two rows or more), size (rows in those), largest (rows in the largest). Sets must fit in one mask column."""
     out = None
     for batch in batches(list(masks)):
         lookup = F.element_at(F.array(*(F.lit(m).cast("long") for m in batch)), F.col("gid") + 1)
-        big = F.col("cnt") >= 2
-        part = class_sizes(rel, batch).groupBy("gid").agg(F.count(F.lit(1)).alias("ndv"), F.count_if(big).alias("classes"), F.coalesce(F.sum(F.when(big, F.col("cnt"))), F.lit(0)).cast("long").alias("size"))
-        part = part.select(lookup.alias("lhs_mask"), "ndv", "classes", "size")
+        part = _figures(rel, batch).select(lookup.alias("lhs_mask"), "ndv", "classes", "size", "largest")
         out = part if out is None else out.unionByName(part)
     return out
 
 
-def cardinalities(rel: Relation, masks: Sequence[int]) -> dict[int, tuple[int, int, int]]:
-    """mask -> (ndv, classes, size), on the driver: one entry per set asked."""
-    found = {m: (0, 0, 0) for m in masks}
+def _figures(rel: Relation, masks: Sequence[int]) -> DataFrame:
+    big = F.col("cnt") >= 2
+    size = F.coalesce(F.sum(F.when(big, F.col("cnt"))), F.lit(0)).cast("long").alias("size")
+    return class_sizes(rel, masks).groupBy("gid").agg(F.count(F.lit(1)).alias("ndv"), F.count_if(big).alias("classes"), size, F.max("cnt").alias("largest"))
+
+
+def cardinalities(rel: Relation, masks: Sequence[int]) -> dict[int, tuple[int, int, int, int]]:
+    """mask -> (ndv, classes, size, largest), on the driver: one entry per set asked."""
+    found = {m: (0, 0, 0, 0) for m in masks}
     asked = [m for m in masks if m]
     if 0 in found:
         n = rel.n_rows
-        found[0] = (min(n, 1), int(n >= 2), n if n >= 2 else 0)
-    if asked and rel.n_rows:
-        found |= {r["lhs_mask"]: (r["ndv"], r["classes"], r["size"]) for r in stats(rel, asked).collect()}
+        found[0] = (min(n, 1), int(n >= 2), n if n >= 2 else 0, n)
+    if rel.n_rows:
+        for batch in batches(asked):
+            found |= {batch[r["gid"]]: (r["ndv"], r["classes"], r["size"], r["largest"]) for r in _figures(rel, batch).collect()}
     return found
 
 
@@ -83,9 +98,9 @@ def stripped(rel: Relation, mask: int) -> DataFrame:
     """_rid, cls: the rows in classes of two or more, and a class number (its least row id)."""
     if not mask:
         return rel.df.select(RID, F.lit(0).cast("long").alias("cls")).where(F.lit(rel.n_rows >= 2))
-    w = Window.partitionBy(*(code(i) for i in bits(mask)))
-    counted = rel.df.select(RID, F.count(F.lit(1)).over(w).alias("cnt"), F.min(RID).over(w).alias("cls"))
-    return counted.where("cnt >= 2").select(RID, "cls")
+    keys = [code(i) for i in bits(mask)]
+    classes = rel.df.groupBy(*keys).agg(F.count(F.lit(1)).alias("cnt"), F.min(RID).alias("cls")).where("cnt >= 2").select(*keys, "cls")
+    return rel.df.select(RID, *keys).join(classes, keys).select(RID, "cls")
 
 
 def product(left: DataFrame, right: DataFrame) -> DataFrame:
@@ -104,7 +119,7 @@ def refine(rows: DataFrame, have: int, attribute: int) -> DataFrame:
 
 def anchor(rel: Relation, mask: int, base: DataFrame | None = None, have: int = 0) -> DataFrame:
     """Rows stripped on `mask`, partitioned by it and persisted; from `base`, an anchor on the subset `have`, where given."""
-    columns = [RID, *rel.codes, NULLS]
+    columns = [RID, *rel.codes, *rel.null_words]
     keys = [code(i) for i in bits(mask)]
     if base is None:
         rows, have = rel.df.select(*columns).repartition(*keys), 0

@@ -1,21 +1,26 @@
-"""Validation of candidates, many at a time.
+"""Validation of candidates, many at a time, in two jobs.
 
-Per class of a candidate's left side the least and greatest code of each attribute are taken (hash aggregation on fixed-width values, combined before
-the shuffle). Attributes with least = greatest are those on which the whole class agrees; the set of them, Z, contains the left side, and
-each attribute outside Z differs somewhere in the class. So Z determines none of the others: it is a non-FD found for free. Per candidate
-and violated attribute the largest such Z is returned, with the verdict and the size of the stripped partition, by one job.
-"""
+The sieve: rows are dealt out as (candidate, 64-bit hash of its left side) with their right-side codes, and per hash the least and greatest code of each right-side attribute
+are taken. That is a narrow key with a narrow value, combined before the shuffle. Rows of one class share the hash, so a candidate without a hash that
+holds two right-side codes is valid, exactly. The others are suspects: a hash may hold several classes.
+
+The proof: a bounded number of suspect hashes per candidate goes back to the rows. There each row is compared with the first row of its hash, and what the two agree on is the
+agree set of a real pair. Pairs that agree on the left side and not on the right are the refutation, and their agree sets are the non-FDs that induction
+goes on with. Should chance collisions leave an attribute unproven, the candidate is grouped by its values instead.
 
+`rows` may be an anchor: rows stripped and hash-partitioned on a subset of every left side; the sieve then needs no exchange but that of its few figures.
+"""
 from __future__ import annotations
 
 from collections.abc import Sequence
 from dataclasses import dataclass, field
+from functools import reduce
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from fdscope.functions.attrset import any_bits, bits, code
-from fdscope.plans.partition import batches, packed
+from fdscope.functions.attrset import any_bits, bits, code, mask_columns, row_mask, word_names, words_of
+from fdscope.plans.partition import batches, combined, with_hashes
 from fdscope.plans.relation import RID, Relation
 
 
@@ -25,46 +30,115 @@ class Verdict:
     rhs: int
     invalid: int
     witnesses: list[int] = field(default_factory=list)
-    classes: int = 0
     size: int = 0
 
 
+#: Hashes of suspects per candidate that are looked at for pairs, and agree sets returned per candidate and set of refuted attributes.
+SUSPECTS, WITNESSES = 16, 32
+#: Rows times candidates from which on a sixteenth of the classes is tried first.
+STAGED_FROM, STAGE = 20_000_000, 16
+
+
 def candidates(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame | None = None, fixed: int = 0) -> list[Verdict]:
-    """Verdicts of (left side, right side) pairs. rows, fixed: an anchor and its set, contained in every left side."""
-    out: list[Verdict] = []
-    for batch in batches(list(pairs)):
-        out += _batch(rel, batch, rel.df if rows is None else rows, fixed)
+    """Verdicts of (left side, right side) pairs, in their order. rows, fixed: an anchor and its set, contained in every left side."""
+    out: dict[int, Verdict] = {}
+    narrow_first = sorted(range(len(pairs)), key=lambda at: pairs[at][1].bit_count())  # values of a batch have one width
+    for batch in batches(narrow_first):
+        for at, v in zip(batch, _batch(rel, [pairs[at] for at in batch], rel.df if rows is None else rows, fixed), strict=True):
+            out[at] = v
+    return [out[at] for at in range(len(pairs))]
+
+
+def _sieved(rows: DataFrame, pairs: Sequence[tuple[int, int]], carry: Sequence[str] = (), only: Sequence[int] | None = None) -> DataFrame:
+    """carry, gid, h, y0 ..: each row once per candidate (those of `only`), under the hash of its left side."""
+    chosen = range(len(pairs)) if only is None else only
+    width = max(pairs[g][1].bit_count() for g in chosen)
+    structs = []
+    for g in chosen:
+        lhs, rhs = pairs[g]
+        ys = [F.col(code(i)) for i in bits(rhs)]
+        ys += [F.lit(0).cast("long")] * (width - len(ys))
+        structs.append(F.struct(F.lit(g).alias("gid"), combined(lhs).alias("h"), *(y.alias(f"y{j}") for j, y in enumerate(ys))))
+    used = sorted({i for g in chosen for i in bits(pairs[g][0])})
+    return with_hashes(rows, used).select(*carry, F.explode(F.array(*structs)).alias("_k")).select(*carry, "_k.*")
+
+
+def verdict_plan(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame, fixed: int = 0, sample: int = 1) -> DataFrame:
+    """gid, violated (a mask over the candidate's right side, its least attribute first), size, s0 ..: hashes of suspects, some for each violated attribute."""
+    width = max(rhs.bit_count() for _, rhs in pairs)
+    keys = [code(i) for i in bits(fixed)]
+    dealt = _sieved(rows, pairs, keys)
+    if sample > 1:
+        dealt = dealt.where(F.pmod("h", F.lit(sample)) == 0)
+    ys = range(width)
+    classes = dealt.groupBy(*keys, "gid", "h").agg(F.count(F.lit(1)).alias("cnt"), *(f(f"y{j}").alias(f"{f.__name__}{j}") for j in ys for f in (F.min, F.max))).where("cnt >= 2")
+    differs = [F.col(f"min{j}") != F.col(f"max{j}") for j in ys]
+    suspects = [F.min(F.when(differs[j], F.col("h"))).alias(f"s{j}") for j in ys]
+    any_differs = reduce(lambda a, b: a | b, differs)
+    spread = F.pmod(F.xxhash64("h"), F.lit(SUSPECTS))
+    suspects += [F.min(F.when(any_differs & (spread == k), F.col("h"))).alias(f"s{width + k}") for k in range(SUSPECTS)]
+    return classes.groupBy("gid").agg(F.bit_or(any_bits(dict(enumerate(differs)))).alias("violated"), F.sum("cnt").alias("size"), *suspects)
+
+
+def _spread_bits(short: int, rhs: int) -> int:
+    """The attributes of rhs whose places are in `short`."""
+    return sum(1 << a for j, a in enumerate(bits(rhs)) if short >> j & 1)
+
+
+def _batch(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame, fixed: int, sample: int = 1) -> list[Verdict]:
+    out = [Verdict(lhs, rhs, 0) for lhs, rhs in pairs]
+    suspects: dict[int, list[int]] = {}
+    violated: dict[int, int] = {}
+    for r in verdict_plan(rel, pairs, rows, fixed, sample).collect():  # one row per candidate
+        out[r["gid"]].size = r["size"]
+        if r["violated"]:
+            violated[r["gid"]] = _spread_bits(r["violated"], pairs[r["gid"]][1])
+            suspects[r["gid"]] = sorted({r[c] for c in r.__fields__ if c[0] == "s" and c != "size" and r[c] is not None})
+    if not violated:
+        return out
+    for gid, mask in _proofs(rel, pairs, rows, suspects):
+        out[gid].witnesses.append(mask)
+        out[gid].invalid |= pairs[gid][1] & ~mask
+    for gid, asked in violated.items():
+        if open_ := asked & ~out[gid].invalid:
+            for mask in _by_value(rel, pairs[gid][0], open_, rows):
+                out[gid].witnesses.append(mask)
+                out[gid].invalid |= pairs[gid][1] & ~mask
+        out[gid].witnesses = sorted(set(out[gid].witnesses))
     return out
 
 
-def verdict_plan(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame, fixed: int = 0) -> DataFrame:
-    """gid, violated (mask over all attributes), classes, size, w{i}: the strongest witness against attribute i."""
-    n = rel.n
-    exploded, keys = packed(rows, [p[0] for p in pairs], rel.codes, None, fixed)
-    lows = [F.min(code(i)).alias(f"lo{i}") for i in range(n)]
-    highs = [F.max(code(i)).alias(f"hi{i}") for i in range(n)]
-    classes = exploded.groupBy(*keys).agg(F.count(F.lit(1)).alias("cnt"), *lows, *highs).where("cnt >= 2")
-    agreed = any_bits({i: F.col(f"lo{i}") == F.col(f"hi{i}") for i in range(n)})
-    classes = classes.select("gid", "cnt", agreed.alias("z"))
-    rank = F.shiftleft(F.bit_count("z").cast("long"), n).bitwiseOR(F.col("z"))
-    lacks = lambda i: F.col("z").bitwiseAND(F.lit(1 << i).cast("long")) == 0
-    return classes.groupBy("gid").agg(
-        F.bit_or(F.col("z").bitwiseXOR(F.lit(rel.full).cast("long"))).alias("violated"), F.count(F.lit(1)).alias("classes"), F.sum("cnt").alias("size"),
-        *(F.max(F.when(lacks(i), rank)).alias(f"w{i}") for i in range(n)),
-    )
-
-
-def _batch(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame, fixed: int) -> list[Verdict]:
-    found = {r["gid"]: r for r in verdict_plan(rel, pairs, rows, fixed).collect()}  # one row per candidate
+def _proofs(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame, suspects: dict[int, list[int]]) -> list[tuple[int, int]]:
+    """(candidate, agree set) of pairs that agree on its left side and differ on its right."""
+    spark, n = rel.df.sparkSession, rel.n
+    lhs, rhs = word_names("lhs", n), word_names("rhs", n)
+    listed = [(g, h, *words_of(pairs[g][0], n), *words_of(pairs[g][1], n)) for g, hs in suspects.items() for h in hs]
+    # at most SUSPECTS and one per right-side attribute for each candidate of a batch
+    asked = F.broadcast(spark.createDataFrame(listed, "gid int, h long, " + ", ".join(f"{c} long" for c in (*lhs, *rhs))))
+    met = _sieved(rows, pairs, rel.codes, sorted(suspects)).select("gid", "h", *rel.codes).join(asked, ["gid", "h"])
+    first = met.groupBy("gid", "h").agg(*(F.first(c).alias(f"f{c}") for c in rel.codes))
+    both = met.join(F.broadcast(first), ["gid", "h"])
+    agreed = both.select("gid", *lhs, *rhs, *mask_columns("mask", [F.col(c) == F.col(f"f{c}") for c in rel.codes]))
+    masks = word_names("mask", n)
+    inside = reduce(lambda a, b: a & b, (F.col(x).bitwiseAND(F.col(m)) == F.col(x) for x, m in zip(lhs, masks, strict=True)))
+    killed = [F.col(y).bitwiseAND(F.bitwise_not(F.col(m))).alias(f"killed{w}") for w, (y, m) in enumerate(zip(rhs, masks, strict=True))]
+    refuting = agreed.where(inside).select("gid", *masks, *killed)
+    refuting = refuting.where(reduce(lambda a, b: a | b, (F.col(f"killed{w}") != 0 for w in range(len(masks))))).distinct()
+    size = reduce(lambda a, b: a + b, (F.bit_count(m) for m in masks))
+    w = Window.partitionBy("gid", *(f"killed{w}" for w in range(len(masks)))).orderBy(size.desc(), *masks)
+    kept = refuting.withColumn("_r", F.row_number().over(w)).where(F.col("_r") <= WITNESSES)
+    return [(r["gid"], row_mask(r, "mask", n)) for r in kept.select("gid", *masks).collect()]  # bounded by candidates and WITNESSES
+
+
+def _by_value(rel: Relation, lhs: int, rhs: int, rows: DataFrame) -> list[int]:
+    """Agree sets that refute, one for each violated attribute, from classes told apart by their values."""
+    keys = [code(i) for i in bits(lhs)]
     out = []
-    for gid, (lhs, rhs) in enumerate(pairs):
-        r = found.get(gid)
-        if r is None:  # no two rows agree on the left side
-            out.append(Verdict(lhs, rhs, 0))
-            continue
-        invalid = r["violated"] & rhs
-        masks = sorted({r[f"w{i}"] & rel.full for i in bits(invalid)})
-        out.append(Verdict(lhs, rhs, invalid, masks, r["classes"], r["size"]))
+    for a in bits(rhs):
+        bad = rows.groupBy(*keys).agg(F.min(code(a)).alias("lo"), F.max(code(a)).alias("hi")).where("lo <> hi").limit(1)
+        ends = rows.join(F.broadcast(bad), keys).groupBy((F.col(code(a)) == F.col("lo")).alias("low")).agg(*(F.first(c).alias(c) for c in rel.codes)).collect()  # two rows
+        if len(ends) == 2:
+            out.append(sum(1 << i for i, c in enumerate(rel.codes) if ends[0][c] == ends[1][c]))
     return out
 
 
@@ -75,30 +149,24 @@ def root(rel: Relation) -> Verdict:
     r = rel.df.agg(*(F.min(c).alias(f"lo{c}") for c in rel.codes), *(F.max(c).alias(f"hi{c}") for c in rel.codes)).first()
     constant = sum(1 << i for i, c in enumerate(rel.codes) if r[f"lo{c}"] == r[f"hi{c}"])
     invalid = rel.full & ~constant
-    return Verdict(0, rel.full, invalid, [constant] if invalid else [], 1, rel.n_rows)
-
+    return Verdict(0, rel.full, invalid, [constant] if invalid else [], rel.n_rows)
 
-def staged(rel: Relation, pairs: Sequence[tuple[int, int]], modulus: int = 16, rows: DataFrame | None = None, fixed: int = 0) -> list[Verdict]:
-    """Refutes on whole classes of a hash sample first (a violation there is final); only survivors are validated on all rows.
 
-    The sample is of rows that share the fixed set's hash, or of one attribute's common values, so that it holds whole classes of every left side.
-    """
-    out: dict[int, Verdict] = {}
-    left = list(enumerate(pairs))
-    by_attribute: dict[int, list] = {}
-    for at, (lhs, rhs) in left:
-        if lhs:
-            by_attribute.setdefault((lhs & -lhs).bit_length() - 1, []).append((at, (lhs, rhs)))
+def staged(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame | None = None, fixed: int = 0, least: int = STAGED_FROM, part: int = STAGE) -> list[Verdict]:
+    """The same verdicts; if rows times candidates reach `least`, one of `part` hashes is sieved first. They hold whole classes, so a violation there is final, and
+    only candidates with attributes left go through all rows."""
     base = rel.df if rows is None else rows
-    for attribute, group in by_attribute.items():
-        some = base.where(F.pmod(F.xxhash64(code(attribute)), F.lit(modulus)) == 0)
-        for (at, _), v in zip(group, candidates(rel, [p for _, p in group], some, fixed), strict=True):
-            if v.invalid == v.rhs:
-                out[at] = v
-    rest = [(at, p) for at, p in left if at not in out]
-    for (at, _), v in zip(rest, candidates(rel, [p for _, p in rest], rows, fixed), strict=True):
-        out[at] = v
-    return [out[at] for at, _ in left]
+    if rel.n_rows * len(pairs) < least:
+        return candidates(rel, pairs, rows, fixed)
+    out: list[Verdict] = [Verdict(lhs, rhs, 0) for lhs, rhs in pairs]
+    for batch in batches(sorted(range(len(pairs)), key=lambda at: pairs[at][1].bit_count())):
+        for at, v in zip(batch, _batch(rel, [pairs[at] for at in batch], base, fixed, part), strict=True):
+            out[at] = v
+    rest = [at for at, v in enumerate(out) if v.rhs & ~v.invalid]
+    for at, v in zip(rest, candidates(rel, [(pairs[at][0], pairs[at][1] & ~out[at].invalid) for at in rest], rows, fixed), strict=True):
+        first = out[at]
+        out[at] = Verdict(first.lhs, first.rhs, first.invalid | v.invalid, sorted({*first.witnesses, *v.witnesses}), v.size)
+    return out
 
 
 def mapping(rel: Relation, lhs: int, rhs: int) -> DataFrame:
@@ -125,9 +193,9 @@ def holds(rel: Relation, lhs: int, rhs: int) -> bool:
 def violations(rel: Relation, lhs: int, attribute: int) -> DataFrame:
     """_rid, cls: the rows of the classes that hold two values of the attribute."""
     a = code(attribute)
-    w = Window.partitionBy(*(code(i) for i in bits(lhs)))
-    seen = rel.df.select(RID, F.min(a).over(w).alias("lo"), F.max(a).over(w).alias("hi"), F.min(RID).over(w).alias("cls"))
-    return seen.where("lo <> hi").select(RID, "cls")
+    keys = [code(i) for i in bits(lhs)]
+    bad = rel.df.groupBy(*keys).agg(F.min(a).alias("lo"), F.max(a).alias("hi"), F.min(RID).alias("cls")).where("lo <> hi").select(*keys, "cls")
+    return rel.df.select(RID, *keys).join(bad, keys).select(RID, "cls") if keys else rel.df.select(RID).crossJoin(F.broadcast(bad))
 
 
 def error_rate(rel: Relation, lhs: int, attribute: int) -> DataFrame:

@@ -387,7 +387,7 @@ def _all_queries() -> dict[str, tuple[Query, str | None]]:
             out[f"fd_{mode}_{t}"] = fd_query(t, f"agree_{mode}"), oracles.fd_list(t)
     out["fd_lattice_short_lhs"] = fd_query("short_lhs", "lattice"), oracles.fd_list("short_lhs")
     out["fd_exhaustive_orders"] = fd_query("orders", "exhaustive"), oracles.fd_list("orders")
-    out["fd_staged_lineitem_8c"] = fd_query("lineitem_8c", "dynamic_hybrid", staged=True), oracles.fd_list("lineitem_8c")
+    out["fd_staged_lineitem_8c"] = fd_query("lineitem_8c", "dynamic_hybrid", staged_from=0), oracles.fd_list("lineitem_8c")
     out["fd_refined_star_12c"] = fd_query("star_12c", "dynamic_hybrid", refine="always"), oracles.fd_list("star_12c")
     for t in ("docs_labels", "orders_nullable", "geo_nullable"):
         out[f"fd_nulls_eq_{t}"] = fd_query(t, "dynamic_hybrid"), oracles.fd_list(t)

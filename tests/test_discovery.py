@@ -58,7 +58,7 @@ def test_all_algorithms_agree_with_brute_force(spark, seed, null_policy):
 def test_options_change_work_not_answers(spark):
     rel = encode(frame(spark, random_table(9, 5, 60, 4, False), 5))
     want = hybrid.dynamic(rel)
-    for options in ({"threshold": 0.1}, {"refine": "always"}, {"refine": "never"}, {"order": "cover"}, {"order": "none"}, {"staged": True}, {"sample_rows": 5}):
+    for options in ({"threshold": 0.1}, {"refine": "always"}, {"refine": "never"}, {"order": "cover"}, {"order": "none"}, {"staged_from": 0}, {"max_bytes": 0}, {"sample_rows": 5}):
         assert hybrid.dynamic(rel, **options).fds == want.fds, options
     assert all(f in want.fds for f in hybrid.dynamic(rel, max_lhs=2).fds)
     assert not hybrid.dynamic(rel, time_limit=0.0).complete
@@ -102,9 +102,9 @@ def test_partitions(spark):
             groups.setdefault(tuple(r[i] for i in bits(mask)), []).append(r)
         return groups
 
-    for m, (ndv, classes, size) in partition.cardinalities(rel, list(range(16))).items():
-        groups = truth(m)
-        assert (ndv, classes, size) == (len(groups), sum(len(g) > 1 for g in groups.values()), sum(len(g) for g in groups.values() if len(g) > 1))
+    for m, found in partition.cardinalities(rel, list(range(16))).items():
+        sizes = [len(g) for g in truth(m).values()]
+        assert found == (len(sizes), sum(n > 1 for n in sizes), sum(n for n in sizes if n > 1), max(sizes))
     direct = {r._rid for r in partition.stripped(rel, 0b0111).collect()}
     refined = partition.refine(partition.refine(partition.anchor(rel, 0b0001), 0b0001, 1), 0b0011, 2)
     assert {r._rid for r in refined.collect()} == direct == {r._rid for r in partition.product(partition.stripped(rel, 0b0011), partition.stripped(rel, 0b0101)).collect()}
@@ -125,12 +125,13 @@ def test_witnesses_refute(spark):
     rows = random_table(7, 5, 40, 2, False)
     rel = encode(frame(spark, rows, 5))
     truth = set(brute_fds(rows, 5))
+    pairs = {sum(1 << i for i in range(5) if a[i] == b[i]) for a, b in itertools.combinations(rows, 2)}
     for v in validate.candidates(rel, [(m, 31 & ~m) for m in range(1, 31)]):
         for a in bits(v.rhs):
             valid = any(b == a and s & ~v.lhs == 0 for s, b in truth)
             assert valid != bool(v.invalid >> a & 1)
         for z in v.witnesses:
-            assert z & v.lhs == v.lhs and v.rhs & ~z
+            assert z & v.lhs == v.lhs and v.rhs & ~z and z in pairs
 
 
 def test_agree_sets_and_samples(spark):
