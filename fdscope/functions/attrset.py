@@ -71,10 +71,13 @@ def mask_columns(prefix: str, flags: Sequence[Column]) -> list[Column]:
     return [any_bits(dict(enumerate(flags[WORD * w : WORD * w + WORD]))).alias(name) for w, name in enumerate(names)]
 
 
-def has_bit(prefix: str, i: int) -> Column:
+def has_bit_sql(prefix: str, i: int) -> str:
     """Is attribute i in the mask that the columns carry?"""
-    name = prefix if i < WORD else f"{prefix}_{i // WORD}"
-    return F.col(name).bitwiseAND(F.lit(1 << i % WORD).cast("long")) != 0
+    return f"({prefix if i < WORD else f'{prefix}_{i // WORD}'} & {1 << i % WORD}L != 0)"
+
+
+def has_bit(prefix: str, i: int) -> Column:
+    return F.expr(has_bit_sql(prefix, i))
 
 
 def row_mask(row: Row, prefix: str, n: int) -> int:

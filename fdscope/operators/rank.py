@@ -12,7 +12,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from fdscope.functions.attrset import bits, has_bit, is_subset, names_of, word, word_names
+from fdscope.functions.attrset import bits, has_bit, has_bit_sql, is_subset, names_of, word, word_names
 from fdscope.operators.cover import FD
 from fdscope.plans.partition import batches, cardinalities, keyed
 from fdscope.plans.relation import NULLS, RID, Relation
@@ -26,14 +26,14 @@ def class_counts(rel: Relation, sides: Sequence[FD]) -> DataFrame:
     """gid, cnt, n0 .., b0 ..: over the classes of two rows or more of each left side, rows; then per right-side attribute rows where it is not null, and rows
     where neither it nor the left side is."""
     width = max(rhs.bit_count() for _, rhs in sides)
-    filled = lambda i: F.when(has_bit(NULLS, i), F.lit(0)).otherwise(F.lit(1)).cast("long")
-    slots: dict[str, list] = {f"y{j}": [] for j in range(width)}
+    filled = lambda i: f"CAST(NOT {has_bit_sql(NULLS, i)} AS BIGINT)"
+    slots: dict[str, list[str]] = {f"y{j}": [] for j in range(width)}
     slots["whole"] = []
     for lhs, rhs in sides:
         own = [filled(i) for i in bits(rhs)]
         for j in range(width):
-            slots[f"y{j}"].append(own[j] if j < len(own) else 0)
-        slots["whole"].append(reduce(lambda a, b: a * b, (filled(i) for i in bits(lhs)), F.lit(1).cast("long")))
+            slots[f"y{j}"].append(own[j] if j < len(own) else "0L")
+        slots["whole"].append(" * ".join(filled(i) for i in bits(lhs)) or "1L")
     rows = keyed(rel.df, [lhs for lhs, _ in sides], extra=slots)
     classes = rows.groupBy("gid", "a", "b").agg(F.count(F.lit(1)).alias("cnt"), F.max("whole").alias("whole"), *(F.sum(f"y{j}").alias(f"y{j}") for j in range(width))).where("cnt >= 2")
     sums = [f(j) for j in range(width) for f in (lambda j: F.sum(f"y{j}").alias(f"n{j}"), lambda j: F.sum(F.col(f"y{j}") * F.col("whole")).alias(f"b{j}"))]

@@ -12,10 +12,9 @@ set keep all columns of the anchor's set in their keys, so they need no exchange
 from __future__ import annotations
 
 from collections.abc import Iterable, Iterator, Sequence
-from functools import reduce
 
 from pyspark import StorageLevel
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from fdscope.functions.attrset import bits, code
@@ -32,32 +31,36 @@ def batches(items: Sequence, size: int = BATCH) -> Iterator[Sequence]:
 
 def with_hashes(df: DataFrame, attributes: Iterable[int], which: str = "h") -> DataFrame:
     """One hash column per attribute, `_h{i}`; `which` h or g: two independent families."""
-    return df.select("*", *(F.xxhash64(F.lit(f"{which}{i}"), code(i)).alias(f"_{which}{i}") for i in attributes))
+    return df.selectExpr("*", *(f"xxhash64('{which}{i}', {code(i)}) AS _{which}{i}" for i in attributes))
 
 
-def combined(mask: int, which: str = "h") -> Column:
-    """The hash of an attribute set, from those of its attributes."""
-    return reduce(lambda a, b: a.bitwiseXOR(b), (F.col(f"_{which}{i}") for i in bits(mask)), F.lit(0).cast("long"))
+def combined(mask: int, which: str = "h") -> str:
+    """The hash of an attribute set, from those of its attributes. Keys are SQL text: a batch has thousands of terms, and one call makes them all."""
+    return " ^ ".join(f"_{which}{i}" for i in bits(mask)) or "0L"
 
 
-def set_key(mask: int) -> tuple[Column, Column]:
+def set_key(mask: int) -> tuple[str, str]:
     """Two bigints that tell the classes of a set apart."""
     own = list(bits(mask))
     if len(own) <= 2:
-        return F.col(code(own[0])) if own else F.lit(0).cast("long"), F.col(code(own[1])) if len(own) == 2 else F.lit(0).cast("long")
+        return code(own[0]) if own else "0L", code(own[1]) if len(own) == 2 else "0L"
     return combined(mask), combined(mask, "g")
 
 
-def keyed(df: DataFrame, masks: Sequence[int], carry: Iterable[str] = (), extra: dict[str, Sequence[Column | int]] | None = None) -> DataFrame:
+def exploded(df: DataFrame, structs: Sequence[str], carry: Iterable[str] = ()) -> DataFrame:
+    """Each row once per struct (the text of its fields): the columns of `carry` and the fields."""
+    carry = list(carry)
+    return df.selectExpr(*carry, f"explode(array({', '.join(f'struct({s})' for s in structs)})) AS _k").select(*carry, "_k.*")
+
+
+def keyed(df: DataFrame, masks: Sequence[int], carry: Iterable[str] = (), extra: dict[str, Sequence[str]] | None = None) -> DataFrame:
     """Rows exploded by set: the columns of `carry`, gid, a, b (the key), and per set those of `extra`."""
     wide = sorted({i for m in masks if m.bit_count() > 2 for i in bits(m)})
-    df = with_hashes(with_hashes(df, wide), wide, "g")
-    literal = lambda v: v if isinstance(v, Column) else F.lit(v).cast("long")
     structs = []
     for gid, mask in enumerate(masks):
         a, b = set_key(mask)
-        structs.append(F.struct(F.lit(gid).alias("gid"), a.alias("a"), b.alias("b"), *(literal(v[gid]).alias(k) for k, v in (extra or {}).items())))
-    return df.select(*carry, F.explode(F.array(*structs)).alias("_k")).select(*carry, "_k.*")
+        structs.append(", ".join([f"{gid} AS gid, {a} AS a, {b} AS b", *(f"{v[gid]} AS {k}" for k, v in (extra or {}).items())]))
+    return exploded(with_hashes(with_hashes(df, wide), wide, "g"), structs, carry)
 
 
 def class_sizes(rel: Relation, masks: Sequence[int]) -> DataFrame:

@@ -28,6 +28,8 @@ RID, NULLS = "_rid", "_nulls"
 SHORT_STRING = 7
 #: Bytes from which on a value is told apart by its SHA-256 while codes are checked, so that long texts aren't shuffled.
 LONG_VALUE = 64
+#: Rows from which on an input of fewer partitions than cores is spread.
+SPREAD_FROM = 20_000
 #: Hash seeds that are tried before a dictionary is made.
 SEEDS = (11, 12, 13)
 
@@ -217,7 +219,11 @@ def encode(df: DataFrame, null_policy: str = "eq", mode: str = "auto", include:
         chosen.append(how)
         codes.append(F.when(v.isNull(), private).otherwise(image).alias(code(i)))
     nulls = mask_columns(NULLS, [F.col(f"v{i}").isNull() for i in range(len(names))])
-    out = written(numbered.select(RID, *codes, *nulls), "relation")
+    coded = numbered.select(RID, *codes, *nulls)
+    tasks = df.sparkSession.sparkContext.defaultParallelism
+    if known["n"] >= SPREAD_FROM and coded.rdd.getNumPartitions() < tasks:
+        coded = coded.repartition(tasks)  # an input of few files would leave most cores idle in every later job
+    out = written(coded, "relation")
     return Relation(out, list(names), null_policy, known["n"], chosen)
 
 

@@ -4,9 +4,10 @@ The sieve: rows are dealt out as (candidate, 64-bit hash of its left side) with
 are taken. That is a narrow key with a narrow value, combined before the shuffle. Rows of one class share the hash, so a candidate without a hash that
 holds two right-side codes is valid, exactly. The others are suspects: a hash may hold several classes.
 
-The proof: a bounded number of suspect hashes per candidate goes back to the rows. There each row is compared with the first row of its hash, and what the two agree on is the
-agree set of a real pair. Pairs that agree on the left side and not on the right are the refutation, and their agree sets are the non-FDs that induction
-goes on with. Should chance collisions leave an attribute unproven, the candidate is grouped by its values instead.
+The proof: a bounded number of suspect hashes per candidate and violated attribute goes back to the rows, classes of some size first. As far as their rows are few
+(the sieve has counted them) one scan brings them to the driver; if a single class is too large for that, the comparison is a job of its own. What two rows of one left side
+agree on is the agree set of a real pair. Pairs that agree on the left side and not on the right are the refutation, and their agree sets are the
+non-FDs that induction goes on with. Should chance collisions leave an attribute unproven, the candidate is grouped by its values instead.
 
 `rows` may be an anchor: rows stripped and hash-partitioned on a subset of every left side; the sieve then needs no exchange but that of its few figures.
 """
@@ -15,12 +16,13 @@ from __future__ import annotations
 from collections.abc import Sequence
 from dataclasses import dataclass, field
 from functools import reduce
+from itertools import combinations, pairwise
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from fdscope.functions.attrset import any_bits, bits, code, mask_columns, row_mask, word_names, words_of
-from fdscope.plans.partition import batches, combined, with_hashes
+from fdscope.functions.attrset import bits, code, mask_columns, row_mask, word_names, words_of
+from fdscope.plans.partition import batches, combined, exploded, with_hashes
 from fdscope.plans.relation import RID, Relation
 
 
@@ -30,13 +32,16 @@ class Verdict:
     rhs: int
     invalid: int
     witnesses: list[int] = field(default_factory=list)
-    size: int = 0
 
 
-#: Hashes of suspects per candidate that are looked at for pairs, and agree sets returned per candidate and set of refuted attributes.
-SUSPECTS, WITNESSES = 16, 32
+#: Suspects per candidate and violated attribute, those of them that a job of its own compares, and agree sets returned per candidate and set of refuted attributes.
+SUSPECTS, FEW_SUSPECTS, WITNESSES = 48, 8, 32
+#: Size from which on a larger class is no better a suspect, and largest class whose rows are all compared with each other.
+MIDDLING, ALL_PAIRS = 64, 16
+#: Rows of suspects that the driver takes for one batch.
+PROOF_ROWS = 20_000
 #: Rows times candidates from which on a sixteenth of the classes is tried first.
-STAGED_FROM, STAGE = 20_000_000, 16
+STAGED_FROM, STAGE = 2_000_000, 16
 
 
 def candidates(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame | None = None, fixed: int = 0) -> list[Verdict]:
@@ -56,47 +61,49 @@ def _sieved(rows: DataFrame, pairs: Sequence[tuple[int, int]], carry: Sequence[s
     structs = []
     for g in chosen:
         lhs, rhs = pairs[g]
-        ys = [F.col(code(i)) for i in bits(rhs)]
-        ys += [F.lit(0).cast("long")] * (width - len(ys))
-        structs.append(F.struct(F.lit(g).alias("gid"), combined(lhs).alias("h"), *(y.alias(f"y{j}") for j, y in enumerate(ys))))
+        ys = [code(i) for i in bits(rhs)]
+        ys += ["0L"] * (width - len(ys))
+        structs.append(f"{g} AS gid, {combined(lhs)} AS h, " + ", ".join(f"{y} AS y{j}" for j, y in enumerate(ys)))
     used = sorted({i for g in chosen for i in bits(pairs[g][0])})
-    return with_hashes(rows, used).select(*carry, F.explode(F.array(*structs)).alias("_k")).select(*carry, "_k.*")
+    return exploded(with_hashes(rows, used), structs, carry)
 
 
 def verdict_plan(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame, fixed: int = 0, sample: int = 1) -> DataFrame:
-    """gid, violated (a mask over the candidate's right side, its least attribute first), size, s0 ..: hashes of suspects, some for each violated attribute."""
+    """gid, j (a place in the candidate's right side), cnt, h: suspects, at most SUSPECTS for each violated attribute and at least one."""
     width = max(rhs.bit_count() for _, rhs in pairs)
     keys = [code(i) for i in bits(fixed)]
     dealt = _sieved(rows, pairs, keys)
     if sample > 1:
         dealt = dealt.where(F.pmod("h", F.lit(sample)) == 0)
     ys = range(width)
-    classes = dealt.groupBy(*keys, "gid", "h").agg(F.count(F.lit(1)).alias("cnt"), *(f(f"y{j}").alias(f"{f.__name__}{j}") for j in ys for f in (F.min, F.max))).where("cnt >= 2")
-    differs = [F.col(f"min{j}") != F.col(f"max{j}") for j in ys]
-    suspects = [F.min(F.when(differs[j], F.col("h"))).alias(f"s{j}") for j in ys]
-    any_differs = reduce(lambda a, b: a | b, differs)
-    spread = F.pmod(F.xxhash64("h"), F.lit(SUSPECTS))
-    suspects += [F.min(F.when(any_differs & (spread == k), F.col("h"))).alias(f"s{width + k}") for k in range(SUSPECTS)]
-    return classes.groupBy("gid").agg(F.bit_or(any_bits(dict(enumerate(differs)))).alias("violated"), F.sum("cnt").alias("size"), *suspects)
-
-
-def _spread_bits(short: int, rhs: int) -> int:
-    """The attributes of rhs whose places are in `short`."""
-    return sum(1 << a for j, a in enumerate(bits(rhs)) if short >> j & 1)
+    classes = dealt.groupBy(*keys, "gid", "h").agg(F.count(F.lit(1)).alias("cnt"), *(f(f"y{j}").alias(f"{f.__name__}{j}") for j in ys for f in (F.min, F.max)))
+    differs = reduce(lambda a, b: a | b, (F.col(f"min{j}") != F.col(f"max{j}") for j in ys))
+    places = F.lit(0) if width == 1 else F.explode(F.array_compact(F.array(*(F.when(F.col(f"min{j}") != F.col(f"max{j}"), F.lit(j)) for j in ys))))
+    violated = classes.where(differs).select("gid", places.alias("j"), "cnt", "h")
+    rank = F.row_number().over(Window.partitionBy("gid", "j").orderBy(F.least("cnt", F.lit(MIDDLING)).desc(), "cnt", "h"))
+    return violated.withColumn("rank", rank).where(F.col("rank") <= SUSPECTS)
 
 
 def _batch(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame, fixed: int, sample: int = 1) -> list[Verdict]:
     out = [Verdict(lhs, rhs, 0) for lhs, rhs in pairs]
-    suspects: dict[int, list[int]] = {}
-    violated: dict[int, int] = {}
-    for r in verdict_plan(rel, pairs, rows, fixed, sample).collect():  # one row per candidate
-        out[r["gid"]].size = r["size"]
-        if r["violated"]:
-            violated[r["gid"]] = _spread_bits(r["violated"], pairs[r["gid"]][1])
-            suspects[r["gid"]] = sorted({r[c] for c in r.__fields__ if c[0] == "s" and c != "size" and r[c] is not None})
-    if not violated:
+    suspects = verdict_plan(rel, pairs, rows, fixed, sample).collect()  # SUSPECTS rows per candidate and attribute at most
+    if not suspects:
         return out
-    for gid, mask in _proofs(rel, pairs, rows, suspects):
+    violated: dict[int, int] = {}
+    for r in suspects:
+        violated[r["gid"]] = violated.get(r["gid"], 0) | 1 << list(bits(pairs[r["gid"]][1]))[r["j"]]
+    suspects.sort(key=lambda r: (r["rank"], r["cnt"], r["gid"], r["j"], r["h"]))
+    chosen: dict[int, set[int]] = {}
+    budget = PROOF_ROWS
+    for r in suspects:
+        if r["rank"] == 1 or r["cnt"] <= budget:
+            budget -= r["cnt"]
+            chosen.setdefault(r["gid"], set()).add(r["h"])
+    if budget >= 0:
+        proofs = _proofs_here(rel, pairs, rows, chosen)
+    else:
+        proofs = _proofs(rel, pairs, rows, {g: {r["h"] for r in suspects if r["gid"] == g and r["rank"] <= FEW_SUSPECTS} for g in violated})
+    for gid, mask in proofs:
         out[gid].witnesses.append(mask)
         out[gid].invalid |= pairs[gid][1] & ~mask
     for gid, asked in violated.items():
@@ -108,12 +115,35 @@ def _batch(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame, fix
     return out
 
 
-def _proofs(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame, suspects: dict[int, list[int]]) -> list[tuple[int, int]]:
-    """(candidate, agree set) of pairs that agree on its left side and differ on its right."""
+def _proofs_here(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame, suspects: dict[int, set[int]]) -> list[tuple[int, int]]:
+    """(candidate, agree set) of pairs that agree on its left side and differ on its right, from at most PROOF_ROWS rows (and chance collisions) that one scan brings to the driver."""
+    hits = [f"CASE WHEN {combined(pairs[g][0])} IN ({', '.join(map(str, sorted(hs)))}) THEN struct({g} AS gid, {combined(pairs[g][0])} AS h) END" for g, hs in sorted(suspects.items())]
+    used = sorted({i for g in suspects for i in bits(pairs[g][0])})
+    met = with_hashes(rows, used).selectExpr(*rel.codes, f"explode(array_compact(array({', '.join(hits)}))) AS _k").select("_k.gid", "_k.h", *rel.codes).collect()
+    classes: dict[tuple, list] = {}
+    for gid, h, *row in sorted(map(tuple, met)):
+        classes.setdefault((gid, h, *(row[i] for i in bits(pairs[gid][0]))), []).append(row)
+    found: set[tuple[int, int]] = set()
+    for (gid, *_), held in classes.items():
+        for one, other in combinations(held, 2) if len(held) <= ALL_PAIRS else [*((held[0], row) for row in held[1:]), *pairwise(held)]:
+            mask = sum(1 << i for i, (a, b) in enumerate(zip(one, other, strict=True)) if a == b)
+            if pairs[gid][1] & ~mask:
+                found.add((gid, mask))
+    out, taken = [], {}
+    for gid, mask in sorted(found, key=lambda x: (x[0], -x[1].bit_count(), x[1])):
+        killed = (gid, pairs[gid][1] & ~mask)
+        taken[killed] = taken.get(killed, 0) + 1
+        if taken[killed] <= WITNESSES:
+            out.append((gid, mask))
+    return out
+
+
+def _proofs(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame, suspects: dict[int, set[int]]) -> list[tuple[int, int]]:
+    """The same by a job of its own: rows are compared with the first of their hash, so nothing grows with a class but the work."""
     spark, n = rel.df.sparkSession, rel.n
     lhs, rhs = word_names("lhs", n), word_names("rhs", n)
     listed = [(g, h, *words_of(pairs[g][0], n), *words_of(pairs[g][1], n)) for g, hs in suspects.items() for h in hs]
-    # at most SUSPECTS and one per right-side attribute for each candidate of a batch
+    # at most FEW_SUSPECTS per candidate of a batch and attribute
     asked = F.broadcast(spark.createDataFrame(listed, "gid int, h long, " + ", ".join(f"{c} long" for c in (*lhs, *rhs))))
     met = _sieved(rows, pairs, rel.codes, sorted(suspects)).select("gid", "h", *rel.codes).join(asked, ["gid", "h"])
     first = met.groupBy("gid", "h").agg(*(F.first(c).alias(f"f{c}") for c in rel.codes))
@@ -149,7 +179,7 @@ def root(rel: Relation) -> Verdict:
     r = rel.df.agg(*(F.min(c).alias(f"lo{c}") for c in rel.codes), *(F.max(c).alias(f"hi{c}") for c in rel.codes)).first()
     constant = sum(1 << i for i, c in enumerate(rel.codes) if r[f"lo{c}"] == r[f"hi{c}"])
     invalid = rel.full & ~constant
-    return Verdict(0, rel.full, invalid, [constant] if invalid else [], rel.n_rows)
+    return Verdict(0, rel.full, invalid, [constant] if invalid else [])
 
 
 def staged(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame | None = None, fixed: int = 0, least: int = STAGED_FROM, part: int = STAGE) -> list[Verdict]:
@@ -165,7 +195,7 @@ def staged(rel: Relation, pairs: Sequence[tuple[int, int]], rows: DataFrame | No
     rest = [at for at, v in enumerate(out) if v.rhs & ~v.invalid]
     for at, v in zip(rest, candidates(rel, [(pairs[at][0], pairs[at][1] & ~out[at].invalid) for at in rest], rows, fixed), strict=True):
         first = out[at]
-        out[at] = Verdict(first.lhs, first.rhs, first.invalid | v.invalid, sorted({*first.witnesses, *v.witnesses}), v.size)
+        out[at] = Verdict(first.lhs, first.rhs, first.invalid | v.invalid, sorted({*first.witnesses, *v.witnesses}))
     return out
 
 
