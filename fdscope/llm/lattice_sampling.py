@@ -4,21 +4,25 @@
 weight of all segmentations of each beginning, and walking back from the end takes each last piece with its share of that weight. A
 piece weighs (rank + 3) ** -alpha, so frequent pieces are preferred; characters outside the vocabulary are their bytes.
 
-No piece but runs of spaces goes on past a space, so the lattice falls apart into words; the first CACHE_WORDS different words, all frequent
-ones among them, are filtered once per worker, and all words of a batch are walked back together in numpy. Randomness is a hash of seed, row key, word and step: a row's sample depends
-on nothing but its key and text, whatever the partitioning, retries or order.
+Where no piece of the vocabulary crosses a place, the lattice falls apart there, exactly: before the spaces that follow a word, around line breaks, and between letters
+and other characters (each only if the vocabulary's pieces allow it). A run of spaces is one lattice with the word behind it, so pieces for runs of spaces are drawn
+like any other; and words are never cut. The first CACHE_WORDS different words, all frequent ones among them, are filtered once per worker, and all
+words of a batch are walked back together in numpy; those beyond LONG_WORD characters are filtered in logarithms by themselves, in memory of their own length. Randomness is a
+hash of seed, row key, word and step: a row's sample depends on nothing but its key and text, whatever the partitioning, retries or order.
 
 Decoding is lossless: the space sign as text is spelled in bytes, texts carry the usual space in front, and decoding takes it off.
 
 Defined results: null text counts as empty (no pieces); null keys are a key of their own; repeated rows get equal samples; words of any length are
-walked in pieces of at most MAX_WORD characters; an empty table gives no rows; further columns are ignored.
+one lattice; an empty table gives no rows; further columns are ignored.
 """
 
 from __future__ import annotations
 
+import collections
 import functools
 import hashlib
 import itertools
+import math
 import re
 import zlib
 from collections.abc import Iterator
@@ -33,12 +37,20 @@ from fdscope.llm.token_counts import SPACE, processor
 
 ALPHA = 1.0
 SEED = 20
-MAX_WORD = 64
+#: Characters from which on a word isn't kept, and its weights are held as logarithms.
+LONG_WORD = 256
 CACHE_WORDS = 300_000
-_WORDS = re.compile(r" ?[^ \n]{1,%d}|\n| " % MAX_WORD)
-#: Letters and other characters apart, for vocabularies without a piece that mixes them (a raised two counts as no letter).
-_PARTS = re.compile(r" ?[^\W\d_²]{1,%d}| ?(?:[^\w \n]|[\d_²]){1,%d}|\n| " % (MAX_WORD, MAX_WORD))
-_MIXED = re.compile(r"[^\W\d_²](?:\W|[\d_²])|(?:\W|[\d_²])[^\W\d_²]")
+#: Units whose lattices are independent, finest first; a vocabulary takes the first that no piece of it crosses. A raised two counts as no letter.
+_UNITS = (
+    re.compile(r" *[^\W\d_²]+| *(?:[^\w \n]|[\d_²])+|\n| +"),
+    re.compile(r" *[^ \n]+|\n| +"),
+    re.compile(r"(?s).+"),
+)
+_CROSSED = (
+    re.compile(r"[^\W\d_²](?:\W|[\d_²])|(?:\W|[\d_²])[^\W\d_² ]|[^ ] |.\n|\n."),
+    re.compile(r"[^ ] |.\n|\n."),
+    re.compile(r"(?!)"),
+)
 _GOLDEN = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -51,7 +63,8 @@ class Vocabulary:
         special = [model.is_byte(i) or model.is_control(i) or model.is_unknown(i) or model.is_unused(i) for i in range(size)]
         self.weight = {p: ((i + 3.0) ** -alpha, i) for i, (p, s) in enumerate(zip(self.pieces, special, strict=True)) if not s}
         self.longest = max(map(len, self.weight))
-        self.words = _WORDS if any(_MIXED.search(p.lstrip(SPACE)) for p in self.weight) else _PARTS
+        spelled = [p.replace(SPACE, " ") for p in self.weight]
+        self.words = next(unit for unit, crossed in zip(_UNITS, _CROSSED, strict=True) if not any(crossed.search(p.lstrip(" ") or " ") for p in spelled))
         self.byte_of = {i: b for b, i in self.bytes.items()}
         self.raw: list[bytes] = [bytes([self.byte_of[i]]) if i in self.byte_of else b"" if special[i] else p.replace(SPACE, " ").encode() for i, p in enumerate(self.pieces)]
 
@@ -130,6 +143,40 @@ class Sampler:
         self.back = np.concatenate([self.back, np.array(back, np.int64)])
         self.piece = np.concatenate([self.piece, np.array(piece, np.int64)])
 
+    def _long(self, word: str, state: int) -> list[int]:
+        """One sample of a long word, drawn as the others are."""
+        known, longest, byte_ids = self.vocabulary.weight.get, self.vocabulary.longest, self.vocabulary.bytes
+        signs = word.replace(SPACE, "\n").replace(" ", SPACE)
+        log_of = np.zeros(len(signs) + 1)
+        recent, base = collections.deque([1.0], longest), 0.0  # weights of the last places, times exp(base)
+        for stop in range(1, len(signs) + 1):
+            low = stop - len(recent)
+            total = sum(recent[begin - low] * found[0] for begin in range(low, stop) if (found := known(signs[begin:stop]))) or recent[-1]
+            log_of[stop] = math.log(total) + base
+            recent.append(total)
+            if total < 1e-100:
+                base += math.log(total)
+                recent = collections.deque((w / total for w in recent), longest)
+        out: list[int] = []
+        stop, key = len(signs), np.array([state], np.uint64)
+        while stop:
+            low = max(0, stop - longest)
+            edges = [(begin, *found) for begin in range(low, stop) if (found := known(signs[begin:stop]))]
+            if edges:
+                key = mixed(key + _GOLDEN)
+                running = list(itertools.accumulate(math.exp(log_of[begin] - log_of[stop]) * weight for begin, weight, _ in edges))
+                aim = (int(key[0]) >> 11) * 2.0**-53 * running[-1]
+                chosen = next((e for e, r in zip(edges, running, strict=True) if r > aim), edges[-1])
+                out.append(chosen[2])
+                stop = chosen[0]
+            else:
+                raw = word[stop - 1].encode("utf-8", "surrogatepass")
+                for b in reversed(raw):
+                    key = mixed(key + _GOLDEN)
+                    out.append(byte_ids[b])
+                stop -= 1
+        return out[::-1]
+
     def _forget(self) -> None:
         """Back to the first `most` words."""
         for word in self.place.new[self.most - len(self.place) :]:
@@ -146,14 +193,23 @@ class Sampler:
         counts = np.array([len(w) for w in by_text], np.int64)
         words = range(int(counts.sum()))
         self.place.new = []
-        place = np.fromiter(map(self.place.__getitem__, itertools.chain.from_iterable(by_text)), np.int64, len(words))
+        every = list(itertools.chain.from_iterable(by_text))
+        long = [i for i, w in enumerate(every) if len(w) > LONG_WORD]
+        beyond = {i: every[i] for i in long}
+        for i in long:
+            every[i] = " "  # holds the place
+        place = np.fromiter(map(self.place.__getitem__, every), np.int64, len(words))
         if self.place.new:
             self._learn(self.place.new)
         node = self.end[place]
         owner = np.repeat(np.arange(len(texts)), counts)
         number = np.arange(len(words)) - np.repeat(np.cumsum(counts) - counts, counts)
         state = mixed(keys.astype(np.uint64)[owner] + number.astype(np.uint64) * _GOLDEN)
+        drawn = {i: np.array(self._long(w, int(state[i])), np.int64) for i, w in beyond.items()}
         live = np.arange(len(words))
+        if long:
+            live = np.delete(live, long)
+            node, state = node[live], state[live]
         taken: list[tuple[np.ndarray, np.ndarray]] = []
         while len(live):
             state = mixed(state + _GOLDEN)
@@ -167,10 +223,14 @@ class Sampler:
         lengths = np.zeros(len(words), np.int64)
         for at, _ in taken:
             lengths[at] += 1
+        for i, ids in drawn.items():
+            lengths[i] = len(ids)
         ends = np.cumsum(lengths)
         flat = np.empty(int(ends[-1]) if len(ends) else 0, np.int64)
         for step, (at, ids) in enumerate(taken):  # pieces come last first
             flat[ends[at] - 1 - step] = ids
+        for i, ids in drawn.items():
+            flat[ends[i] - len(ids) : ends[i]] = ids
         bounds = np.concatenate([[0], ends])[np.concatenate([[0], np.cumsum(counts)])]
         if len(self.place) > self.most:
             self._forget()
