@@ -3,7 +3,8 @@
 Short texts go to the library as they are. A huge one is encoded in overlapping chunks with offsets. Two neighbours are spliced at a place
 in their overlap where both have a token boundary and no vocabulary piece holds the two characters around it side by side: every merge
 yields a piece of the vocabulary, so no merge can cross that place, in the chunks or in the whole text. Where an overlap has no such place
-it is doubled, at worst until the two chunks are one. Counts are therefore those of the library on the whole text.
+it is doubled, at worst until the two chunks are one; then the stretch since the last sure place is encoded anew, twice as long each time, so that a
+text without any such place costs a small multiple of encoding it once. Counts are therefore those of the library on the whole text.
 
 Defined results: null text counts as empty (0 bytes, 0 tokens); any control or special string in a text is ordinary text, as is the
 library's default; an empty table gives no rows; repeated rows give repeated results; other columns are ignored.
@@ -78,7 +79,7 @@ def encode_long(text: str, chunk: int = CHUNK_CHARS, overlap: int = OVERLAP_CHAR
                 break
             width *= 2
         if cut is None:  # not one safe place since `sure`: encode from there anew, with the next stretch
-            stop = min(len(text), end + chunk)
+            stop = min(len(text), end + max(chunk, end - sure))
             ids, begins = encode_with_offsets(text[sure:stop], model) if sure == 0 else _encode_after(text, sure, stop, model)
             begin, end = sure, stop
             continue
