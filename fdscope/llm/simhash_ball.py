@@ -11,7 +11,8 @@ holders gives k - 1 links to its smallest holder, never k * k. Links found in on
 Equal fingerprints are collapsed first, with partial aggregation. Components come from repeated large-star and small-star
 steps between DataFrames; no fingerprint, link or component passes through the driver.
 
-For an odd radius the halves are unequal in the usual way: the larger half is emitted, and links are kept after verification.
+For an odd radius the larger half is emitted on both sides, so holders of one variant may be a bit more than the radius apart, and the triangle inequality no longer
+links a group through its smallest holder: all holders of a variant are then compared, in slices.
 
 Defined results: null text counts as empty; texts without a word have fingerprint zero and are linked like any other; ties and repeated rows
 share a component with the smallest doc_id; rows with a null doc_id keep a null id (their texts join components, but don't name them); an
@@ -21,6 +22,8 @@ empty table gives no rows; further columns are ignored.
 from __future__ import annotations
 
 import itertools
+import math
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,14 +31,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fdscope.llm.common import partitions, slices, staged, table, whole_text
+from fdscope.llm.common import partitions, slices, staged, table, unused, whole_text
 
 BITS = 64
 RADIUS = 4
 SHINGLE_WORDS = 4
 SEED = 42
-#: Distinct fingerprints that one leading value may hold on average before more leading bits are taken.
-PER_LEADING_VALUE = 1_000_000
+#: Fingerprints, copies that come for their variants included, that one leading value may hold on average before more leading bits are taken.
+PER_LEADING_VALUE = 4_000_000
 #: Variants that are held in memory at once.
 SLICE_VARIANTS = 4_000_000
 
@@ -84,9 +87,13 @@ def flips(bits: int, most: int) -> np.ndarray:
     return np.array([np.bitwise_or.reduce(np.array(c, np.uint64)) if c else np.uint64(0) for k in range(most + 1) for c in itertools.combinations(one, k)], np.uint64)
 
 
-def leading_bits(n_distinct: int, per_value: int = PER_LEADING_VALUE) -> int:
-    """At least 8, and so many that one value holds about `per_value` fingerprints."""
-    return min(24, max(8, (max(1, n_distinct) // per_value).bit_length()))
+def leading_bits(n_distinct: int, radius: int = RADIUS, per_value: int = PER_LEADING_VALUE, least: int = 8) -> int:
+    """At least `least`, and so many that one value holds at most about `per_value` fingerprints, those included that reach it by flipping leading bits."""
+    half = (radius + 1) // 2
+    lead = least
+    while lead < 40 and n_distinct * sum(math.comb(lead, k) for k in range(half + 1)) >> lead > per_value:
+        lead += 1
+    return lead
 
 
 def links_in_slice(fps: np.ndarray, lead: int, value: int, radius: int = RADIUS, at_once: int = SLICE_VARIANTS) -> tuple[np.ndarray, np.ndarray]:
@@ -148,8 +155,15 @@ def _meet(variants: np.ndarray, owner: np.ndarray, fps: np.ndarray, radius: int,
     order = np.lexsort((own, group))
     group, own = group[order], own[order]
     first = np.concatenate([[True], group[1:] != group[:-1]])
-    head = own[np.flatnonzero(first)[np.cumsum(first) - 1]]
-    a, b = head[~first], own[~first]
+    if radius % 2:
+        met, step = [], 1
+        while (same := group[step:] == group[:-step]).any():
+            met.append((own[:-step][same], own[step:][same]))
+            step += 1
+        a, b = (np.concatenate(x) for x in zip(*met, strict=True))
+    else:
+        head = own[np.flatnonzero(first)[np.cumsum(first) - 1]]
+        a, b = head[~first], own[~first]
     pairs = np.unique(a.astype(np.int64) << 32 | b.astype(np.int64))
     a, b = pairs >> 32, pairs & 0xFFFFFFFF
     near = np.bitwise_count(fps[a] ^ fps[b]) <= radius
@@ -161,7 +175,7 @@ class Forest:
     """Union-find that remembers the links that joined two trees."""
 
     def __init__(self, n: int):
-        self.parent = list(range(n))
+        self.parent = array("q", range(n))
         self.kept: list[tuple[int, int]] = []
 
     def find(self, x: int) -> int:
@@ -254,7 +268,7 @@ def components(fingerprinted: DataFrame, radius: int = RADIUS) -> DataFrame:
     """doc_id, fp, component_id of every row of `fingerprinted` (doc_id, fp)."""
     rows = staged(fingerprinted)
     distinct = staged(rows.groupBy("fp").agg(F.min("doc_id").alias("first_id")))
-    links = ball_links(distinct.select("fp"), radius, leading_bits(distinct.count()))
+    links = ball_links(distinct.select("fp"), radius, leading_bits(distinct.count(), radius))
     roots = connected(links)
     named = distinct.join(roots, distinct.fp == roots.node, "left").select("fp", "first_id", F.coalesce("root", "fp").alias("root"))
     smallest = named.groupBy("root").agg(F.min("first_id").alias("component_id"))
@@ -264,12 +278,12 @@ def components(fingerprinted: DataFrame, radius: int = RADIUS) -> DataFrame:
 
 def named_rows(docs: DataFrame, ids: DataFrame) -> DataFrame:
     """The rows of `docs` whose doc_id is in `ids` (column doc_id), one of repeated rows, and one of each text among those without a doc_id."""
-    digest = F.sha2(whole_text().cast("binary"), 256)
-    stays = ids.select(F.col("doc_id").alias("_stays"))
-    kept = docs.join(stays, F.col("doc_id").cast("long") == F.col("_stays"), "left_semi").withColumn("_digest", digest)
-    nameless = docs.where("doc_id is null").withColumn("_digest", digest)
-    kept = kept.dropDuplicates(["doc_id", "_digest"])
-    return kept.unionByName(nameless.dropDuplicates(["_digest"])).drop("_digest")
+    digest, stays, own = F.sha2(whole_text().cast("binary"), 256), unused(docs.columns, "_stays"), unused(docs.columns, "_digest")
+    wanted = ids.select(F.col("doc_id").alias(stays))
+    kept = docs.join(wanted, F.col("doc_id").cast("long") == F.col(stays), "left_semi").withColumn(own, digest)
+    nameless = docs.where("doc_id is null").withColumn(own, digest)
+    kept = kept.dropDuplicates(["doc_id", own])
+    return kept.unionByName(nameless.dropDuplicates([own])).drop(own)
 
 
 def one_of_each_group(docs: DataFrame, words: int = SHINGLE_WORDS, radius: int = RADIUS) -> DataFrame:
