@@ -158,24 +158,28 @@ def _emit_runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _repeated_runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of all runs of a key, those with company."""
-    held: list[list[np.ndarray]] = []
+    """Of all runs of a key, those with company. Rows come sorted by key; only the last one of a batch waits for the next batch."""
+    kept: tuple[np.ndarray, ...] | None = None  # the last row, and whether it has had company so far
     for batch in batches:
         key, ids, place = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("dealt", "doc_id", "place"))
         passing = (place & 3) == PASSES
         if passing.any():
             yield _candidates(ids[passing], place[passing])
-        held.append([x[~passing] for x in (key, ids, place)])
-    if held:
-        key, ids, place = (np.concatenate(x) for x in zip(*held, strict=True))
-        order = np.argsort(key, kind="stable")
-        ranked = key[order]
-        same = ranked[1:] == ranked[:-1]
-        company = np.concatenate([[False], same]) | np.concatenate([same, [False]]) | ((place[order] & 3) != 0)
-        chosen = order[company]
-        for at in range(0, len(chosen), 1 << 17):
-            c = chosen[at : at + (1 << 17)]
-            yield _candidates(ids[c], place[c])
+        key, ids, place = (x[~passing] for x in (key, ids, place))
+        company = (place & 3) != 0
+        if kept is not None:
+            key, ids, place, company = (np.concatenate(x) for x in zip(kept, (key, ids, place, company), strict=True))
+        if not len(key):
+            continue
+        same = key[1:] == key[:-1]
+        company[1:] |= same
+        company[:-1] |= same
+        kept = (key[-1:], ids[-1:], place[-1:], company[-1:])
+        chosen = company[:-1]
+        if chosen.any():
+            yield _candidates(ids[:-1][chosen], place[:-1][chosen])
+    if kept is not None and kept[3][0]:
+        yield _candidates(kept[1], kept[2])
 
 
 def _candidates(ids: np.ndarray, place: np.ndarray) -> pa.RecordBatch:
@@ -255,15 +259,12 @@ def repeats_among(rows: list[tuple], window: int = WINDOW, most: int = 4 * SORT_
     text = np.frombuffer(b"\0".join(r[4] for r in rows) + b"\0" * (window + 16), np.uint8)
     begins = np.cumsum(lengths + 1) - lengths - 1
     n = lengths - window + 1
-    words = big_endian_words(text)
-    positions = np.repeat(begins - (np.cumsum(n) - n), n) + np.arange(n.sum())
     if len(text) <= most:
+        words = big_endian_words(text)
         ranked = two_stage_order(text, words, begins, n, begins + lengths)
         lost = _later_of_class(ranked, words, window)
-    else:  # one key with very many different runs: class by class of the windows' first bytes
-        classes = len(text) // most + 1
-        head = _mixed(words[positions]) % np.uint64(classes)
-        lost = np.concatenate([_later_of_class(direct_order(words, positions[head == c], window), words, window) for c in range(classes)])
+    else:  # one key with very many different runs
+        lost = _later_by_class(text, begins, n, len(text) // most + 1, window)
     if not len(lost):
         return doc_id[:0], doc_id[:0], doc_id[:0], doc_id[:0]
     lost = np.sort(lost)  # positions are in the order of document and start
@@ -275,6 +276,30 @@ def repeats_among(rows: list[tuple], window: int = WINDOW, most: int = 4 * SORT_
     return doc_id[row], tag[row], first[row] + lost[a] - begins[row], first[row] + lost[b] - begins[row] + window
 
 
+def _later_by_class(text: np.ndarray, begins: np.ndarray, n: np.ndarray, classes: int, window: int, rows: int = 1 << 14) -> np.ndarray:
+    """Windows that are not the earliest of their kind, class by class of a hash of the whole window; beside the bytes themselves only the windows of one class, and the
+    hashes of some rows, are held at once."""
+    factor = np.uint64(_BASE) ** np.arange(window - 1, -1, -1, dtype=np.uint64)
+
+    def positions(c: int) -> Iterator[np.ndarray]:
+        for at in range(0, len(begins), rows):
+            some = n[at : at + rows]
+            p = np.repeat(begins[at : at + rows] - (np.cumsum(some) - some), some) + np.arange(some.sum())
+            h = np.zeros(len(p), np.uint64)
+            for k in range(window):
+                h += _BYTE_VALUES[text[p + k]] * factor[k]
+            yield p[_mixed(h) % np.uint64(classes) == c]
+
+    lost = []
+    for c in range(classes):
+        p = np.concatenate(list(positions(c)))
+        held = np.lib.stride_tricks.sliding_window_view(text, window)[p]
+        order = np.lexsort((p, held.view(f"V{window}").ravel())) if len(p) else p
+        held, p = held[order], p[order]
+        lost.append(p[1:][(held[1:] == held[:-1]).all(axis=1)])
+    return np.concatenate(lost)
+
+
 def big_endian_words(text: np.ndarray) -> np.ndarray:
     """At each place the next eight bytes as one number, so that numbers compare as the bytes do."""
     w = text.astype(np.uint64)
@@ -454,7 +479,7 @@ def moved_tags(texts: DataFrame) -> DataFrame | None:
 
 
 def with_tags(docs: DataFrame) -> DataFrame:
-    """The rows with _order (doc_id, or NO_ID for null) and _tag; both are equal for rows of equal doc_id and text only (by SHA-256)."""
+    """The rows with _order (doc_id, or NO_ID for null) and _tag; both are equal for rows of equal doc_id and text only (by SHA-256). No column may have these names."""
     order_id = F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID).cast("long"))
     digest = F.sha2(whole_text().cast("binary"), 256)
     moved = moved_tags(docs.select(order_id.alias("doc_id"), text_tag().alias("tag"), digest.alias("digest")))
@@ -474,7 +499,7 @@ def with_repeats(docs: DataFrame) -> DataFrame:
 def _repeats_of(tagged: DataFrame) -> DataFrame:
     n = partitions(tagged.sparkSession)
     named = tagged.select(F.col("_order").alias("doc_id"), F.col("_tag").alias("tag"), whole_text().alias("text"))
-    runs = named.mapInArrow(_emit_runs, RUNS).repartition(n, "dealt")
+    runs = named.mapInArrow(_emit_runs, RUNS).repartition(n, "dealt").sortWithinPartitions("dealt")
     candidates = runs.mapInArrow(_repeated_runs, "doc_id long, tag long, first long")
     by_doc = candidates.groupBy("doc_id", "tag").agg(F.collect_set("first").alias("candidates"))
     fetched = named.join(by_doc, ["doc_id", "tag"])
@@ -502,9 +527,10 @@ def _digest(text: bytes, spans: list[dict] | None) -> tuple[int, int, int, str]:
 
 def without_repeats(docs: DataFrame) -> DataFrame:
     """The documents with their repeats cut out, whole characters only; the columns are those of `docs`, and n_chars follows the text."""
-    columns = docs.columns
+    columns, types = docs.columns, dict(docs.dtypes)
     others = [c for c in columns if c not in ("text", "n_chars", "doc_id")]
-    tagged = with_tags(docs)
+    apart = {c: f"other{i}" for i, c in enumerate(others)}  # whatever their names, they are in nobody's way
+    tagged = with_tags(docs.withColumnsRenamed(apart))
     found = _repeats_of(tagged)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -517,10 +543,9 @@ def without_repeats(docs: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("tag"), pa.array(kept, pa.string())], ["doc_id", "tag", "text"])
 
     cut = found.select("doc_id", "tag", "text", "spans").mapInArrow(run, "doc_id long, tag long, text string").dropDuplicates(["doc_id", "tag"])
-    rest = tagged.select("_order", "_tag", "doc_id", *others)
+    rest = tagged.select("_order", "_tag", "doc_id", *apart.values())
     joined = rest.join(cut.withColumnsRenamed({"doc_id": "_o", "tag": "_t"}), (F.col("_order") == F.col("_o")) & (F.col("_tag") == F.col("_t")))
-    types = dict(docs.dtypes)
-    return joined.select(*(F.char_length("text").cast(types[c]).alias(c) if c == "n_chars" else F.col(c) for c in columns))
+    return joined.select(*(F.char_length("text").cast(types[c]).alias(c) if c == "n_chars" else F.col(apart.get(c, c)).alias(c) for c in columns))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
