@@ -268,7 +268,7 @@ def near_pairs(sketches: DataFrame, docs: DataFrame) -> DataFrame:
 
 def pairs_by_sets(sketches: DataFrame, sets: Callable[[DataFrame], DataFrame]) -> DataFrame:
     rows = staged(sketches.where("doc_id is not null and sketch is not null"))
-    lead = max(4, (max(1, rows.count()) // simhash_ball.PER_LEADING_VALUE).bit_length())
+    lead = min(TABLE_BITS - 8, simhash_ball.leading_bits(rows.count(), TABLE_RADIUS, least=4))
     side = lambda name: rows.select(F.col("doc_id").alias(name), F.col("sketch").alias(f"s_{name}"))
     differing = F.aggregate(F.zip_with("s_a", "s_b", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda n, x: n + x)
 

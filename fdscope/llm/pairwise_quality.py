@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fdscope.llm.common import slices, table, whole_text
+from fdscope.llm.common import slices, table, unused, whole_text
 
 SAMPLE_ROWS = 20_000
 PAIRS = 60_000
@@ -157,10 +157,11 @@ def learn(docs: DataFrame, labels: DataFrame, most: int = SAMPLE_ROWS) -> Model
     return fit(np.array([r.x for r in rows]), np.array([r.label for r in rows], bool))
 
 
-def with_scores(docs: DataFrame, model: Model | None) -> DataFrame:
-    """All columns of `docs` that aren't called score or predicted, and these two."""
-    names = [c for c in docs.columns if c not in ("score", "predicted")]
-    return _scored(docs.select(*names), model, names)
+def with_scores(docs: DataFrame, model: Model | None, score: str = "score", predicted: str = "predicted") -> DataFrame:
+    """All columns of `docs`, and score and predicted under these names, which no column may have."""
+    if clash := {score, predicted} & set(docs.columns):
+        raise ValueError(f"columns {sorted(clash)} are there already; give other names")
+    return _scored(docs, model, docs.columns, score, predicted)
 
 
 def with_scores_only(docs: DataFrame, model: Model | None) -> DataFrame:
@@ -168,15 +169,21 @@ def with_scores_only(docs: DataFrame, model: Model | None) -> DataFrame:
     return _scored(docs.select("doc_id", "text"), model, ["doc_id"])
 
 
-def _scored(rows: DataFrame, model: Model | None, names: list[str]) -> DataFrame:
+def kept_documents(docs: DataFrame, model: Model | None) -> DataFrame:
+    """The documents that aren't rejected, with the columns of `docs` as they are, whatever their names."""
+    score, predicted = unused(docs.columns, "_score"), unused(docs.columns, "_predicted")
+    return with_scores(docs, model, score, predicted).where(F.col(predicted) == 1).select(*docs.columns)
+
+
+def _scored(rows: DataFrame, model: Model | None, names: list[str], score_name: str = "score", predicted_name: str = "predicted") -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch):
                 texts = [t or b"" for t in part.column("text").cast(pa.binary()).to_pylist()]
                 score = model.scores(features(texts)) if model else np.full(len(texts), 0.5)
-                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(score), pa.array((score >= THRESHOLD).astype(np.int32))], [*names, "score", "predicted"])
+                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(score), pa.array((score >= THRESHOLD).astype(np.int32))], [*names, score_name, predicted_name])
 
-    return rows.mapInArrow(run, rows.select(*names).schema.add("score", "double").add("predicted", "integer"))
+    return rows.mapInArrow(run, rows.select(*names).schema.add(score_name, "double").add(predicted_name, "integer"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

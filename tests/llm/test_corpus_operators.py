@@ -236,6 +236,104 @@ def test_samples_follow_path_weights():
     assert all(abs(seen[p] / n - w / total) < 0.02 for p, w in truth.items())
 
 
+def test_runs_of_spaces_and_long_words():
+    s = lattice_sampling.Sampler()
+    v, keys = s.vocabulary, np.arange(2000).astype(np.uint64) * np.uint64(977)
+    flat, _ = s.sample([" " * 16 + "x"] * 2000, keys)
+    drawn = {v.pieces[i] for i in flat.tolist()}
+    assert {p for p in v.weight if set(p) == {"▁"} and len(p) in (2, 4, 8, 16)} <= drawn
+    word = "internationalisation" * 30
+    for text in (word, f"a {word}  b\n\n  c ▁ é日", " " * 700):
+        flat, bounds = s.sample([text, "x", text], np.array([7, 8, 7], np.uint64))
+        parts = [flat[a:b] for a, b in zip(bounds, bounds[1:], strict=False)]
+        assert lattice_sampling.decode(parts[0]) == text and parts[0].tolist() == parts[2].tolist()
+    short = lattice_sampling.Sampler().sample([word[:200]], keys[5:6])[0]
+    old, lattice_sampling.LONG_WORD = lattice_sampling.LONG_WORD, 4
+    try:  # the way of filtering changes nothing
+        assert lattice_sampling.Sampler().sample([word[:200]], keys[5:6])[0].tolist() == short.tolist()
+    finally:
+        lattice_sampling.LONG_WORD = old
+
+
+def test_long_unbroken_texts_cost_in_proportion():
+    import time
+
+    def seconds(n: int) -> float:
+        since = time.perf_counter()
+        assert token_counts.count_tokens(["b" * n]) == [len(token_counts.processor().encode("b" * n))]
+        return time.perf_counter() - since
+
+    seconds(50_000)
+    assert seconds(800_000) < 16 * max(0.1, seconds(100_000))
+
+
+def test_megabytes(spark):
+    rng = np.random.default_rng(6)
+    text = " ".join(f"w{x}" for x in rng.integers(0, 10**6, 250_000).tolist()) + "z" * 300_000
+    rows = spark.createDataFrame([(1, text), (2, text), (3, None)], "doc_id long, text string")
+    got = {r.doc_id: r for r in lattice_sampling.digests(rows).collect()}
+    assert got[1].lossless and got[1].n_bytes == len(text) and got[3].n_pieces == 0
+    assert token_counts.with_token_counts(rows).where("doc_id = 1").first().n_tokens == len(token_counts.processor().encode(text))
+    media = {r.doc_id: r for r in telephony.digests(telephony.as_media(rows)).collect()}
+    assert media[1].payload_sha256 == hashlib.sha256(text.encode() + bytes(-len(text) % 64)).hexdigest() and media[1].media_sha256 == media[2].media_sha256
+    cut = {r.doc_id: r.n_removed for r in suffix_dedup.digests(suffix_dedup.with_repeats(rows)).collect()}
+    assert cut[2] == len(text) and cut[1] >= 300_000 - 200
+    assert {r.doc_id: r.n_words for r in quality_rules.with_statistics(rows).select("_given.doc_id", "n_words").collect()} == {1: 250_000, 2: 250_000, 3: 0}
+    found = {r.doc_id: r.component_id for r in simhash_ball.components(simhash_ball.with_fingerprints(rows)).collect()}
+    assert found[1] == found[2] == 1
+
+
+def test_empty_tables(spark):
+    rows = spark.createDataFrame([], "doc_id long, text string, score string")
+    turns = spark.createDataFrame([], "conv_id long, turn long, role string, text string")
+    for found in (
+        lattice_sampling.digests(rows), lattice_sampling.encoded(rows), telephony.digests(telephony.as_media(rows)), chat_format.digests(chat_format.format_conversations(turns)),
+        token_counts.with_token_counts(rows), quality_rules.apply_rules(rows, []), pairwise_quality.with_scores_only(rows, None), simhash_ball.components(simhash_ball.with_fingerprints(rows)),
+        suffix_dedup.digests(suffix_dedup.with_repeats(rows)), packing.pack(rows), slot_sharding.shard_documents(rows),
+    ):
+        assert found.collect() == []
+
+
+def test_links_at_an_odd_radius():
+    rng = np.random.default_rng(8)
+    base = rng.integers(0, 1 << 63, 40).astype(np.uint64)
+    fps = np.unique(np.concatenate([base, *(base ^ np.uint64(int(m)) for m in rng.choice(simhash_ball.flips(64, 3), 60))]))
+    parent = list(range(len(fps)))
+
+    def root(parent: list, x: int) -> int:
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    at = {f: i for i, f in enumerate(fps.tolist())}
+    got = list(range(len(fps)))
+    for value in range(256):
+        for a, b in zip(*simhash_ball.links_in_slice(fps, 8, value, 3), strict=True):
+            assert (int(a) ^ int(b)).bit_count() <= 3
+            x, y = root(got, at[int(a)]), root(got, at[int(b)])
+            got[max(x, y)] = min(x, y)
+    for i in range(len(fps)):
+        for j in np.flatnonzero(np.bitwise_count(fps[:i] ^ fps[i]) <= 3).tolist():
+            x, y = root(parent, i), root(parent, j)
+            parent[max(x, y)] = min(x, y)
+    assert [root(got, i) for i in range(len(fps))] == [root(parent, i) for i in range(len(fps))]
+
+
+def test_places_stay_small():
+    for n in (10**6, 10**8, 10**10):
+        lead = simhash_ball.leading_bits(n)
+        assert n * len(simhash_ball.flips(lead, 2)) >> lead <= simhash_ball.PER_LEADING_VALUE
+
+
+def test_one_key_of_very_many_runs():
+    rng = np.random.default_rng(9)
+    rows = [(7, d, 0, 0, bytes(rng.integers(97, 101, 60).astype(np.uint8)) + b"k" * 60 + bytes(rng.integers(97, 99, 40).astype(np.uint8))) for d in range(60)]
+    rows += [(7, 100 + d, 0, 5, rows[d][4]) for d in range(20)]
+    whole = suffix_dedup.repeats_among(rows)
+    cut = suffix_dedup.repeats_among(rows, most=500)
+    assert len(whole[0]) and all((a == b).all() for a, b in zip(whole, cut, strict=True))
+
+
 def test_media_round_trip(odd):
     got = {r.doc_id: r for r in telephony.digests(telephony.as_media(odd)).collect()}
     for i, t in ODD:
@@ -315,8 +413,11 @@ def test_pairwise_scores(spark, odd):
     good, bad = [r.score for r in held if r.quality == 1], [r.score for r in held if r.quality == 0]
     wins = np.mean([(g > b) + 0.5 * (g == b) for g in good for b in bad])
     assert wins > 0.95 and all((r.predicted == 1) == (r.score >= 0.3) for r in held)
-    scored = pairwise_quality.with_scores(odd.drop("score"), model)
-    assert scored.columns == [*odd.drop("score").columns, "score", "predicted"] and scored.count() == len(ODD)
+    scored = pairwise_quality.with_scores(odd, model, "_s", "_p")
+    assert scored.columns == [*odd.columns, "_s", "_p"] and {r.score for r in scored.collect()} == {"clash"} and scored.count() == len(ODD)
+    with pytest.raises(ValueError, match="score"):
+        pairwise_quality.with_scores(odd, model)
+    assert {r.score for r in pairwise_quality.kept_documents(odd, model).collect()} <= {"clash"}
     assert pairwise_quality.learn(docs, labels.limit(0)) is None
     assert {r.score for r in pairwise_quality.with_scores_only(odd, None).collect()} == {0.5}
 
@@ -328,6 +429,8 @@ def test_shards(docs, odd):
         for r in got:
             by.setdefault(r.shard, []).append(r.slot)
         assert len(got) == rows.count() and all(sorted(v) == list(range(len(v))) for v in by.values())
+        measured = sorted((r.doc_id or -1, r.size, r.text_crc32) for r in got)
+        assert measured == sorted((r.doc_id or -1, len((r.text or "").encode()) + 16, zlib.crc32((r.text or "").encode())) for r in rows.collect())
     loads = Counter()
     for r in slot_sharding.shard_documents(docs, n_shards=5).collect():
         loads[r.shard] += r.size
