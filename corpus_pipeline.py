@@ -6,13 +6,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from fdscope.llm import near_copies, packing, pairwise_quality, quality_rules, suffix_dedup
-from fdscope.llm.common import shared_path, table
+from fdscope.llm.common import removed, shared_path, table
 
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the pairwise ranking puts below its cut go."""
     model = pairwise_quality.learn(docs, table(spark, sf_dir, "labels"))
-    return pairwise_quality.with_scores(docs, model).where("predicted = 1").select(*docs.columns)
+    return pairwise_quality.kept_documents(docs, model)
 
 
 def rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -43,14 +43,17 @@ STAGES = [
     ("packing", pack),
 ]
 
-#: A fitted classifier, suffix sorting and tokenizing are beyond SQL; tests hold run() against brute force.
+#: A fitted classifier, suffix sorting and tokenizing are beyond SQL; tests/llm/test_pipeline.py holds run() against a pipeline by brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    docs, before = table(spark, sf_dir, "documents"), None
     for number, (_, stage) in enumerate(STAGES):
         path = shared_path(spark, f"pipeline-{number}")
         stage(spark, docs, sf_dir).write.parquet(path)
         docs = spark.read.parquet(path)
+        if before:
+            removed(spark, before)  # what it held has been written on
+        before = path
     return docs.select("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", F.col("bucket").cast("int").alias("bucket"))
