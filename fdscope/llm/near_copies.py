@@ -5,11 +5,13 @@ sketch of 768 bits over the distinct shingles is therefore cut into TABLES finge
 half the table's radius (1 of 2 bits), and holders of one variant meet, by table and leading bits, as in `simhash_ball`. At similarity 0.8 two texts meet in a table
 with probability 0.12, in some table with 0.95, and more above.
 
-Pairs that meet are verified: first on their sketches (a column expression), then exactly, by the Jaccard similarity of their shingle sets. Two holders of a variant may
-both be unlike its smallest holder and yet near copies of each other, or one like it and the other not, so there are two passes. The first pairs every holder with the
-smallest, k - 1 pairs for k holders, which joins most groups. The second pairs all holders that still are in different components, so every two that meet are in one
-component or have been compared. Copies of one text cost k - 1 pairs; only holders that stay unlike cost k * k. Chance links grow with the square of the distinct
-texts, 6e-8 of all pairs a table; they end at the sketch comparison. Beyond some hundred million distinct texts, take wider tables.
+Pairs that meet are verified: first on their sketches, then exactly, by the Jaccard similarity of their shingle sets. Two holders of a variant may
+both be unlike its smallest holder and yet near copies of each other, or one like it and the other not, so there are two passes. In the first, each text is paired in each
+place with the smallest that it meets there: at most one pair a text and place, which joins most groups. Texts of a place that are connected by meeting are its clusters. The
+second pass takes the texts of clusters that did not end in one component. They travel with their sketches, and all holders of different components are compared where they meet; only pairs whose sketches are alike leave the place. So every two that meet are
+in one component or have been compared, while what is shuffled grows with the texts, not with the pairs. Comparisons of texts that stay unlike grow with the square
+of those that share a variant. Chance links are 6e-8 of all pairs of distinct texts a table; they end at the sketch comparison. Beyond some hundred million distinct
+texts, take wider tables.
 
 Defined results: null text counts as empty; texts without a word have no near copies here; texts under five words have their word sequence as one shingle; rows
 with a null doc_id take no part; repeated rows and rows that share a doc_id share their fate; an empty table gives no pairs; further columns are ignored.
@@ -37,8 +39,11 @@ TABLE_RADIUS = 2
 SKETCH_WORDS = TABLES * TABLE_BITS // 64
 #: Pairs that differ in a larger share of the sketch aren't compared exactly: three standard deviations above the share at 0.8.
 MOST_DIFFERING = 0.19
+MOST_BITS = int(MOST_DIFFERING * SKETCH_WORDS * 64)
 #: Variants that are held in memory at once.
-SLICE_VARIANTS = 4_000_000
+SLICE_VARIANTS = 2_000_000
+#: Pairs whose sketches are compared at once.
+SLICE_PAIRS = 100_000
 #: Sketches whose fingerprints for one place travel in one row.
 SPREAD_ROWS = 1024
 _STEPS = np.arange(1, SKETCH_WORDS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
@@ -109,8 +114,8 @@ def _meeting(low: np.ndarray, spent: np.ndarray, rest: int, at_once: int) -> Ite
             yield v[order], o[order]
 
 
-def links_in_slice(subs: np.ndarray, ids: np.ndarray, lead: int, value: int, at_once: int = SLICE_VARIANTS) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of ids whose fingerprints have a variant in common that begins with the bits of `value`: each holder with the smallest."""
+def links_in_slice(subs: np.ndarray, ids: np.ndarray, lead: int, value: int, at_once: int = SLICE_VARIANTS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of the ids whose fingerprints have a variant in common that begins with the bits of `value`: each with the smallest that it meets, and the smallest of its cluster."""
     rest = TABLE_BITS - lead
     order = np.lexsort((ids, subs))
     subs, ids = subs[order], ids[order]
@@ -127,16 +132,36 @@ def links_in_slice(subs: np.ndarray, ids: np.ndarray, lead: int, value: int, at_
         head = np.flatnonzero(opens)[np.cumsum(opens) - 1]
         left.append(o[head[~opens]])
         right.append(o[~opens])
-    a, b = np.concatenate(left), np.concatenate(right)
-    pairs = np.unique(np.stack([a, b]), axis=1)
-    return pairs[0], pairs[1]
-
-
-def pairs_in_slice(subs: np.ndarray, ids: np.ndarray, groups: np.ndarray, lead: int, value: int, at_once: int = SLICE_VARIANTS) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """All pairs of ids of different groups whose fingerprints have a variant in common that begins with the bits of `value`, in pieces of bounded size."""
+    b, a = np.unique(np.stack([np.concatenate(right), np.concatenate(left)]), axis=1)
+    smallest = np.concatenate([[True], b[1:] != b[:-1]])[: len(b)]
+    return a[smallest], b[smallest], clusters(a, b)[smallest]
+
+
+def clusters(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """For each link the smallest node that it is connected with."""
+    nodes, ends = np.unique(np.concatenate([a, b]), return_inverse=True)
+    x, y = ends[: len(a)], ends[len(a) :]
+    least = np.arange(len(nodes))
+    while True:
+        low = np.minimum(least[x], least[y])
+        following = least.copy()
+        np.minimum.at(following, x, low)
+        np.minimum.at(following, y, low)
+        following = following[following]  # as far as is known already
+        if (following == least).all():
+            return nodes[least[x]]
+        least = following
+
+
+def pairs_in_slice(
+    subs: np.ndarray, ids: np.ndarray, groups: np.ndarray, lead: int, value: int, at_once: int = SLICE_VARIANTS, sketches: np.ndarray | None = None
+) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """All pairs of ids of different groups whose fingerprints have a variant in common that begins with the bits of `value`, in pieces of bounded size; with
+    sketches (a row of words per id) those whose sketches are alike."""
     rest = TABLE_BITS - lead
     order = np.lexsort((ids, subs))
     subs, ids, groups = subs[order], ids[order], groups[order]
+    sketches = sketches[order] if sketches is not None else None
     begins = np.flatnonzero(np.concatenate([[True], subs[1:] != subs[:-1]]))
     held = np.diff(np.append(begins, len(subs)))
     least, most = np.minimum.reduceat(groups, begins), np.maximum.reduceat(groups, begins)
@@ -157,13 +182,17 @@ def pairs_in_slice(subs: np.ndarray, ids: np.ndarray, groups: np.ndarray, lead:
     reach = np.cumsum(held[y][rows])
     at = 0
     while at < len(rows):
-        end = max(at + 1, int(np.searchsorted(reach, (reach[at - 1] if at else 0) + at_once // 4, side="right")))
+        end = max(at + 1, int(np.searchsorted(reach, (reach[at - 1] if at else 0) + min(SLICE_PAIRS, at_once // 4), side="right")))
         n, p = held[y][rows[at:end]], holder[at:end]
         left = np.repeat(p, n)
         right = np.arange(len(left)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(begins[y][rows[at:end]], n)
         apart = (groups[left] != groups[right]) & ((subs[left] != subs[right]) | (left < right))
-        if apart.any():
-            yield ids[left[apart]], ids[right[apart]]
+        left, right = left[apart], right[apart]
+        if sketches is not None and len(left):
+            alike = np.bitwise_count(sketches[left] ^ sketches[right]).sum(axis=1, dtype=np.int64) <= MOST_BITS
+            left, right = left[alike], right[alike]
+        if len(left):
+            yield ids[left], ids[right]
         at = end
 
 
@@ -176,7 +205,8 @@ def _packed(values: np.ndarray, bounds: np.ndarray) -> pa.Array:
 def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
     """a, b (a < b): pairs that meet in some table. sketches: doc_id, sketch, and for the second pass root, the component of the row.
 
-    Without root each holder of a variant is paired with the smallest, with it all holders of different components are paired."""
+    Without root each row is paired with the smallest that it meets in a place, and place and cluster are told. With it all rows that meet, are of different components
+    and have sketches that are alike are paired."""
     second = "root" in sketches.columns
     carried = ["doc_id", "root"] if second else ["doc_id"]
     masks = [int(m) for m in simhash_ball.flips(lead, TABLE_RADIUS // 2)]
@@ -186,7 +216,10 @@ def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
             for begin in range(0, whole.num_rows, SPREAD_ROWS):
                 batch = whole.slice(begin, SPREAD_ROWS)
                 ids = np.stack([batch.column(c).to_numpy(zero_copy_only=False) for c in carried], axis=1)
-                subs = batch.column("sketch").flatten().to_numpy(zero_copy_only=False).view(np.uint32).reshape(len(ids), TABLES)
+                words = batch.column("sketch").flatten().to_numpy(zero_copy_only=False)
+                subs = words.view(np.uint32).reshape(len(ids), TABLES)
+                if second:
+                    ids = np.concatenate([ids, words.reshape(len(ids), SKETCH_WORDS)], axis=1)
                 for t in range(TABLES):
                     own = subs[:, t].astype(np.int64) >> (TABLE_BITS - lead)
                     places = np.concatenate([t << lead | own ^ m for m in masks])
@@ -199,9 +232,13 @@ def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def close(place: int, held: list[tuple[np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
             subs, ids, value = np.concatenate([s for s, _ in held]), np.concatenate([i for _, i in held]), place & ((1 << lead) - 1)
-            for a, b in pairs_in_slice(subs, ids[:, 0], ids[:, 1], lead, value) if second else [links_in_slice(subs, ids[:, 0], lead, value)]:
-                if len(a):
+            if second:
+                for a, b in pairs_in_slice(subs, ids[:, 0], ids[:, 1], lead, value, sketches=ids[:, 2:]):
                     yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
+                return
+            a, b, cluster = links_in_slice(subs, ids[:, 0], lead, value)
+            if len(a):
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(np.full(len(a), place, np.int32)), pa.array(cluster)], ["a", "b", "place", "cluster"])
 
         current, held = None, []
         for batch in batches:
@@ -215,13 +252,15 @@ def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
                         yield from close(int(current), held)
                     current, held = places[begin], []
                 raw = [b"".join(batch.column(c).slice(begin, end - begin).to_pylist()) for c in ("subs", "ids")]
-                held.append((np.frombuffer(raw[0], np.uint32).astype(np.int64), np.frombuffer(raw[1], np.int64).reshape(-1, len(carried))))
+                held.append((np.frombuffer(raw[0], np.uint32).astype(np.int64), np.frombuffer(raw[1], np.int64).reshape(-1, len(carried) + SKETCH_WORDS * second)))
         if held:
             yield from close(int(current), held)
         release_unused()
 
     sent = sketches.select(*carried, "sketch").mapInArrow(spread, "place int, subs binary, ids binary")
-    met = sent.repartition(partitions(sketches.sparkSession), "place").sortWithinPartitions("place").mapInArrow(meet, "a long, b long")
+    met = sent.repartition(partitions(sketches.sparkSession), "place").sortWithinPartitions("place").mapInArrow(meet, "a long, b long" + ", place int, cluster long" * (not second))
+    if not second:
+        return met
     return met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
 
 
@@ -272,17 +311,18 @@ def pairs_by_sets(sketches: DataFrame, sets: Callable[[DataFrame], DataFrame]) -
     side = lambda name: rows.select(F.col("doc_id").alias(name), F.col("sketch").alias(f"s_{name}"))
     differing = F.aggregate(F.zip_with("s_a", "s_b", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda n, x: n + x)
 
-    def close(pairs: DataFrame) -> DataFrame:
-        return pairs.join(side("a"), "a").join(side("b"), "b").where(differing <= int(MOST_DIFFERING * SKETCH_WORDS * 64)).select("a", "b").distinct()
-
     met = staged(candidates(rows, lead))
-    first = staged(close(met))
+    pairs = met.select("a", "b").distinct()
+    first = staged(pairs.join(side("a"), "a").join(side("b"), "b").where(differing <= MOST_BITS).select("a", "b").distinct())
     found = staged(verified(first, sets))
-    roots = simhash_ball.connected(found).withColumnRenamed("node", "doc_id")
-    # whoever shares a variant is in a pair of the first pass
-    again = rows.join(met.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "doc_id").join(roots, "doc_id", "left")
-    again = staged(again.select("doc_id", "sketch", F.coalesce("root", "doc_id").alias("root")))
-    rest = staged(close(candidates(again, lead).join(first, ["a", "b"], "left_anti")))
+    roots = staged(simhash_ball.connected(found).withColumnRenamed("node", "doc_id"))
+    # where a cluster ended in one component, nothing is left to compare
+    members = met.select("place", "cluster", F.explode(F.array("a", "b")).alias("doc_id")).distinct().join(roots, "doc_id", "left")
+    root = F.coalesce("root", "doc_id")
+    open_ = members.groupBy("place", "cluster").agg(F.min(root).alias("least"), F.max(root).alias("most")).where("least <> most").select("place", "cluster")
+    apart = members.join(open_, ["place", "cluster"]).select("doc_id").distinct()
+    again = staged(rows.join(apart, "doc_id").join(roots, "doc_id", "left").select("doc_id", "sketch", F.coalesce("root", "doc_id").alias("root")))
+    rest = staged(candidates(again, lead).join(first, ["a", "b"], "left_anti"))
     return found.union(verified(rest, sets))
 
 
