@@ -105,7 +105,43 @@ def _window(spark: SparkSession, sf_dir: str) -> DataFrame:
     return o.select("o_orderkey", F.row_number().over(w).cast("long").alias("rn"), F.lag("o_orderkey").over(w).alias("before"), F.count(F.lit(1)).over(Window.partitionBy("o_custkey")).alias("class_size"))
 
 
+def fd_holds_by(df: DataFrame, group: str, lhs: str, rhs: str) -> DataFrame:
+    """group, valid: does lhs determine rhs within each group? A grouped aggregate on Arrow batches, of one row per group and left side."""
+
+    @F.pandas_udf("boolean")
+    def all_true(flags: pd.Series) -> bool:
+        return bool(flags.all())
+
+    per = df.groupBy(group, lhs).agg((F.min(rhs).eqNullSafe(F.max(rhs))).alias("same"))
+    return per.groupBy(group).agg(all_true("same").alias("valid"))
+
+
+def _set_operations(spark: SparkSession, sf_dir: str) -> DataFrame:
+    a, b = _t(spark, sf_dir, "customer").select(F.col("c_nationkey").alias("k")), _t(spark, sf_dir, "supplier").select(F.col("s_nationkey").alias("k"))
+    return a.intersect(b).withColumn("how", F.lit("both")).unionByName(a.exceptAll(b).withColumn("how", F.lit("more"))).unionByName(a.union(b).distinct().withColumn("how", F.lit("any")))
+
+
+def _ranks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    w = Window.partitionBy("p_brand").orderBy("p_size")
+    rows = _t(spark, sf_dir, "part").select("p_partkey", F.rank().over(w).cast("long").alias("rank"), F.dense_rank().over(w).cast("long").alias("dense"), F.round(F.percent_rank().over(w), 9).alias("pct"))
+    return rows.join(_t(spark, sf_dir, "part").select("p_partkey", F.ntile(4).over(Window.partitionBy("p_brand").orderBy("p_size", "p_partkey")).cast("long").alias("quarter")), "p_partkey")
+
+
 QUERIES: dict[str, Query] = {
+    "op_project": lambda s, d: _t(s, d, "orders").select(F.col("o_orderkey").alias("key"), F.year("o_orderdate").cast("long").alias("y"), (F.col("o_totalprice") * 2).alias("twice")),
+    "op_filter": lambda s, d: _t(s, d, "part").where("p_size BETWEEN 5 AND 20 AND p_brand IN ('Brand#11', 'Brand#12', 'Brand#13') AND p_name LIKE '%a%' AND NOT (p_type <=> NULL)").select("p_partkey"),
+    "op_join_full": lambda s, d: _t(s, d, "customer").select("c_nationkey").distinct().join(_t(s, d, "supplier").select("s_nationkey").distinct(), F.col("c_nationkey") == F.col("s_nationkey"), "full"),
+    "op_join_nullsafe": lambda s, d: (q := _t(s, d, "documents").join(_t(s, d, "labels"), "doc_id", "left").groupBy("quality").agg(F.count(F.lit(1)).alias("n"))).join(
+        _t(s, d, "labels").select(F.col("quality").alias("q")).distinct().unionByName(s.createDataFrame([(None,)], "q int").select(F.col("q").cast(dict(_t(s, d, "labels").dtypes)["quality"]))), q.quality.eqNullSafe(F.col("q"))
+    ).select(F.coalesce(F.col("q").cast("long"), F.lit(-1)).alias("q"), "n"),
+    "op_array": lambda s, d: _t(s, d, "embeddings").select(F.col("vec_id").alias("id"), F.size("embedding").cast("long").alias("dim"), F.size(F.filter("embedding", lambda x: x > 0)).cast("long").alias("above")),
+    "op_map": lambda s, d: _t(s, d, "nation").groupBy("n_regionkey").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("n_nationkey", "n_name")))).alias("m")).select("n_regionkey", F.size("m").cast("long").alias("n"), F.array_join(F.map_values("m"), ",").alias("names")),
+    "op_hash_sample": lambda s, d: _t(s, d, "lineitem").where(F.substring(F.md5(F.col("l_orderkey").cast("string").cast("binary")), 1, 1) == "0").groupBy("l_orderkey").agg(F.count(F.lit(1)).alias("class_size")),
+    "op_grouping_sets": lambda s, d: s.sql("SELECT p_brand, p_type, count(*) AS n FROM {part} GROUP BY GROUPING SETS ((p_brand), (p_type), (p_brand, p_type))", part=_t(s, d, "part")),
+    "op_pivot": lambda s, d: _t(s, d, "orders").groupBy("o_custkey").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count(F.lit(1))).select("o_custkey", *(F.coalesce(F.col(c), F.lit(0)).alias(f"n_{c.lower()}") for c in "FOP")),
+    "op_set_operations": _set_operations,
+    "op_rank": _ranks,
+    "udaf_fd_holds": lambda s, d: fd_holds_by(_t(s, d, "orders"), "o_orderpriority", "o_custkey", "o_orderstatus"),
     "op_scan": _scan,
     "op_join": lambda s, d: _t(s, d, "orders").join(_t(s, d, "customer"), F.col("o_custkey") == F.col("c_custkey"), "left").groupBy("c_mktsegment").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("o_totalprice"), 2).alias("total")),
     "op_semi": lambda s, d: _t(s, d, "customer").join(_t(s, d, "orders"), F.col("o_custkey") == F.col("c_custkey"), "left_semi").select("c_custkey"),
@@ -133,6 +169,18 @@ QUERIES: dict[str, Query] = {
 _NAMES = "concat_ws(',', CASE WHEN p_partkey & 1 > 0 THEN 'w' END, CASE WHEN p_partkey & 2 > 0 THEN 'x' END, CASE WHEN p_partkey & 4 > 0 THEN 'y' END, CASE WHEN p_partkey & 8 > 0 THEN 'z' END) AS names"
 
 SQL: dict[str, str] = {
+    "op_project": "SELECT o_orderkey AS key, CAST(year(o_orderdate) AS BIGINT) AS y, o_totalprice * 2 AS twice FROM orders",
+    "op_filter": "SELECT p_partkey FROM part WHERE p_size BETWEEN 5 AND 20 AND p_brand IN ('Brand#11', 'Brand#12', 'Brand#13') AND p_name LIKE '%a%' AND p_type IS NOT NULL",
+    "op_join_full": "SELECT c_nationkey, s_nationkey FROM (SELECT DISTINCT c_nationkey FROM customer) AS c FULL JOIN (SELECT DISTINCT s_nationkey FROM supplier) AS s ON c_nationkey = s_nationkey",
+    "op_join_nullsafe": "SELECT CAST(coalesce(quality, -1) AS BIGINT) AS q, count(*) AS n FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id WHERE quality IS NULL OR quality IN (SELECT quality FROM labels) GROUP BY 1",
+    "op_array": "SELECT vec_id AS id, CAST(len(embedding) AS BIGINT) AS dim, CAST(len([x FOR x IN embedding IF x > 0]) AS BIGINT) AS above FROM embeddings",
+    "op_map": "SELECT n_regionkey, count(*) AS n, string_agg(n_name, ',' ORDER BY n_nationkey) AS names FROM nation GROUP BY 1",
+    "op_hash_sample": "SELECT l_orderkey, count(*) AS class_size FROM lineitem WHERE md5(CAST(l_orderkey AS VARCHAR))[1] = '0' GROUP BY 1",
+    "op_grouping_sets": "SELECT p_brand, p_type, count(*) AS n FROM part GROUP BY GROUPING SETS ((p_brand), (p_type), (p_brand, p_type))",
+    "op_pivot": "SELECT o_custkey, " + ", ".join(f"count(*) FILTER (o_orderstatus = '{c}') AS n_{c.lower()}" for c in "FOP") + " FROM orders GROUP BY 1",
+    "op_set_operations": "SELECT k, 'both' AS how FROM (SELECT c_nationkey AS k FROM customer INTERSECT SELECT s_nationkey FROM supplier) AS a UNION ALL SELECT k, 'more' FROM (SELECT c_nationkey AS k FROM customer EXCEPT ALL SELECT s_nationkey FROM supplier) AS b UNION ALL SELECT k, 'any' FROM (SELECT c_nationkey AS k FROM customer UNION SELECT s_nationkey FROM supplier) AS c",
+    "op_rank": "SELECT p_partkey, rank() OVER w AS rank, dense_rank() OVER w AS dense, round(percent_rank() OVER w, 9) AS pct, ntile(4) OVER (PARTITION BY p_brand ORDER BY p_size, p_partkey) AS quarter FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_size)",
+    "udaf_fd_holds": "SELECT o_orderpriority, bool_and(same) AS valid FROM (SELECT o_orderpriority, min(o_orderstatus) = max(o_orderstatus) AS same FROM orders GROUP BY o_orderpriority, o_custkey) AS g GROUP BY 1",
     "op_scan": "SELECT l_orderkey, l_linenumber, l_quantity FROM lineitem WHERE l_quantity < 10 AND l_returnflag = 'R'",
     "op_join": "SELECT c_mktsegment, count(*) AS n, round(sum(o_totalprice), 2) AS total FROM orders LEFT JOIN customer ON o_custkey = c_custkey GROUP BY 1",
     "op_semi": "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)",

@@ -32,6 +32,10 @@ COLUMNS: dict[str, tuple[str, ...]] = {
 }
 
 
+#: Columns up to which one CUBE fits in memory whatever the rows.
+CUBE_COLUMNS = 10
+
+
 def relation_cte(name: str, columns: Sequence[str], null_policy: str = "eq") -> str:
     """rel(c0, ..): the columns under neutral names; with 'neq' every null becomes a text of its own row."""
     if null_policy == "eq":
@@ -41,6 +45,17 @@ def relation_cte(name: str, columns: Sequence[str], null_policy: str = "eq") ->
     return f"rel AS (SELECT {picked} FROM (SELECT *, row_number() OVER () AS rn FROM ({duckdb_sql(name)}) AS given) AS numbered)"
 
 
+def stepwise_card_ctes(name: str, columns: Sequence[str], per: int = 64) -> str:
+    """rel and card as in cube_ctes, for relations for which one CUBE takes too much memory: a recursion counts the classes of `per` attribute sets a step, told apart by
+    64 bits of a hash of dense codes."""
+    n = len(columns)
+    ranks = ", ".join(f"CAST(dense_rank() OVER (ORDER BY c{i}) AS INTEGER) AS c{i}" for i in range(n))
+    key = ", ".join(f"CASE WHEN ((pos.s * {per} + x) >> {i}) & 1 = 1 THEN c{i} ELSE 0 END" for i in range(n))
+    step = f"SELECT pos.s AS s, pos.s * {per} + x AS m, count(DISTINCT hash({key})) AS card FROM {{pos}}, range({per}) AS r(x), coded WHERE pos.s < {(1 << n) // per} GROUP BY 1, 2"
+    return f"""{relation_cte(name, columns)}, coded AS MATERIALIZED (SELECT {ranks} FROM rel),
+card AS MATERIALIZED (WITH RECURSIVE steps AS ({step.format(pos="(SELECT CAST(0 AS BIGINT) AS s) AS pos")} UNION ALL {step.format(pos="(SELECT max(s) + 1 AS s FROM steps) AS pos")}) SELECT m, card FROM steps)"""
+
+
 def _mask_of_grouping(n: int) -> str:
     return " + ".join(f"(CASE WHEN (gm >> {n - 1 - i}) & 1 = 0 THEN {1 << i} ELSE 0 END)" for i in range(n))
 
@@ -60,8 +75,10 @@ def cube_ctes(name: str, columns: Sequence[str] | None = None, null_policy: str
     else:
         cube = f"grouped AS (SELECT grouping({lists}) AS gm, count(*) AS w FROM rel GROUP BY CUBE ({lists})), cls AS (SELECT w, {_mask_of_grouping(n)} AS m FROM grouped)"
     names = ", ".join(f"({i}, '{column}')" for i, column in enumerate(columns))
-    return f"""{relation_cte(name, columns, null_policy)}, {cube},
-card AS (SELECT m, count(*) AS card FROM cls GROUP BY m),
+    head = f"{relation_cte(name, columns, null_policy)}, {cube}, card AS (SELECT m, count(*) AS card FROM cls GROUP BY m)"
+    if n > CUBE_COLUMNS and not sizes and null_policy == "eq" and not name.startswith("wide"):
+        head = stepwise_card_ctes(name, columns)
+    return f"""{head},
 names(i, name) AS (VALUES {names}),
 valid AS (SELECT a.m, i FROM card a, names JOIN card b ON b.m = (a.m | (1 << i)) WHERE (a.m >> i) & 1 = 0 AND a.card = b.card),
 fd AS (SELECT v.m, v.i FROM valid v WHERE NOT EXISTS (SELECT 1 FROM names j, valid s WHERE (v.m >> j.i) & 1 = 1 AND s.i = v.i AND s.m = v.m - (1 << j.i))),
@@ -162,12 +179,23 @@ def maximal_masks(name: str) -> str:
 SELECT CAST(attribute AS INT) AS attribute, CAST(z AS BIGINT) AS mask FROM per p WHERE NOT EXISTS (SELECT 1 FROM per q WHERE q.attribute = p.attribute AND q.z <> p.z AND (p.z & q.z) = p.z)"""
 
 
-def dataset_redundancy(name: str) -> str:
+def single_fds(name: str, columns: Sequence[str]) -> str:
+    """Minimal dependencies with at most one attribute on the left, for relations of any width: values side by side in long form."""
+    cells = " UNION ALL ".join(f"SELECT rn, {i} AS i, '{c}' AS name, CAST({c} AS VARCHAR) AS v FROM numbered" for i, c in enumerate(columns))
+    return f"""WITH numbered AS (SELECT *, row_number() OVER () AS rn FROM ({duckdb_sql(name)}) AS given), cells AS MATERIALIZED ({cells}),
+constant AS (SELECT name FROM cells GROUP BY name HAVING count(DISTINCT v) = 1),
+per AS (SELECT a.name AS lhs, b.name AS rhs, a.v, min(b.v) = max(b.v) AS same FROM cells a JOIN cells b ON a.rn = b.rn AND a.i <> b.i GROUP BY 1, 2, 3),
+held AS (SELECT lhs, rhs FROM per GROUP BY 1, 2 HAVING bool_and(same))
+SELECT lhs, rhs, 1::BIGINT AS lhs_size FROM held WHERE rhs NOT IN (SELECT name FROM constant) UNION ALL SELECT '', name, 0::BIGINT FROM constant"""
+
+
+def dataset_redundancy(name: str, null_policy: str = "eq") -> str:
     """Cells forced by some dependency, by comparing all row pairs: one agrees with another row on Z, and Z without its attribute determines it."""
     columns = COLUMNS[name]
     n = len(columns)
-    filled = "CASE i " + " ".join(f"WHEN {i} THEN c{i} IS NOT NULL" for i in range(n)) + " END"
-    return f"""WITH {pair_ctes(name)}, zs AS (SELECT DISTINCT z FROM pairs),
+    there = (lambda i: f"c{i} IS NOT NULL") if null_policy == "eq" else (lambda i: f"c{i} NOT LIKE 'null of row %'")
+    filled = "CASE i " + " ".join(f"WHEN {i} THEN {there(i)}" for i in range(n)) + " END"
+    return f"""WITH {pair_ctes(name, null_policy=null_policy)}, zs AS (SELECT DISTINCT z FROM pairs),
 forced AS (SELECT z, names.i FROM zs, names JOIN card big ON big.m = zs.z JOIN card small ON small.m = zs.z - (1 << names.i) WHERE (z >> names.i) & 1 = 1 AND big.card = small.card),
 cells AS (SELECT a AS rn, i FROM pairs JOIN forced USING (z) UNION SELECT b, i FROM pairs JOIN forced USING (z)),
 counted AS (SELECT count(*) AS red_with_null, count(*) FILTER ({filled}) AS red FROM cells JOIN rows_ USING (rn)), total AS (SELECT count(*) * {n} AS n_values FROM rel)

@@ -55,6 +55,13 @@ FIXTURES["lineitem_1000r"] = lineitem_rows(1000)
 FIXTURES["lineitem_11c"] = f"SELECT {', '.join(LINE_COLUMNS)} FROM {{lineitem}}"
 
 
+#: More columns than one mask word holds: remainders and products of a key, a constant, and the key again.
+WIDE_66 = ("k", "again", "one", *(f"m{i}" for i in range(2, 41)), *(f"q{i}" for i in range(2, 26)))
+FIXTURES["wide_66"] = (
+    "SELECT p_partkey AS k, p_partkey + 1 AS again, 1 AS one, " + ", ".join(f"p_partkey % {i} AS m{i}" for i in range(2, 41)) + ", " + ", ".join(f"CAST(floor(p_partkey / {i}) AS INT) AS q{i}" for i in range(2, 26)) + " FROM {part}"
+)
+
+
 def fixture_sql(name: str) -> str:
     """The SELECT of a derived relation, a base table, or a statement given as such."""
     if name in FIXTURES:

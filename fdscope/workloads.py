@@ -14,11 +14,11 @@ from fdscope.functions.attrset import code, mask_from_names, names_of
 from fdscope.operators import cover, induction, measures, rank
 from fdscope.plans import agree, partition, validate
 from fdscope.plans.relation import NULLS, RID, Relation, encode, incompleteness
-from fdscope.sources.tables import LINE_COLUMNS, fixture, lineitem_rows, orders_rows
+from fdscope.sources.tables import LINE_COLUMNS, WIDE_66, fixture, lineitem_rows, orders_rows
 
 Query = Callable[[SparkSession, str], DataFrame]
 
-#: Relations for which every scalable algorithm is run, those for the dynamic one only, and small ones for row pairs too.
+#: Relations for which every scalable algorithm is run (MAIN: with more workloads on them), and small ones for row pairs too.
 MAIN = ("orders", "part", "lineitem_8c", "customer_geo", "docs_labels")
 MORE = ("region", "nation", "customer", "supplier", "events", "labels", "documents_5c", "conversations_4c", "order_calendar", "events_flat")
 SMALL = ("supplier", "labels", "conversations_4c", "docs_labels", "lineitem_1000r")
@@ -377,9 +377,9 @@ def _all_queries() -> dict[str, tuple[Query, str | None]]:
     out: dict[str, tuple[Query, str | None]] = {}
     for t in (*MAIN, *MORE, "star_12c", "lineitem_1000r", "short_lhs"):
         out[f"fd_dynamic_{t}"] = fd_query(t, "dynamic_hybrid"), oracles.fd_list(t)
-    # CUBE over 11 columns of the whole table is beyond DuckDB's memory; the same columns are compared on lineitem_1000r
-    out["fd_dynamic_lineitem_11c"] = fd_query("lineitem_11c", "dynamic_hybrid"), None
-    for t in MAIN:
+    out["fd_dynamic_lineitem_11c"] = fd_query("lineitem_11c", "dynamic_hybrid"), oracles.fd_list("lineitem_11c")
+    out["fd_dynamic_wide_66"] = fd_query("wide_66", "dynamic_hybrid", max_lhs=1), oracles.single_fds("wide_66", WIDE_66)
+    for t in (*MAIN, *MORE):
         out[f"fd_sampled_{t}"] = fd_query(t, "sampled_hybrid"), oracles.fd_list(t)
         out[f"fd_lattice_{t}"] = fd_query(t, "lattice"), oracles.fd_list(t)
     for t in SMALL:
@@ -418,7 +418,7 @@ def _all_queries() -> dict[str, tuple[Query, str | None]]:
         out[f"red_for_column_{t}"] = (lambda s, d, t=t, c=c: rank.for_column(_ranked_rows(s, d, t), c)), oracles.for_column(t, c)
     out["red_curve_orders"] = _curve, oracles.curve(CURVE_ROWS, oracles.COLUMNS["orders_nullable"], rank.EDGES)
     out["red_single"] = _single, _single_sql()
-    out["red_dataset_neq"] = _null_red, None
+    out["red_dataset_neq"] = _null_red, f"SELECT n_values, red FROM ({oracles.dataset_redundancy('docs_labels', 'neq')}) AS whole"
     out["red_cells_customer_geo"] = _cells, CELLS_SQL
     out["red_keys_orders"] = _keys, KEYS_SQL
     out["op_bcnf"] = _bcnf, None
