@@ -227,3 +227,79 @@ def test_fragments_and_choice(spark):
     assert local_fds([[1, 1, 2], [3, 3, 4]], 2, ["x", "y"]) == [("x", "y", 1), ("y", "x", 1)]
     assert names_of(0b101, ["p", "q", "r"]) == "p,r"
     assert measures.pir(10, 4) == pytest.approx(0.6) and measures.mir(10, 4) == pytest.approx(0.6)
+
+
+def test_times_without_a_zone_in_a_zone_with_gaps(spark):
+    zone = spark.conf.get("spark.sql.session.timeZone")
+    try:
+        spark.conf.set("spark.sql.session.timeZone", "America/New_York")
+        df = spark.sql("SELECT * FROM VALUES (timestamp_ntz'2024-03-10 02:30:00', 1), (timestamp_ntz'2024-03-10 03:30:00', 2), (timestamp_ntz'2024-03-10 03:30:00.000001', 3), (timestamp_ntz'1969-12-31 23:59:59.5', 4) AS t(ts, v)")
+        rel = encode(df)
+        assert len({r.c0 for r in rel.df.collect()}) == 4
+        assert (0b01, 1) in hybrid.dynamic(rel).fds
+    finally:
+        spark.conf.set("spark.sql.session.timeZone", zone)
+
+
+def test_cut_searches_say_so(spark):
+    rel = encode(frame(spark, random_table(1, 5, 14, 4, False), 5))
+    want = hybrid.dynamic(rel)
+    deepest = max(lhs.bit_count() for lhs, _ in want.fds)
+    for name in ("dynamic_hybrid", "sampled_hybrid", "lattice"):
+        for most in (0, 1, deepest):
+            found = discover(rel, name, max_lhs=most)
+            assert found.fds == [f for f in want.fds if f[0].bit_count() <= most]
+            assert found.complete or most < 5
+        assert not discover(rel, name, max_lhs=0).complete and discover(rel, name).complete
+
+
+def test_hashes_that_clash_are_not_taken(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from fdscope.plans import relation
+
+    df = spark.createDataFrame([(f"a long value {i % 7}", i) for i in range(20)], "s string, i int")
+    monkeypatch.setattr(relation, "hashed_code", lambda c, seed: F.lit(5).cast("long"))
+    rel = encode(df)
+    assert rel.kinds == ["dense", "native"] and sorted({r.c0 for r in rel.df.collect()}) == list(range(1, 8))
+
+
+def test_chance_collisions_of_the_sieve(spark, monkeypatch):
+    """With a hash of two values nearly all classes share one; verdicts stay exact."""
+    from fdscope.plans import partition
+
+    rows = random_table(7, 4, 40, 3, False)
+    rel = encode(frame(spark, rows, 4))
+    truth = set(brute_fds(rows, 4))
+    plain = partition.combined
+    monkeypatch.setattr(validate, "combined", lambda mask, which="h": f"(({plain(mask, which)}) & 1)")
+    for v in validate.candidates(rel, [(m, 15 & ~m) for m in (0b0001, 0b0011, 0b0110, 0b0111, 0b1110)]):
+        for a in bits(v.rhs):
+            assert any(b == a and s & ~v.lhs == 0 for s, b in truth) != bool(v.invalid >> a & 1)
+
+
+def test_more_columns_than_one_mask_word(spark):
+    n = 70
+    rows = [tuple((r * (i + 1)) % (2 + i % 5) for i in range(n - 1)) + (r,) for r in range(12)]
+    rel = encode(frame(spark, rows, n))
+    assert rel.null_words == ["_nulls", "_nulls_1"]
+    found = {f for f in discover(rel, "agree_sorted").fds if f[0].bit_count() <= 1}
+    assert set(discover(rel, max_lhs=1).fds) == found and (1 << n - 1, 0) in found
+    assert rank.dataset_redundancy(rel, [(1, 1 << 65)]).first().red == 12
+
+
+def test_worked_examples():
+    # a new left side shares the path that is there; what is below the controlled level takes over its id
+    tree = FDTree(6)
+    tree.add(0b000011, 0b000100)
+    tree.root.children[0].children[1].id = 9
+    made = tree.add(0b001011, 0b000100, 2)
+    assert made.id == 9 and made.path == 0b001011 and tree.add(0b100000, 1, 2).id == 6
+    # one non-dependency against one right side gives one longer left side an outside attribute; against two it also gives each the other
+    tree = FDTree(4)
+    tree.add(0b0001, 0b0010)
+    assert induction.synergized(tree, 0b0001, 0b1110) == 1 and tree.fds() == [(0b0101, 0b0010), (0b1001, 0b0010)]
+    tree = FDTree(4)
+    tree.add(0b0001, 0b0110)
+    assert induction.synergized(tree, 0b0001, 0b1110) == 2
+    assert tree.fds() == [(0b0011, 0b0100), (0b0101, 0b0010), (0b1001, 0b0110)]
