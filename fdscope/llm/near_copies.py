@@ -115,7 +115,8 @@ def _meeting(low: np.ndarray, spent: np.ndarray, rest: int, at_once: int) -> Ite
 
 
 def links_in_slice(subs: np.ndarray, ids: np.ndarray, lead: int, value: int, at_once: int = SLICE_VARIANTS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Of the ids whose fingerprints have a variant in common that begins with the bits of `value`: each with the smallest that it meets, and the smallest of its cluster."""
+    """Of the ids whose fingerprints have a variant in common that begins with the bits of `value`: each with the smallest that it meets, and the smallest of its cluster. Every
+    fingerprint that meets another is named, by its smallest id, with at most one link an id."""
     rest = TABLE_BITS - lead
     order = np.lexsort((ids, subs))
     subs, ids = subs[order], ids[order]
@@ -133,8 +134,11 @@ def links_in_slice(subs: np.ndarray, ids: np.ndarray, lead: int, value: int, at_
         left.append(o[head[~opens]])
         right.append(o[~opens])
     b, a = np.unique(np.stack([np.concatenate(right), np.concatenate(left)]), axis=1)
-    smallest = np.concatenate([[True], b[1:] != b[:-1]])[: len(b)]
-    return a[smallest], b[smallest], clusters(a, b)[smallest]
+    chosen = np.concatenate([[True], b[1:] != b[:-1]])[: len(b)]
+    # whose holders all meet a smaller one, and who meets no smaller one itself, is named by its first link
+    left_out = np.flatnonzero(~np.isin(a, np.concatenate([a[chosen], b[chosen]])))
+    chosen[left_out[np.unique(a[left_out], return_index=True)[1]]] = True
+    return a[chosen], b[chosen], clusters(a, b)[chosen]
 
 
 def clusters(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -317,10 +321,13 @@ def pairs_by_sets(sketches: DataFrame, sets: Callable[[DataFrame], DataFrame]) -
     found = staged(verified(first, sets))
     roots = staged(simhash_ball.connected(found).withColumnRenamed("node", "doc_id"))
     # where a cluster ended in one component, nothing is left to compare
-    members = met.select("place", "cluster", F.explode(F.array("a", "b")).alias("doc_id")).distinct().join(roots, "doc_id", "left")
+    members = staged(met.select("place", "cluster", F.explode(F.array("a", "b")).alias("doc_id")).distinct().join(roots, "doc_id", "left"))
     root = F.coalesce("root", "doc_id")
     open_ = members.groupBy("place", "cluster").agg(F.min(root).alias("least"), F.max(root).alias("most")).where("least <> most").select("place", "cluster")
-    apart = members.join(open_, ["place", "cluster"]).select("doc_id").distinct()
+    apart = staged(members.join(open_, ["place", "cluster"]).select("doc_id").distinct())
+    for _ in range(2):  # a text stands for those of equal fingerprint, who are named beside it in one place only: on either side of a meeting one step leads there
+        touched = members.join(apart, "doc_id").select("place", "cluster").distinct()
+        apart = staged(members.join(touched, ["place", "cluster"]).select("doc_id").distinct())
     again = staged(rows.join(apart, "doc_id").join(roots, "doc_id", "left").select("doc_id", "sketch", F.coalesce("root", "doc_id").alias("root")))
     rest = staged(candidates(again, lead).join(first, ["a", "b"], "left_anti"))
     return found.union(verified(rest, sets))

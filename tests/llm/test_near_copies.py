@@ -85,6 +85,20 @@ def test_slices_give_the_same_links():
         assert whole == cut
 
 
+def test_links_name_all_that_meet():
+    rng = np.random.default_rng(12)
+    base = rng.integers(0, 1 << 32, 60)
+    subs = np.unique(np.concatenate([base, *(base ^ (1 << rng.integers(0, 32, 60)) ^ (1 << rng.integers(0, 32, 60)) for _ in range(6))]))
+    ids = rng.permutation(len(subs))
+    for value in range(16):
+        met = {(min(p), max(p)) for x, y in near_copies.pairs_in_slice(subs, ids, ids, 4, value) for p in zip(x.tolist(), y.tolist(), strict=True)}
+        a, b, cluster = near_copies.links_in_slice(subs, ids, 4, value)
+        assert set(zip(a.tolist(), b.tolist(), strict=True)) <= met
+        assert {*a.tolist(), *b.tolist()} == {i for p in met for i in p} and len(a) <= len({*a.tolist(), *b.tolist()})
+        place = {i: c for x in (a, b) for i, c in zip(x.tolist(), cluster.tolist(), strict=True)}
+        assert all(place[x] == place[y] for x, y in met) and all(c <= i for i, c in place.items())
+
+
 def test_similarity_is_exact(spark):
     a, b = "a b c d e f g h", "a b c d e f g x"
     sets = {r.doc_id: r.shingles for r in near_copies.with_shingles(spark.createDataFrame([(1, a), (2, b), (3, None)], "doc_id long, text string")).collect()}
