@@ -8,7 +8,7 @@ with probability 0.12, in some table with 0.95, and more above.
 Pairs that meet are verified: first on their sketches, then exactly, by the Jaccard similarity of their shingle sets. Two holders of a variant may
 both be unlike its smallest holder and yet near copies of each other, or one like it and the other not, so there are two passes. In the first, each text is paired in each
 place with the smallest that it meets there: at most one pair a text and place, which joins most groups. Texts of a place that are connected by meeting are its clusters. The
-second pass takes the texts of clusters that did not end in one component. They travel with their sketches, and all holders of different components are compared where they meet; only pairs whose sketches are alike leave the place. So every two that meet are
+second pass takes the clusters that did not end in one component. Their texts travel with their sketches to the places of these clusters only, and all holders of different components are compared where they meet; only pairs whose sketches are alike leave the place. So every two that meet are
 in one component or have been compared, while what is shuffled grows with the texts, not with the pairs. Comparisons of texts that stay unlike grow with the square
 of those that share a variant. Chance links are 6e-8 of all pairs of distinct texts a table; they end at the sketch comparison. Beyond some hundred million distinct
 texts, take wider tables.
@@ -200,17 +200,33 @@ def pairs_in_slice(
         at = end
 
 
+def _equal(subs: np.ndarray, ids: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Whether the fingerprints of a and b are the same."""
+    order = np.argsort(ids)
+    at = lambda x: subs[order[np.searchsorted(ids, x, sorter=order)]]
+    return at(a) == at(b)
+
+
 def _packed(values: np.ndarray, bounds: np.ndarray) -> pa.Array:
     """Binaries that hold the values between neighbouring bounds."""
     offsets = (bounds * values.itemsize).astype(np.int32)
     return pa.Array.from_buffers(pa.binary(), len(bounds) - 1, [None, pa.py_buffer(offsets), pa.py_buffer(np.ascontiguousarray(values))])
 
 
+def _by_place(places: np.ndarray, subs: np.ndarray, ids: np.ndarray) -> pa.RecordBatch:
+    """One row a place, with the fingerprints and the carried words of those that go there."""
+    order = np.argsort(places, kind="stable")
+    cuts = np.flatnonzero(np.diff(places[order], prepend=-1))
+    packed = [_packed(v, np.append(cuts, len(order)) * (v.size // max(1, len(v)))) for v in (subs[order], ids[order])]
+    return pa.RecordBatch.from_arrays([pa.array(places[order[cuts]].astype(np.int32)), *packed], ["place", "subs", "ids"])
+
+
 def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
-    """a, b (a < b): pairs that meet in some table. sketches: doc_id, sketch, and for the second pass root, the component of the row.
+    """a, b (a < b): pairs that meet in some table. sketches: doc_id, sketch, and for the second pass root, the component of the row, and the
+    places it goes to.
 
-    Without root each row is paired with the smallest that it meets in a place, and place and cluster are told. With it all rows that meet, are of different components
-    and have sketches that are alike are paired."""
+    Without root each row goes to all its places and is paired with the smallest that it meets in each; place, cluster and whether the fingerprints are equal are told. With it all rows
+    that meet, are of different components and have sketches that are alike are paired."""
     second = "root" in sketches.columns
     carried = ["doc_id", "root"] if second else ["doc_id"]
     masks = [int(m) for m in simhash_ball.flips(lead, TABLE_RADIUS // 2)]
@@ -224,14 +240,14 @@ def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
                 subs = words.view(np.uint32).reshape(len(ids), TABLES)
                 if second:
                     ids = np.concatenate([ids, words.reshape(len(ids), SKETCH_WORDS)], axis=1)
+                    places = batch.column("places").flatten().to_numpy(zero_copy_only=False).astype(np.int64)
+                    row = np.repeat(np.arange(len(ids)), batch.column("places").value_lengths().to_numpy(zero_copy_only=False))
+                    yield _by_place(places, subs[row, places >> lead], ids[row])
+                    continue
                 for t in range(TABLES):
                     own = subs[:, t].astype(np.int64) >> (TABLE_BITS - lead)
                     places = np.concatenate([t << lead | own ^ m for m in masks])
-                    order = np.argsort(places, kind="stable")
-                    cuts = np.flatnonzero(np.diff(places[order], prepend=-1))
-                    row = order % len(ids)
-                    packed = [_packed(v, np.append(cuts, len(order)) * (v.size // len(v))) for v in (subs[row, t], ids[row])]
-                    yield pa.RecordBatch.from_arrays([pa.array(places[order[cuts]].astype(np.int32)), *packed], ["place", "subs", "ids"])
+                    yield _by_place(places, np.tile(subs[:, t], len(masks)), np.tile(ids, (len(masks), 1)))
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def close(place: int, held: list[tuple[np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
@@ -242,7 +258,8 @@ def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
                 return
             a, b, cluster = links_in_slice(subs, ids[:, 0], lead, value)
             if len(a):
-                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(np.full(len(a), place, np.int32)), pa.array(cluster)], ["a", "b", "place", "cluster"])
+                told = [pa.array(np.full(len(a), place, np.int32)), pa.array(cluster), pa.array(_equal(subs, ids[:, 0], a, b))]
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), *told], ["a", "b", "place", "cluster", "equal"])
 
         current, held = None, []
         for batch in batches:
@@ -261,8 +278,8 @@ def candidates(sketches: DataFrame, lead: int = 4) -> DataFrame:
             yield from close(int(current), held)
         release_unused()
 
-    sent = sketches.select(*carried, "sketch").mapInArrow(spread, "place int, subs binary, ids binary")
-    met = sent.repartition(partitions(sketches.sparkSession), "place").sortWithinPartitions("place").mapInArrow(meet, "a long, b long" + ", place int, cluster long" * (not second))
+    sent = sketches.select(*carried, "sketch", *["places"] * second).mapInArrow(spread, "place int, subs binary, ids binary")
+    met = sent.repartition(partitions(sketches.sparkSession), "place").sortWithinPartitions("place").mapInArrow(meet, "a long, b long" + ", place int, cluster long, equal boolean" * (not second))
     if not second:
         return met
     return met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
@@ -309,6 +326,21 @@ def near_pairs(sketches: DataFrame, docs: DataFrame) -> DataFrame:
     return pairs_by_sets(sketches, lambda ids: sets_of(docs, ids))
 
 
+def unsettled(met: DataFrame, roots: DataFrame, lead: int) -> DataFrame:
+    """doc_id, places: where each text has to be compared again, for what it may meet there is not all of one component.
+
+    Texts of equal fingerprint are named in its own place; elsewhere the smallest of them, `rep`, stands for all."""
+    named = F.explode(F.array(F.struct(F.col("a").alias("doc_id"), F.col("a").alias("rep")), F.struct(F.col("b").alias("doc_id"), F.when(F.col("equal"), F.col("a")).otherwise(F.col("b")).alias("rep"))))
+    members = met.select("place", "cluster", named.alias("m")).select("place", "cluster", "m.*").distinct().join(roots, "doc_id", "left")
+    members = staged(members.select("place", F.shiftright("place", lead).alias("table"), "cluster", "doc_id", "rep", F.coalesce("root", "doc_id").alias("root")))
+    apart = lambda *by: members.groupBy(*by).agg(F.min("root").alias("least"), F.max("root").alias("most")).where("least <> most").select(*by)
+    open_ = apart("place", "cluster").union(members.join(apart("table", "rep"), ["table", "rep"]).select("place", "cluster")).distinct()
+    reps = staged(members.join(open_, ["place", "cluster"]).select("place", "table", "rep").distinct())
+    others = members.where("doc_id <> rep").select("table", "rep", "doc_id")
+    wanted = reps.select("place", F.col("rep").alias("doc_id")).union(reps.join(others, ["table", "rep"]).select("place", "doc_id"))
+    return wanted.groupBy("doc_id").agg(F.collect_set("place").alias("places"))
+
+
 def pairs_by_sets(sketches: DataFrame, sets: Callable[[DataFrame], DataFrame]) -> DataFrame:
     rows = staged(sketches.where("doc_id is not null and sketch is not null"))
     lead = min(TABLE_BITS - 8, simhash_ball.leading_bits(rows.count(), TABLE_RADIUS, least=4))
@@ -320,15 +352,7 @@ def pairs_by_sets(sketches: DataFrame, sets: Callable[[DataFrame], DataFrame]) -
     first = staged(pairs.join(side("a"), "a").join(side("b"), "b").where(differing <= MOST_BITS).select("a", "b").distinct())
     found = staged(verified(first, sets))
     roots = staged(simhash_ball.connected(found).withColumnRenamed("node", "doc_id"))
-    # where a cluster ended in one component, nothing is left to compare
-    members = staged(met.select("place", "cluster", F.explode(F.array("a", "b")).alias("doc_id")).distinct().join(roots, "doc_id", "left"))
-    root = F.coalesce("root", "doc_id")
-    open_ = members.groupBy("place", "cluster").agg(F.min(root).alias("least"), F.max(root).alias("most")).where("least <> most").select("place", "cluster")
-    apart = staged(members.join(open_, ["place", "cluster"]).select("doc_id").distinct())
-    for _ in range(2):  # a text stands for those of equal fingerprint, who are named beside it in one place only: on either side of a meeting one step leads there
-        touched = members.join(apart, "doc_id").select("place", "cluster").distinct()
-        apart = staged(members.join(touched, ["place", "cluster"]).select("doc_id").distinct())
-    again = staged(rows.join(apart, "doc_id").join(roots, "doc_id", "left").select("doc_id", "sketch", F.coalesce("root", "doc_id").alias("root")))
+    again = staged(rows.join(unsettled(met, roots, lead), "doc_id").join(roots, "doc_id", "left").select("doc_id", "sketch", "places", F.coalesce("root", "doc_id").alias("root")))
     rest = staged(candidates(again, lead).join(first, ["a", "b"], "left_anti"))
     return found.union(verified(rest, sets))
 

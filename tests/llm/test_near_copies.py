@@ -194,3 +194,31 @@ def test_near_copy_of_a_member_that_is_not_the_smallest(spark, monkeypatch):
     monkeypatch.setattr(near_copies, "with_sketches", marked)
     docs = spark.createDataFrame([(d, t, "x", 1) for d, t in joined.items()], SCHEMA)
     assert sorted(r.doc_id for r in near_copies.one_of_each_group(docs).collect()) == [11, 16]
+
+
+def test_unsettled_places_hold_all_that_meet(spark):
+    """Whatever two meet and are of different components meet again in a place that both go to; texts of settled clusters go nowhere."""
+    rng = np.random.default_rng(4)
+    base = rng.integers(0, 1 << 32, (40, near_copies.TABLES), dtype=np.uint32)
+    words = np.concatenate([base, base, base, base])
+    for row in words[80:]:  # of each base two rows are equal, two have some tables of their own and some that differ in a bit or two
+        row[:12] = rng.integers(0, 1 << 32, 12, dtype=np.uint32)
+        row[12:18] ^= np.uint32(1) << rng.integers(0, 32, 6, dtype=np.uint32)
+        row[15:18] ^= np.uint32(1) << rng.integers(0, 32, 3, dtype=np.uint32)
+    roots = {d: (d % 40 if d % 40 < 20 else int(rng.choice([d, d % 40]))) for d in range(len(words))}
+    rows = spark.createDataFrame([(d, w.view(np.int64).tolist()) for d, w in enumerate(words)], "doc_id long, sketch array<long>")
+    lead = 4
+    met = near_copies.candidates(rows, lead).persist()
+    got = {r.doc_id: set(r.places) for r in near_copies.unsettled(met, spark.createDataFrame(list(roots.items()), "doc_id long, root long"), lead).collect()}
+    met.unpersist()
+    wanted = 0
+    for x, y in itertools.combinations(range(len(words)), 2):
+        for t in np.flatnonzero(np.bitwise_count(words[x] ^ words[y]) <= near_copies.TABLE_RADIUS):
+            if roots[x] != roots[y]:
+                wanted += 1
+                shared = got[x] & got[y]
+                own = [int(w[t]) for w in (words[x], words[y])]
+                apart = own[0] ^ own[1]
+                variants = [v for v in (own[0] ^ (apart & -apart), own[0], own[1]) if all((v ^ w).bit_count() <= 1 for w in own)]
+                assert any(int(t) << lead | v >> (near_copies.TABLE_BITS - lead) in shared for v in variants)
+    assert wanted > 500 and not any(d % 40 < 20 for d in got)
