@@ -163,12 +163,15 @@ def pairs_in_slice(
     """All pairs of ids of different groups whose fingerprints have a variant in common that begins with the bits of `value`, in pieces of bounded size; with
     sketches (a row of words per id) those whose sketches are alike."""
     rest = TABLE_BITS - lead
-    order = np.lexsort((ids, subs))
+    order = np.lexsort((ids, groups, subs))
     subs, ids, groups = subs[order], ids[order], groups[order]
     sketches = sketches[order] if sketches is not None else None
-    begins = np.flatnonzero(np.concatenate([[True], subs[1:] != subs[:-1]]))
-    held = np.diff(np.append(begins, len(subs)))
-    least, most = np.minimum.reduceat(groups, begins), np.maximum.reduceat(groups, begins)
+    other = np.concatenate([[True], subs[1:] != subs[:-1]])
+    units = np.flatnonzero(other | np.concatenate([[True], groups[1:] != groups[:-1]]))  # one a fingerprint and group
+    size, of = np.diff(np.append(units, len(subs))), groups[units]
+    begins, firsts = np.flatnonzero(other), np.flatnonzero(other[units])
+    held = np.diff(np.append(firsts, len(units)))
+    least, most = of[firsts], of[firsts + held - 1]
     fps = subs[begins]
     own = np.flatnonzero(((fps >> rest) == value) & (held > 1))
     met = [np.stack([own, own])]
@@ -180,24 +183,38 @@ def pairs_in_slice(
             met.append(np.unique(np.stack([o[same], o[same + step]]), axis=1))
     x, y = np.unique(np.concatenate(met, axis=1), axis=1)
     open_ = np.minimum(least[x], least[y]) != np.maximum(most[x], most[y])
-    x, y = x[open_], y[open_]
-    rows = np.repeat(np.arange(len(x)), held[x])  # one for each holder of the first fingerprint
-    holder = np.arange(len(rows)) - np.repeat(np.cumsum(held[x]) - held[x], held[x]) + begins[x][rows]
-    reach = np.cumsum(held[y][rows])
-    at = 0
-    while at < len(rows):
-        end = max(at + 1, int(np.searchsorted(reach, (reach[at - 1] if at else 0) + min(SLICE_PAIRS, at_once // 4), side="right")))
-        n, p = held[y][rows[at:end]], holder[at:end]
-        left = np.repeat(p, n)
-        right = np.arange(len(left)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(begins[y][rows[at:end]], n)
-        apart = (groups[left] != groups[right]) & ((subs[left] != subs[right]) | (left < right))
-        left, right = left[apart], right[apart]
-        if sketches is not None and len(left):
-            alike = np.bitwise_count(sketches[left] ^ sketches[right]).sum(axis=1, dtype=np.int64) <= MOST_BITS
-            left, right = left[alike], right[alike]
-        if len(left):
-            yield ids[left], ids[right]
-        at = end
+    at_most = max(1, min(SLICE_PAIRS, at_once // 4))
+    for one, two in _products(firsts, held, x[open_], y[open_], at_most):
+        apart = (of[one] != of[two]) & ((subs[units[one]] != subs[units[two]]) | (one < two))
+        for left, right in _products(units, size, one[apart], two[apart], at_most):
+            if sketches is not None:
+                alike = np.bitwise_count(sketches[left] ^ sketches[right]).sum(axis=1, dtype=np.int64) <= MOST_BITS
+                left, right = left[alike], right[alike]
+            if len(left):
+                yield ids[left], ids[right]
+
+
+def _products(begins: np.ndarray, held: np.ndarray, x: np.ndarray, y: np.ndarray, most: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Each member of x[i] with each of y[i], in pieces of about `most`; a group g has held[g] members from begins[g] on."""
+
+    def pieces(counts: np.ndarray) -> Iterator[tuple[int, int]]:
+        reach, at = np.cumsum(counts), 0
+        while at < len(counts):
+            end = max(at + 1, int(np.searchsorted(reach, (reach[at - 1] if at else 0) + most, side="right")))
+            yield at, end
+            at = end
+
+    def members(groups: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        n = held[groups]
+        row = np.repeat(np.arange(len(groups)), n)
+        return row, np.arange(len(row)) - (np.cumsum(n) - n)[row] + begins[groups][row]
+
+    for at, end in pieces(held[x]):
+        row, left = members(x[at:end])
+        right_of = y[at:end][row]
+        for begin, stop in pieces(held[right_of]):
+            at_left, right = members(right_of[begin:stop])
+            yield left[begin:stop][at_left], right
 
 
 def _equal(subs: np.ndarray, ids: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
