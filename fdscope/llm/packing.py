@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from fdscope.llm.common import partitions, slices, staged, table, whole_text
+from fdscope.llm.common import partitions, releasing, slices, staged, table, whole_text
 
 VOCABULARY = "byte_bpe_50k.json"
 END_ID = 0
@@ -186,7 +186,7 @@ def cut_documents(docs: DataFrame, row: int = ROW_TOKENS, path: str | None = Non
                 yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out.values(), types, strict=True)], list(out))
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text"))
-    return rows.mapInArrow(run, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long" + ", ids binary" * with_ids)
+    return rows.mapInArrow(releasing(run), "doc_id long, start long, length long, ids_crc32 long, doc_tokens long" + ", ids binary" * with_ids)
 
 
 def bucketed(pieces: DataFrame, salts: int = SALTS) -> DataFrame:

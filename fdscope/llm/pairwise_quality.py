@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fdscope.llm.common import slices, table, unused, whole_text
+from fdscope.llm.common import releasing, slices, table, unused, whole_text
 
 SAMPLE_ROWS = 20_000
 PAIRS = 60_000
@@ -150,7 +150,7 @@ def learn(docs: DataFrame, labels: DataFrame, most: int = SAMPLE_ROWS) -> Model
                 x = features(part.column("text").cast(pa.binary()).to_pylist())
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("label"), pa.array(list(x))], ["doc_id", "label", "x"])
 
-    rows = sample.mapInArrow(run, f"doc_id {dict(docs.dtypes)['doc_id']}, label boolean, x array<double>").collect()  # a bounded sample
+    rows = sample.mapInArrow(releasing(run), f"doc_id {dict(docs.dtypes)['doc_id']}, label boolean, x array<double>").collect()  # a bounded sample
     rows.sort(key=lambda r: (r.doc_id, r.label, r.x))
     if not rows:
         return None
@@ -183,7 +183,7 @@ def _scored(rows: DataFrame, model: Model | None, names: list[str], score_name:
                 score = model.scores(features(texts)) if model else np.full(len(texts), 0.5)
                 yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(score), pa.array((score >= THRESHOLD).astype(np.int32))], [*names, score_name, predicted_name])
 
-    return rows.mapInArrow(run, rows.select(*names).schema.add(score_name, "double").add(predicted_name, "integer"))
+    return rows.mapInArrow(releasing(run), rows.select(*names).schema.add(score_name, "double").add(predicted_name, "integer"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fdscope.llm.common import partitions, slices, staged, table, unused, whole_text
+from fdscope.llm.common import partitions, releasing, slices, staged, table, unused, whole_text
 
 BITS = 64
 RADIUS = 4
@@ -78,7 +78,7 @@ def with_fingerprints(docs: DataFrame, words: int = SHINGLE_WORDS, seed: int = S
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(fps)], ["doc_id", "fp"])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text"))
-    return rows.mapInArrow(run, "doc_id long, fp long")
+    return rows.mapInArrow(releasing(run), "doc_id long, fp long")
 
 
 def flips(bits: int, most: int) -> np.ndarray:
@@ -230,7 +230,7 @@ def ball_links(distinct: DataFrame, radius: int = RADIUS, lead: int = 8) -> Data
         if held:
             yield from close(int(current), held)
 
-    return met.mapInArrow(run, "a long, b long")
+    return met.mapInArrow(releasing(run), "a long, b long")
 
 
 def connected(links: DataFrame, most_rounds: int = 60) -> DataFrame:

@@ -29,7 +29,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fdscope.llm.common import partitions, slices, staged, table, whole_text
+from fdscope.llm.common import partitions, releasing, slices, staged, table, whole_text
 
 WINDOW = 100
 GRAM = 32
@@ -499,12 +499,12 @@ def with_repeats(docs: DataFrame) -> DataFrame:
 def _repeats_of(tagged: DataFrame) -> DataFrame:
     n = partitions(tagged.sparkSession)
     named = tagged.select(F.col("_order").alias("doc_id"), F.col("_tag").alias("tag"), whole_text().alias("text"))
-    runs = named.mapInArrow(_emit_runs, RUNS).repartition(n, "dealt").sortWithinPartitions("dealt")
-    candidates = runs.mapInArrow(_repeated_runs, "doc_id long, tag long, first long")
+    runs = named.mapInArrow(releasing(_emit_runs), RUNS).repartition(n, "dealt").sortWithinPartitions("dealt")
+    candidates = runs.mapInArrow(releasing(_repeated_runs), "doc_id long, tag long, first long")
     by_doc = candidates.groupBy("doc_id", "tag").agg(F.collect_set("first").alias("candidates"))
     fetched = named.join(by_doc, ["doc_id", "tag"])
-    snippets = fetched.mapInArrow(_emit_snippets, SNIPPETS).repartition(n, "dealt").sortWithinPartitions("dealt")
-    repeats = snippets.mapInArrow(_emit_repeats, "doc_id long, tag long, begin long, end long")
+    snippets = fetched.mapInArrow(releasing(_emit_snippets), SNIPPETS).repartition(n, "dealt").sortWithinPartitions("dealt")
+    repeats = snippets.mapInArrow(releasing(_emit_repeats), "doc_id long, tag long, begin long, end long")
     spans = repeats.groupBy("doc_id", "tag").agg(F.collect_set(F.struct("begin", "end")).alias("spans"))
     return named.join(spans, ["doc_id", "tag"], "left")
 
@@ -517,7 +517,7 @@ def digests(found: DataFrame) -> DataFrame:
                 types = [pa.int64()] * 4 + [pa.string()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    return found.select("doc_id", "text", "spans").mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return found.select("doc_id", "text", "spans").mapInArrow(releasing(run), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def _digest(text: bytes, spans: list[dict] | None) -> tuple[int, int, int, str]:
@@ -542,7 +542,7 @@ def without_repeats(docs: DataFrame) -> DataFrame:
                     kept.append(kept_bytes(t, spans).decode())
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("tag"), pa.array(kept, pa.string())], ["doc_id", "tag", "text"])
 
-    cut = found.select("doc_id", "tag", "text", "spans").mapInArrow(run, "doc_id long, tag long, text string").dropDuplicates(["doc_id", "tag"])
+    cut = found.select("doc_id", "tag", "text", "spans").mapInArrow(releasing(run), "doc_id long, tag long, text string").dropDuplicates(["doc_id", "tag"])
     rest = tagged.select("_order", "_tag", "doc_id", *apart.values())
     joined = rest.join(cut.withColumnsRenamed({"doc_id": "_o", "tag": "_t"}), (F.col("_order") == F.col("_o")) & (F.col("_tag") == F.col("_t")))
     return joined.select(*(F.char_length("text").cast(types[c]).alias(c) if c == "n_chars" else F.col(apart.get(c, c)).alias(c) for c in columns))
