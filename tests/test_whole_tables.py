@@ -4,10 +4,14 @@ from __future__ import annotations
 
 import random
 from collections import Counter
+from itertools import combinations
 
 import pytest
 
 from fdscope import oracles, workloads
+from fdscope.discover.api import discover
+from fdscope.plans import agree
+from fdscope.plans.relation import encode
 
 
 @pytest.fixture(scope="module")
@@ -28,3 +32,17 @@ def test_partition_stats_of_all_sets(spark, orders):
         want[mask] = (len(sizes), sum(w >= 2 for w in sizes), sum(w for w in sizes if w >= 2))
     assert found.columns == ["lhs_mask", "ndv", "classes", "size"]
     assert {r.lhs_mask: (r.ndv, r.classes, r["size"]) for r in found.collect()} == want
+
+
+@pytest.mark.parametrize("repeated", [False, True])
+def test_all_pairs_are_counted_beyond_the_rows_that_are_compared(spark, monkeypatch, repeated):
+    rng = random.Random(8)
+    rows = [(n // (1 + repeated), rng.randrange(3) * (not repeated), None if n % 7 < 2 else n % 5, n % 2, 1) for n in range(60)]
+    rel = encode(spark.createDataFrame(rows, "a long, b long, c long, d long, e long"))
+    want = Counter(sum(1 << i for i in range(5) if x[i] == y[i]) for x, y in combinations(rows, 2))
+    compared = {m: discover(rel, m).fds for m in ("agree_classic", "agree_cover", "agree_sorted")}
+    monkeypatch.setattr(agree, "MAX_PAIR_ROWS", 20)
+    assert {r.mask: r.pairs for r in agree.agree_sets(rel).collect()} == {m: c for m, c in want.items() if m != rel.full}
+    for name, fds in compared.items():
+        found = discover(rel, name)
+        assert found.complete and found.fds == fds, name
