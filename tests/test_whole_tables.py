@@ -10,6 +10,7 @@ import pytest
 
 from fdscope import oracles, workloads
 from fdscope.discover.api import discover
+from fdscope.operators import ops
 from fdscope.plans import agree
 from fdscope.plans.relation import encode
 
@@ -46,3 +47,11 @@ def test_all_pairs_are_counted_beyond_the_rows_that_are_compared(spark, monkeypa
     for name, fds in compared.items():
         found = discover(rel, name)
         assert found.complete and found.fds == fds, name
+
+
+def test_cover_difference_reads_both_lists_from_orders(spark, orders):
+    folder, rows = orders
+    f, o = (Counter((str(r[1]), r[5]) for r in rows if r[2] == status) for status in "FO")
+    want = Counter({(*k, "left"): n for k, n in (f - o).items()}) + Counter({(*k, "right"): n for k, n in (o - f).items()})
+    found = ops.QUERIES["op_cover_diff"](spark, folder)
+    assert found.inputFiles() and Counter((r.lhs, int(r.rhs), r.side) for r in found.collect()) == want
