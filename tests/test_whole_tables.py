@@ -11,7 +11,7 @@ import pytest
 from fdscope import oracles, workloads
 from fdscope.discover.api import discover
 from fdscope.operators import ops
-from fdscope.plans import agree
+from fdscope.plans import agree, validate
 from fdscope.plans.relation import encode
 
 
@@ -55,3 +55,32 @@ def test_cover_difference_reads_both_lists_from_orders(spark, orders):
     want = Counter({(*k, "left"): n for k, n in (f - o).items()}) + Counter({(*k, "right"): n for k, n in (o - f).items()})
     found = ops.QUERIES["op_cover_diff"](spark, folder)
     assert found.inputFiles() and Counter((r.lhs, int(r.rhs), r.side) for r in found.collect()) == want
+
+
+def test_candidates_are_tried_on_shares_of_the_rows_first(spark, monkeypatch):
+    rng = random.Random(4)
+    rows = [(n // 2, n // 2 * 3, rng.randrange(4), rng.randrange(3), n % 12 // 4) for n in range(2000)]
+    rel = encode(spark.createDataFrame(rows, "a long, b long, c long, d long, e long"))
+    want = discover(rel, "lattice").fds
+    asked = []
+
+    def seen(rel_, pairs, rows=None, fixed=0):
+        asked.extend(pairs)
+        return real(rel_, pairs, rows, fixed)
+
+    real = validate.candidates
+    monkeypatch.setattr(validate, "candidates", seen)
+    for values in (1 << 30, 100):
+        monkeypatch.setattr(validate, "SHARE_VALUES", values)
+        for name, least in (("lattice", "STAGED_FROM"), ("dynamic_hybrid", "")):
+            asked.clear()
+            monkeypatch.setattr(validate, "SHARE_ROWS", 10)
+            monkeypatch.setattr(validate.staged, "__defaults__", (None, 0, 0, 16))
+            found = discover(rel, name, **({"staged_from": 0} if not least else {}))
+            assert found.complete and found.fds == want
+            if name == "lattice":
+                few = len(asked)
+                monkeypatch.setattr(validate, "SHARE_ROWS", 1 << 30)
+                monkeypatch.setattr(validate.staged, "__defaults__", (None, 0, 1 << 60, 16))
+                asked.clear()
+                assert discover(rel, name).fds == want and few < len(asked)
