@@ -31,3 +31,11 @@ def test_steps_reach_the_whole_table(spark, lines):
     folder, _ = lines
     assert workloads.fixture(spark, folder, workloads.ROW_STEPS["rows_all"]).count() == N
     assert workloads.CURVE_ROWS[0] == "orders_nullable" and "LIMIT" not in workloads._neighbours_sql()
+
+
+def test_neighbour_pairs_sort_one_attribute_at_a_time(spark, lines, monkeypatch):
+    asked = []
+    real = workloads.agree.neighbour_pairs
+    monkeypatch.setattr(workloads.agree, "neighbour_pairs", lambda rel, window=1, columns=None, **k: asked.append(columns) or real(rel, window, columns, **k))
+    workloads.QUERIES["neighbour_pairs"](spark, lines[0])
+    assert asked == [[i] for i in range(len(LINE_COLUMNS))]
