@@ -13,6 +13,7 @@ from fdscope.discover.api import discover
 from fdscope.operators import ops
 from fdscope.plans import agree, validate
 from fdscope.plans.relation import encode
+from fdscope.sources import tables
 
 
 @pytest.fixture(scope="module")
@@ -84,3 +85,16 @@ def test_candidates_are_tried_on_shares_of_the_rows_first(spark, monkeypatch):
                 monkeypatch.setattr(validate.staged, "__defaults__", (None, 0, 1 << 60, 16))
                 asked.clear()
                 assert discover(rel, name).fds == want and few < len(asked)
+
+
+def test_texts_do_not_go_through_the_join_with_labels(spark, tmp_path):
+    texts = ["a", "a", None, "", "long " * 500, "é", "b", "c"]
+    spark.createDataFrame([(n, x, "en", None if n == 3 else "web", n % 3) for n, x in enumerate(texts)], "doc_id long, text string, lang string, source string, n_chars int").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(0, 1, 0), (1, None, 1), (1, 0, 1), (4, 1, None), (99, 1, 1)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    found = tables.fixture(spark, str(tmp_path), "docs_labels")
+    want = spark.sql(tables.FIXTURES["docs_labels"], **{t: tables.table(spark, str(tmp_path), t) for t in ("documents", "labels")})
+    assert found.schema == want.schema and Counter(found.collect()) == Counter(want.collect())
+    join = found._jdf.queryExecution().optimizedPlan()
+    while "Join" not in join.nodeName():
+        join = join.children().head()
+    assert "text_md5#" in join.output().mkString(" ") and " text#" not in f" {join.output().mkString(' ')}"
