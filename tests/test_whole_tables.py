@@ -6,6 +6,7 @@ import random
 from collections import Counter
 from itertools import combinations
 
+import duckdb
 import pytest
 
 from fdscope import oracles, workloads
@@ -98,3 +99,32 @@ def test_texts_do_not_go_through_the_join_with_labels(spark, tmp_path):
     while "Join" not in join.nodeName():
         join = join.children().head()
     assert "text_md5#" in join.output().mkString(" ") and " text#" not in f" {join.output().mkString(' ')}"
+
+
+@pytest.fixture(scope="module")
+def many_rows(spark, tmp_path_factory):
+    """Tables of more rows than are compared pair by pair."""
+    folder = str(tmp_path_factory.mktemp("many"))
+    made = {
+        "supplier": "id AS s_suppkey, concat('Supplier#', id % 1000) AS s_name, cast(id % 25 AS int) AS s_nationkey, if(id % 11 = 0, null, id % 997 / 4D) AS s_acctbal",
+        "labels": "id AS doc_id, cast(if(id % 13 = 0, null, id % 2) AS int) AS quality, cast(id % 3 = 0 AS int) AS toxic",
+        "documents": "id + 500 AS doc_id, if(id % 17 = 0, null, concat('text ', id % 5000)) AS text, cast(id % 4 AS string) AS lang, cast(id % 10 AS string) AS source, 6 + id % 300 AS n_chars",
+        "conversations": "id div 4 AS conv_id, id % 4 AS turn, if(id % 2 = 0, 'user', 'assistant') AS role, concat('says ', id % 3000) AS text",
+    }
+    for name, columns in made.items():
+        spark.sql(f"SELECT {columns} FROM range({agree.MAX_PAIR_ROWS + 1000})").coalesce(1).write.parquet(f"{folder}/{name}.parquet")
+    return folder
+
+
+ON_PAIRS = (
+    "fd_classic_docs_labels",
+)
+
+
+@pytest.mark.parametrize("name", ON_PAIRS)
+def test_queries_on_row_pairs_equal_their_sql_beyond_the_rows_that_are_compared(spark, many_rows, name):
+    found = Counter(map(tuple, workloads.QUERIES[name](spark, many_rows).collect()))
+    with duckdb.connect() as con:
+        for t in ("supplier", "labels", "documents", "conversations"):
+            con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{many_rows}/{t}.parquet/*.parquet')")
+        assert found and found == Counter(con.execute(workloads.SQL[name]).fetchall())
