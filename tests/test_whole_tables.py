@@ -119,6 +119,7 @@ def many_rows(spark, tmp_path_factory):
 ON_PAIRS = (
     "fd_classic_docs_labels",
     "fd_cover_conversations_4c",
+    "induct_orders_docs_labels",
 )
 
 
