@@ -120,6 +120,7 @@ ON_PAIRS = (
     "fd_classic_docs_labels",
     "fd_cover_conversations_4c",
     "induct_orders_docs_labels",
+    "fd_cover_docs_labels",
 )
 
 
