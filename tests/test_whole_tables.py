@@ -121,6 +121,7 @@ ON_PAIRS = (
     "fd_cover_conversations_4c",
     "induct_orders_docs_labels",
     "fd_cover_docs_labels",
+    "fd_sorted_docs_labels",
 )
 
 
