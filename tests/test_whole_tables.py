@@ -122,6 +122,7 @@ ON_PAIRS = (
     "induct_orders_docs_labels",
     "fd_cover_docs_labels",
     "fd_sorted_docs_labels",
+    "fd_classic_labels",
 )
 
 
