@@ -123,6 +123,7 @@ ON_PAIRS = (
     "fd_cover_docs_labels",
     "fd_sorted_docs_labels",
     "fd_classic_labels",
+    "fd_cover_labels",
 )
 
 
