@@ -124,6 +124,7 @@ ON_PAIRS = (
     "fd_sorted_docs_labels",
     "fd_classic_labels",
     "fd_cover_labels",
+    "fd_classic_supplier",
 )
 
 
