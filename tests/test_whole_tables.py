@@ -125,6 +125,7 @@ ON_PAIRS = (
     "fd_classic_labels",
     "fd_cover_labels",
     "fd_classic_supplier",
+    "fd_sorted_supplier",
 )
 
 
