@@ -126,6 +126,7 @@ ON_PAIRS = (
     "fd_cover_labels",
     "fd_classic_supplier",
     "fd_sorted_supplier",
+    "fd_sorted_labels",
 )
 
 
